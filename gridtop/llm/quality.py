@@ -76,10 +76,15 @@ def labelled(docs: DataFrame, labels: DataFrame, limit: int, trainable: bool) ->
 
 
 def _vector(rows) -> np.ndarray:
+    """Smoothed counts of all buckets."""
     out = np.full(BUCKETS, 0.5)
     for r in rows:
         out[r["bucket"]] += r["n"]
-    return out / out.sum()
+    return out
+
+
+def _logs(counts: np.ndarray) -> np.ndarray:
+    return np.log(counts) - np.log(counts.sum())
 
 
 def log_weight(text: bytes | None, numbers: Lookup, ratio: np.ndarray) -> tuple[float, int]:
@@ -91,19 +96,25 @@ def train(docs: DataFrame, labels: DataFrame, limit: int = 12_000) -> Model:
     """The raw model counts n-grams of all documents; the target model those of at most `limit` labelled documents.
 
     The cutoff on the mean log ratio is the one that errs least on that sample, where turning away a good document costs
-    five times as much as keeping a bad one. Without labels of both kinds nothing is turned away.
+    five times as much as keeping a bad one. A good document is weighed without its own counts in the target model, as an
+    unseen one would be. Without labels of both kinds nothing is turned away.
     """
     sample = materialize(labelled(docs, labels, limit, trainable=True))
     target = _vector(bucket_counts(sample.where("quality = 1").select("text")).collect())  # <= BUCKETS rows
     raw = _vector(bucket_counts(doc_texts(docs).select("text")).collect())
-    ratio = np.log(target) - np.log(raw)
+    raw = _logs(raw)
+    ratio = _logs(target) - raw
     schema = pa.schema([("quality", pa.int32()), ("mean", pa.float64())])
 
     def run(batches):
         numbers = Lookup(token_number)
         for texts, ys in slices(batches):
-            w = [log_weight(t, numbers, ratio) for t in texts]
-            yield batch_of(schema, [ys, [s / n if n else 0.0 for s, n in w]])
+            means = []
+            for t, y in zip(texts, ys, strict=True):
+                b = buckets(t, numbers)
+                own = ratio if not y else _logs(target - np.bincount(b, minlength=BUCKETS)) - raw
+                means.append(float(own[b].mean()) if len(b) else 0.0)
+            yield batch_of(schema, [ys, means])
 
     seen = [(r["mean"], r["quality"]) for r in sample.mapInArrow(run, "quality int, mean double").collect()]  # <= limit rows
     return Model(ratio, *choose_cutoff(seen))

@@ -202,20 +202,24 @@ DEMAND = 4
 
 
 def unlike(sets: list[set[str]]) -> list[set[str]]:
-    """One of each group of near copies: a set goes if it shares a pair of minima of hashed words with an earlier one."""
+    """One of each group of near copies: a set goes if it shares three minima of hashed words with an earlier one."""
     import xxhash
 
     seen: set[tuple] = set()
     out = []
     for ws in sets:
-        low = [min((xxhash.xxh64_intdigest(w, s) for w in ws), default=0) for s in range(8)]
-        keys = {(s, low[s], low[s + 1]) for s in range(0, 8, 2)}
+        h = np.array([xxhash.xxh64_intdigest(w) for w in ws] or [0], np.uint64)
+        low = [int((((h ^ (h >> np.uint64(31))) * m) >> np.uint64(1)).min()) for m in MIXERS]
+        keys = {(s, *low[s : s + 3]) for s in range(0, 12, 3)}
         if not keys & seen:
             out.append(ws)
         seen |= keys
     return out
 
 
+MIXERS = np.random.default_rng(9).integers(1, 1 << 62, 12, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+
+
 def score(docs: DataFrame, model: Model, threshold: float = 0.7) -> DataFrame:
     """(doc_id, score, predicted) of every whole text; null and empty texts score as a text without known words."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
