@@ -12,7 +12,7 @@ from numpy.lib.stride_tricks import sliding_window_view
 
 from ..spec import BoxQuery, GridSpec
 from .boxes import overlaps
-from .scores import SCORES, ceiling_value
+from .scores import WINDOWS
 
 
 def chunk_of(spec: GridSpec, chunk_id: int) -> tuple[list[int], list[int]]:
@@ -74,9 +74,8 @@ def box_scores(data: np.ndarray, mask: np.ndarray, size: tuple[int, ...], fn: st
     holes = np.where(mask, data.astype(float), np.nan)
     out = np.full(count.shape, np.nan)
     for i in range(count.shape[0]):  # one row of starts at a time bounds the memory
-        w = sliding_window_view(holes[i : i + size[0]], size)[0]
-        some = count[i] > 0
-        out[i][some] = SCORES[fn].window(w.reshape(*w.shape[: w.ndim - len(size)], -1)[some])
+        w, some = sliding_window_view(holes[i : i + size[0]], size), count[i : i + 1] > 0
+        out[i : i + 1][some] = WINDOWS[fn](w.reshape(*some.shape, -1)[some])
     return out, count
 
 

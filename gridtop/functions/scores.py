@@ -21,25 +21,24 @@ class ScoreFn:
     mergeable: bool
     slide: bool
     grows: bool
-    window: Callable[[np.ndarray], np.ndarray] | None = None
 
     @staticmethod
     def from_pandas(name: str, fn: Callable, *, mergeable: bool = False, slide: bool = False, grows: bool = False) -> ScoreFn:
         """A user's scoring function over a series of values; it must not fall when a value rises."""
-        def one(v):
-            v = v.dropna()
-            return float(fn(v)) if len(v) else None
+        def scored(boxes: pd.Series) -> pd.Series:
+            return pd.Series([float(fn(pd.Series(v))) if len(v) else None for v in boxes], dtype="float64")
 
-        one.__annotations__ = {"v": pd.Series, "return": float}  # tells Spark that it's an aggregate
-        grouped = F.pandas_udf(one, "double")
+        scored.__annotations__ = {"boxes": pd.Series, "return": pd.Series}
+        # a box's values, at most its volume, go to Python at once; unlike a pandas aggregate this mixes with Spark's own
+        udf = F.pandas_udf(scored, "double")
 
         def windowed(w: np.ndarray) -> np.ndarray:
             flat = w.reshape(-1, w.shape[-1])
             return np.array([fn(r[~np.isnan(r)]) if (~np.isnan(r)).any() else np.nan for r in flat], float).reshape(w.shape[:-1])
 
-        made = ScoreFn(name, lambda c: grouped(c.cast("double")), mergeable, slide, grows, windowed)
-        SCORES[name] = made
-        return made
+        SCORES[name] = ScoreFn(name, lambda c: udf(F.collect_list(c.cast("double"))), mergeable, slide, grows)
+        WINDOWS[name] = windowed
+        return SCORES[name]
 
 
 SCORES: dict[str, ScoreFn] = {
@@ -47,15 +46,22 @@ SCORES: dict[str, ScoreFn] = {
     "avg": ScoreFn("avg", lambda c: F.sum(c).cast("double") / F.count(c), True, True, False),
     "min": ScoreFn("min", F.min, True, False, False),
     "max": ScoreFn("max", F.max, True, False, False),
-    "median": ScoreFn("median", F.median, False, False, False, lambda w: np.nanmedian(w, axis=-1)),
+    "median": ScoreFn("median", F.median, False, False, False),
     "count": ScoreFn("count", F.count, True, True, True),
-    "p75": ScoreFn("p75", lambda c: F.percentile(c, F.lit(0.75)), False, False, False, lambda w: np.nanquantile(w, 0.75, axis=-1)),
+    "p75": ScoreFn("p75", lambda c: F.percentile(c, F.lit(0.75)), False, False, False),
+}
+
+#: Holistic functions over the last axis, NaN being an empty cell. Apart from SCORES, since these travel to executors.
+WINDOWS: dict[str, Callable[[np.ndarray], np.ndarray]] = {
+    "median": lambda w: np.nanmedian(w, axis=-1),
+    "p75": lambda w: np.nanquantile(w, 0.75, axis=-1),
 }
 
 
 def quantile(q: float) -> ScoreFn:
     name = f"quantile_{q:g}"
-    SCORES[name] = ScoreFn(name, lambda c: F.percentile(c, F.lit(q)), False, False, False, lambda w: np.nanquantile(w, q, axis=-1))
+    SCORES[name] = ScoreFn(name, lambda c: F.percentile(c, F.lit(q)), False, False, False)
+    WINDOWS[name] = lambda w: np.nanquantile(w, q, axis=-1)
     return SCORES[name]
 
 
