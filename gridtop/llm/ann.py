@@ -43,11 +43,11 @@ def matrix(column) -> np.ndarray:
     return np.array(list(column), dtype=np.float64)
 
 
-def learn(vectors: DataFrame, sample: int = 8192, k: int = 20, recall: float = 0.985, rounds: int = 30, seed: int = 5) -> Codes:
+def learn(vectors: DataFrame, sample: int = 8192, k: int = 20, recall: float = 0.985, rounds: int = 30, seed: int = 5, n: int | None = None) -> Codes:
     """Iterative quantisation on at most `sample` vectors, chosen by a hash of the id.
 
-    The radius is the smallest at which the sample's own k nearest are met at the given recall. It's a distance of
-    codes, hence it doesn't depend on how many vectors there are but through how near the k nearest lie.
+    The radius is the smallest at which the sample's own nearest are met at the given recall: as many of these as the k
+    nearest among all n vectors would leave in the sample, since more vectors have nearer neighbours.
     """
     rows = vectors.orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample).collect()
     if not rows:
@@ -73,6 +73,7 @@ def learn(vectors: DataFrame, sample: int = 8192, k: int = 20, recall: float = 0
     some = slice(0, min(len(x), 256))
     near = unit[some] @ unit.T if np.ptp(np.linalg.norm(x, axis=1)) < 1e-6 else unit[some] @ x.T
     np.fill_diagonal(near[:, : near.shape[0]], -np.inf)
+    k = max(1, -(-k * len(x) // max(n or 0, len(x))))
     top = np.argsort(-near, axis=1)[:, : max(1, min(k, len(x) - 1))]
     dist = hamming(got[some], got)
     codes.radius = int(np.ceil(np.quantile(np.take_along_axis(dist, top, 1), recall))) if len(x) > 1 else bits
@@ -129,14 +130,14 @@ def ball(radius: int) -> np.ndarray:
     return _BALLS[radius]
 
 
-def nearest(vectors: DataFrame, queries: DataFrame, k: int = 20, codes: Codes | None = None, per_shard: int = 8192, per_block: int = 1024) -> DataFrame:
+def nearest(vectors: DataFrame, queries: DataFrame, k: int = 20, codes: Codes | None = None, per_shard: int = 65_536, per_block: int = 1024) -> DataFrame:
     """(query_id, rank, vec_id, score): up to k nearest by inner product, ties to the smaller id, the query's own row left out.
 
     Vectors are dealt to shards and queries to blocks by a hash; each (shard, block) is one bounded task, whose winners
     meet in a top-k per query. Where fewer than k codes lie within the radius in a shard, it's widened there until there
     are k or all, so that no query comes back short. Vectors of another length than the first sampled take no part.
     """
-    codes = learn(vectors, k=k) if codes is None else codes
+    codes = learn(vectors, k=k, n=vectors.count()) if codes is None else codes
     vectors = vectors.where(F.size("embedding") == len(codes.mean))
     queries = queries.where(F.size("embedding") == len(codes.mean))
     n, q = vectors.count(), queries.count()
