@@ -22,17 +22,18 @@ def words_of(text: bytes | None) -> list[bytes]:
     return (text or b"").decode().lower().encode().translate(LETTERS).split()
 
 
-def grams(word: str, most: int) -> list[list[str]]:
-    """At each position of the word between blanks, the n-grams that end there, the longest first."""
+def grams(word: str, most: int) -> list[str]:
+    """All n-grams of the word between blanks, but for those that are its first blank."""
     w = f" {word} "
-    return [[w[max(0, e - n) : e] for n in range(min(most, e), 0, -1)] for e in range(2, len(w) + 1)]
+    return [w[e - n : e] for n in range(1, most + 1) for e in range(max(2, n), len(w) + 1)]
 
 
 @dataclass
 class Model:
     langs: list[str]
     words: dict[bytes, np.ndarray]
-    grams: dict[str, np.ndarray]
+    grams: dict[str, int]  # row in logs
+    logs: np.ndarray
     most: int
     floor: float
 
@@ -41,9 +42,14 @@ class Model:
         known = self.words.get(word)
         if known is not None:
             return known
-        rows = [next((self.grams[g] for g in ends if g in self.grams), None) for ends in grams(word.decode(), self.most)]
-        rows = [r for r in rows if r is not None]
-        return sum(rows) / len(rows) if rows else np.full(len(self.langs), self.floor)
+        w, rows = f" {word.decode()} ", []
+        for e in range(2, len(w) + 1):
+            for n in range(min(self.most, e), 0, -1):
+                at = self.grams.get(w[e - n : e])
+                if at is not None:
+                    rows.append(at)
+                    break
+        return self.logs[rows].mean(0) if rows else np.full(len(self.langs), self.floor)
 
 
 def word_counts(docs: DataFrame, lang: Column, train: Column) -> DataFrame:
@@ -79,7 +85,7 @@ def train(docs: DataFrame, trainable: Column, most_words: int = 60_000, most_gra
     total = {r["lang"]: (r["n"], r["v"]) for r in counts.groupBy("lang").agg(F.sum("n").alias("n"), F.count("*").alias("v")).orderBy(F.desc("n"), "lang").limit(most_langs).collect()}
     langs = sorted(total)
     if not langs:
-        return Model([], {}, {}, gram, 0.0)
+        return Model([], {}, {}, np.zeros((0, 0)), gram, 0.0)
 
     def top(df: DataFrame, key: str, most: int) -> DataFrame:
         known = df.where(F.col("lang").isin(langs))
@@ -89,13 +95,14 @@ def train(docs: DataFrame, trainable: Column, most_words: int = 60_000, most_gra
     schema = pa.schema([("lang", pa.string()), ("g", pa.string()), ("n", pa.int64())])
 
     def cut(batches):
-        for names, words, ns in slices(batches, 20_000):
-            seen: Counter = Counter()
+        for names, words, ns in slices(batches, 50_000):
+            seen: dict[str, dict[str, int]] = {}
             for name, w, n in zip(names, words, ns, strict=True):
-                for ends in grams(w.decode(), gram):
-                    for g in ends:
-                        seen[name, g] += n
-            yield batch_of(schema, [[k for k, _ in seen], [g for _, g in seen], list(seen.values())])
+                c = seen.setdefault(name, {})
+                for g in grams(w.decode(), gram):
+                    c[g] = c.get(g, 0) + n
+            for name, c in seen.items():
+                yield batch_of(schema, [[name] * len(c), list(c), list(c.values())])
 
     by_gram = counts.select("lang", "word", "n").mapInArrow(cut, "lang string, g string, n long").groupBy("lang", "g").agg(F.sum("n").alias("n"))
     at = {name: i for i, name in enumerate(langs)}
@@ -117,7 +124,9 @@ def train(docs: DataFrame, trainable: Column, most_words: int = 60_000, most_gra
         if len(g) == 1:
             for e in by:
                 per[at[e["lang"]]] += e["n"]
-    return Model(langs, table(word_rows, size + 1), table(gram_rows, np.maximum(per, size) + 1), gram, -math.log(max(size.max(), 2)))
+    known = table(gram_rows, np.maximum(per, size) + 1)
+    logs = np.array(list(known.values())).reshape(len(known), len(langs))
+    return Model(langs, table(word_rows, size + 1), {g: i for i, g in enumerate(known)}, logs, gram, -math.log(max(size.max(), 2)))
 
 
 SCHEMA = "doc_id long, held_out boolean, lang_pred string, score double"
