@@ -57,45 +57,62 @@ class ProgressiveRun:
     """Iterator over answers. Each wave lowers the threshold, scores the boxes whose best tile lies between it and the one
     before, and gives out every box that beats the best ceiling left. A consumer may stop after any answer."""
 
-    def __init__(self, grid: DataFrame, spec: GridSpec, q: BoxQuery, bound: str = "max", sliding: bool = True, first: int | None = None, growth: float = 4, chunked: ChunkedGrid | None = None, tiles: DataFrame | None = None):
+    def __init__(self, grid: DataFrame, spec: GridSpec, q: BoxQuery, bound: str = "max", sliding: bool = True, first: int | None = None, growth: float = 4, chunked: ChunkedGrid | None = None, tiles: DataFrame | None = None, track: bool = False):
+        """track counts boxes and chunks too, at the price of two more jobs a wave."""
         q.validate(spec)
-        self.spec, self.q, self.sliding, self.growth = spec, q, sliding, growth
+        self.spec, self.q, self.sliding, self.track = spec, q, sliding, track
         self.metrics, self.spark = RunMetrics(), grid.sparkSession
         clock = time.perf_counter
         t = clock()
-        table = tiles if tiles is not None else materialize(build_tiles(grid.where(q.cell_filter) if q.cell_filter else grid, spec, q.measure))
+        table = tiles if tiles is not None else build_tiles(grid.where(q.cell_filter) if q.cell_filter else grid, spec, q.measure)
+        table = table if tiles is not None or bound == "max" else materialize(table)
         self.metrics.build_s = clock() - t
         t = clock()
         density = estimate_density(table, spec, q.size) if bound == "chunk" else None
         self.tiles = materialize(with_ceiling(table, spec, q, bound, density).withColumn("ceiling", F.col("ceiling").cast("double")))
-        self.metrics.density_s = clock() - t
+        if bound == "max":
+            self.metrics.build_s += clock() - t
+        else:
+            self.metrics.density_s = clock() - t
         t = clock()
         self.chunked = chunked or ChunkedGrid(kernel_input(grid, spec, q), spec)
         self.cells = self.chunked.ensure_halo(q.size, "high")
         self.metrics.halo_s = clock() - t
-        self.rows = materialize(tile_rows_by_chunk(self.tiles, spec, q.size))
-        self.metrics.tiles = self.tiles.count()
-        self.batch = first or max(64, 2 * q.k)
+        self.rows = tile_rows_by_chunk(self.tiles, spec, q.size)
         self.theta = np.inf
         self.pool: DataFrame | None = None
         self.chosen: list = []
         self.kind = score_type(grid, q)
-
-    def _next_threshold(self) -> float:
-        """The ceiling of the last tile of the next wave; tiles of equal ceiling stay together."""
-        left = self.tiles.where(F.col("ceiling") < F.lit(float(self.theta))) if np.isfinite(self.theta) else self.tiles
-        low = left.select("ceiling").orderBy(F.desc("ceiling")).limit(int(self.batch)).agg(F.min("ceiling")).first()[0]
-        return -np.inf if low is None else float(low)
-
-    def _bar(self) -> float:
-        top = self.tiles.where(F.col("ceiling") < F.lit(float(self.theta))).agg(F.max("ceiling")).first()[0] if np.isfinite(self.theta) else None
-        return -np.inf if top is None else float(top)
+        self.waves = self._schedule(first or max(64, 2 * q.k), max(growth, 1.01))
+
+    def _schedule(self, first: int, growth: float) -> list[tuple[float, float]]:
+        """(threshold, best ceiling below it) of every wave: waves of about `first`, first * growth, ... tiles.
+
+        Thresholds are ceilings that occur, taken at approximate ranks by one aggregation; a second finds what lies below
+        each. Their number grows with the logarithm of the number of tiles (growth 1.01 and up).
+        """
+        n = self.tiles.count()
+        self.metrics.tiles = n
+        if not n:
+            return []
+        shares, done, size = [], 0, first
+        while done + size < n and len(shares) < 200:
+            done += size
+            shares.append(1 - done / n)
+            size = max(size + 1, int(size * growth))
+        lows = self.tiles.agg(F.percentile_approx("ceiling", shares, 100_000)).first()[0] if shares else []
+        lows = sorted(set(lows), reverse=True)
+        below = self.tiles.agg(F.min("ceiling"), *(F.max(F.when(F.col("ceiling") < F.lit(x), F.col("ceiling"))) for x in lows)).first()
+        least = below[0]
+        waves = [(x, b) for x, b in zip(lows, below[1:], strict=True) if x > least]
+        return [*waves, (least, -np.inf)]
 
     def _wave(self, low: float, high: float) -> DataFrame:
         spec, q, sliding = self.spec, self.q, self.sliding
         inside = (F.col("ceiling") >= F.lit(low)) & (F.col("ceiling") < F.lit(high)) if np.isfinite(high) else F.col("ceiling") >= F.lit(low)
-        hot = materialize(self.rows.where(inside).select("chunk_id").distinct())
-        self.metrics.chunks_read += hot.count()
+        hot = self.rows.where(inside).select("chunk_id").distinct()
+        if self.track:
+            self.metrics.chunks_read += hot.count()
         cells, rows = self.cells.join(hot, "chunk_id", "left_semi"), self.rows.join(hot, "chunk_id", "left_semi")
         keys = [f"t_{d.name}" for d in spec.dims]
 
@@ -120,16 +137,15 @@ class ProgressiveRun:
 
     def __iter__(self) -> Iterator[Answer]:
         q, spec = self.q, self.spec
-        while len(self.chosen) < q.k:
-            low = self._next_threshold()
-            if low == -np.inf:
+        for low, bar in self.waves:
+            if len(self.chosen) >= q.k:
                 break
             new = materialize(self._wave(low, self.theta))
             self.metrics.waves += 1
-            self.metrics.boxes_scored += new.count()
+            if self.track:
+                self.metrics.boxes_scored += new.count()
             self.pool = new if self.pool is None else self.pool.unionByName(new)
-            self.theta, self.batch = low, self.batch * self.growth
-            bar = self._bar()
+            self.theta = low
             ready = self.pool.where(F.col("score") > F.lit(bar)) if np.isfinite(bar) else self.pool
             before = len(self.chosen)
             if q.mode == "disjoint":
@@ -141,9 +157,7 @@ class ProgressiveRun:
                 yield Answer(i, tuple(int(r[s]) for s in spec.starts), r["score"], int(r["n_cells"]))
             if self.chosen[before:] and q.mode == "disjoint" and len(self.chosen) < q.k:
                 self.pool = clear_of(self.pool, spec, q.size, self.chosen[before:])
-            if bar == -np.inf:
-                break
-        self.metrics.tiles_visited = self.tiles.where(F.col("ceiling") >= F.lit(self.theta)).count() if np.isfinite(self.theta) else 0
+        self.metrics.tiles_visited = self.tiles.where(F.col("ceiling") >= F.lit(self.theta)).count() if self.track and np.isfinite(self.theta) else 0
 
     def frame(self) -> DataFrame:
         for _ in self:

@@ -206,7 +206,7 @@ def metrics_row(spark, run_: ProgressiveRun | MessageRun, **more) -> DataFrame:
 def w_delays(spark, sf_dir):
     """Mean and deviation of the delay between answers, disjoint top-10 of the hot grid, a tile or few at a time."""
     grid, spec, q = W["w_hot_disjoint"].prepare(spark, sf_dir)
-    r = ProgressiveRun(grid, spec, q, first=4, growth=2)
+    r = ProgressiveRun(grid, spec, q, first=4, growth=2, track=True)
     start = time.perf_counter()
     n = sum(1 for _ in r)
     return metrics_row(spark, r, total_s=time.perf_counter() - start, first_s=(r.metrics.times[0] - start) if n else 0.0)
@@ -249,7 +249,7 @@ def w_scale(spark, sf_dir):
     rows = []
     for edge in (64, 128, 256):
         grid, spec, places = planted_grid(spark, (edge, edge), (8, 8), planted=6, chunk=64)
-        r = ProgressiveRun(grid, spec, BoxQuery(5, (8, 8), "sum", "v", mode="disjoint"), first=8)
+        r = ProgressiveRun(grid, spec, BoxQuery(5, (8, 8), "sum", "v", mode="disjoint"), first=8, track=True)
         got = [a.start for a in r]
         rows.append((edge, len(got), sum(any(all(abs(x - y) < 8 for x, y in zip(a, p, strict=True)) for p in places) for a in got), r.metrics.tiles_visited, r.metrics.tiles, r.metrics.boxes_scored))
     return spark.createDataFrame(rows, "edge int, n_answers int, n_planted int, tiles_visited long, tiles long, boxes_scored long")

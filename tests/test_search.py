@@ -234,7 +234,7 @@ def test_user_scores(spark):
 
 def test_planted_boxes_are_found(spark):
     g, spec, places = planted_grid(spark, (60, 60), (6, 6), planted=5, chunk=32, tile=6)
-    r = ProgressiveRun(g, spec, BoxQuery(5, (6, 6), "sum", "v", mode="disjoint"), first=8)
+    r = ProgressiveRun(g, spec, BoxQuery(5, (6, 6), "sum", "v", mode="disjoint"), first=8, track=True)
     got = [a.start for a in r]
     assert all(any(all(abs(x - y) < 6 for x, y in zip(s, p, strict=True)) for p in places) for s in got)
     assert r.metrics.tiles_visited < r.metrics.tiles
