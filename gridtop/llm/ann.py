@@ -14,7 +14,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import materialize, sample_by_hash
 
 PARTS, WIDTH = 4, 16
 
@@ -49,7 +49,7 @@ def learn(vectors: DataFrame, sample: int = 8192, k: int = 20, recall: float = 0
     The radius is the smallest at which the sample's own nearest are met at the given recall: as many of these as the k
     nearest among all n vectors would leave in the sample, since more vectors have nearer neighbours.
     """
-    rows = vectors.orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample).collect()
+    rows = sample_by_hash(vectors, "vec_id", sample).collect()
     if not rows:
         return Codes(np.zeros(1), np.zeros((1, PARTS * WIDTH)), 0)
     x = matrix(r["embedding"] for r in rows)

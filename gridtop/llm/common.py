@@ -8,6 +8,7 @@ import types
 import uuid
 from collections.abc import Callable, Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -69,6 +70,56 @@ def batch_of(schema: pa.Schema, columns: list) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
 
 
+def sample_by_hash(df: DataFrame, key: str, most: int) -> DataFrame:
+    """At most `most` rows, those with the smallest hashes of a key. Rows whose hash is far too large go before the sort,
+    so that tasks together pass on about half as many again, however many tasks there are."""
+    n = df.count()
+    h = F.pmod(F.xxhash64(key), F.lit(1 << 30))
+    return df.where(h < int(min(1.0, 1.5 * most / max(n, 1) + 1e-7) * (1 << 30))).orderBy(h, key).limit(most)
+
+
+def largest(df: DataFrame, value: str, k: int, digits: int = 14) -> float:
+    """The k-th largest value of a stored frame, by counting: 2**digits counts a pass reach the driver, never the rows."""
+    lo, hi = df.agg(F.min(value), F.max(value)).first()
+    while lo is not None and lo < hi:
+        width = (hi - lo) / (1 << digits)
+        if width <= 0 or lo + width <= lo:
+            break
+        slot = F.least(F.floor((F.col(value) - lo) / width), F.lit((1 << digits) - 1))
+        rows = df.where((F.col(value) >= lo) & (F.col(value) <= hi)).groupBy(slot.alias("s")).agg(F.count("*").alias("n"), F.min(value).alias("lo"), F.max(value).alias("hi")).collect()
+        for r in sorted(rows, key=lambda r: -r["s"]):
+            if r["n"] >= k:
+                if (r["lo"], r["hi"]) == (lo, hi):
+                    return lo
+                lo, hi = r["lo"], r["hi"]
+                break
+            k -= r["n"]
+        else:
+            return lo
+    return lo if lo is not None else 0.0
+
+
+#: Bits of a filter: 8 MB, whatever the data. What it lets through wrongly is removed by a join later on.
+FILTER_BITS = 1 << 26
+
+
+def hash_filter(hashes: DataFrame) -> np.ndarray:
+    """A bitmap of 64-bit hashes (the only column), put together from at most 2049 bitmaps of 4 KB."""
+    at = F.pmod(F.col(hashes.columns[0]), F.lit(FILTER_BITS))
+    rows = hashes.select(at.alias("at")).groupBy(F.bitmap_bucket_number("at").alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("at")).alias("m")).collect()
+    out = np.zeros(FILTER_BITS // 8 + 2 * 4096, np.uint8)
+    for r in rows:
+        out[r["b"] * 4096 : (r["b"] + 1) * 4096] = np.frombuffer(r["m"], np.uint8)
+    return out
+
+
+def in_filter(bits: np.ndarray, h: int) -> bool:
+    """Whether a hash may be among them. Spark numbers buckets from 1, and position 0 stands alone in bucket 0."""
+    at = h % FILTER_BITS  # a power of two, so the sign doesn't matter
+    bucket, pos = (1 + (at - 1) // 32768, (at - 1) % 32768) if at > 0 else (0, 0)
+    return bool(bits[bucket * 4096 + pos // 8] >> (pos % 8) & 1)
+
+
 class Lookup(dict):
     """A dict that fills itself: `make(key)` gives a missing value. It empties itself beyond `most` keys."""
 

@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Lookup, batch_of, doc_texts, held_out, materialize, slices
+from .common import Lookup, batch_of, doc_texts, held_out, largest, materialize, slices
 
 # Bytes that part words: ASCII but for letters. Bytes of other letters stay.
 LETTERS = bytes(c if 0x61 <= c <= 0x7A or c >= 0x80 else 0x20 for c in range(256))
@@ -79,8 +79,8 @@ def word_counts(docs: DataFrame, lang: Column, train: Column) -> DataFrame:
 
 
 def train(docs: DataFrame, trainable: Column, most_words: int = 60_000, most_grams: int = 60_000, gram: int = 4, most_langs: int = 256) -> Model:
-    """Counts cover all training documents; the model keeps the `most_words` commonest words and `most_grams` commonest
-    n-grams (ties: the smaller one), and at most `most_langs` languages, which bounds what is broadcast."""
+    """Counts cover all training documents; the model keeps at most the `most_words` commonest words and `most_grams`
+    commonest n-grams (those tied at the end go), and `most_langs` languages, which bounds what is broadcast."""
     counts = materialize(word_counts(docs, F.col("lang"), trainable))
     total = {r["lang"]: (r["n"], r["v"]) for r in counts.groupBy("lang").agg(F.sum("n").alias("n"), F.count("*").alias("v")).orderBy(F.desc("n"), "lang").limit(most_langs).collect()}
     langs = sorted(total)
@@ -89,8 +89,9 @@ def train(docs: DataFrame, trainable: Column, most_words: int = 60_000, most_gra
 
     def top(df: DataFrame, key: str, most: int) -> DataFrame:
         known = df.where(F.col("lang").isin(langs))
-        best = known.groupBy(key).agg(F.sum("n").alias("all"), F.collect_list(F.struct("lang", "n")).alias("by")).where("all > 1")
-        return best.orderBy(F.desc("all"), key).limit(most).select(key, "by")
+        best = materialize(known.groupBy(key).agg(F.sum("n").alias("all"), F.collect_list(F.struct("lang", "n")).alias("by")).where("all > 1"))
+        least = largest(best, "all", most + 1)
+        return best.where(F.col("all") > (least if best.count() > most else 0)).select(key, "by")  # <= most rows, whatever the ties
 
     schema = pa.schema([("lang", pa.string()), ("g", pa.string()), ("n", pa.int64())])
 

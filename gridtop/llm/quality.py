@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Lookup, batch_of, doc_texts, held_out, materialize, slices
+from .common import Lookup, batch_of, doc_texts, held_out, largest, materialize, sample_by_hash, slices
 
 TOKENS = re.compile(r"[^\W_]+|[^\w\s]+|_+")
 BUCKETS = 1 << 14
@@ -71,7 +71,7 @@ def labelled(docs: DataFrame, labels: DataFrame, limit: int, trainable: bool) ->
     """(text, quality) of at most `limit` labelled documents, chosen by a hash of the id."""
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality")).where(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull())
     known = known.where(~held_out(F.col("doc_id"))) if trainable else known
-    few = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(limit).groupBy("doc_id").agg(F.max("quality").alias("quality"))
+    few = sample_by_hash(known, "doc_id", limit).groupBy("doc_id").agg(F.max("quality").alias("quality"))
     return doc_texts(docs).join(F.broadcast(few), "doc_id").select("text", "quality")
 
 
@@ -158,27 +158,6 @@ def gumbel(doc_id: Column, seed: int) -> Column:
     return -F.log(-F.log(u))
 
 
-def largest(df: DataFrame, value: str, k: int, digits: int = 14) -> float:
-    """The k-th largest value of a stored frame, by counting: 2**digits counts a pass reach the driver, never the rows."""
-    lo, hi = df.agg(F.min(value), F.max(value)).first()
-    while lo is not None and lo < hi:
-        width = (hi - lo) / (1 << digits)
-        if width <= 0 or lo + width <= lo:
-            break
-        slot = F.least(F.floor((F.col(value) - lo) / width), F.lit((1 << digits) - 1))
-        rows = df.where((F.col(value) >= lo) & (F.col(value) <= hi)).groupBy(slot.alias("s")).agg(F.count("*").alias("n"), F.min(value).alias("lo"), F.max(value).alias("hi")).collect()
-        for r in sorted(rows, key=lambda r: -r["s"]):
-            if r["n"] >= k:
-                if (r["lo"], r["hi"]) == (lo, hi):
-                    return lo
-                lo, hi = r["lo"], r["hi"]
-                break
-            k -= r["n"]
-        else:
-            return lo
-    return lo if lo is not None else 0.0
-
-
 def resample(weights: DataFrame, cutoff: float, k: int | None = None, seed: int = 11) -> DataFrame:
     """Adds gumbel_key and selected: the k largest keys, a key being the log weight above the cutoff's plus noise.
 

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Lookup, batch_of, doc_texts, held_out, slices
+from .common import Lookup, batch_of, doc_texts, held_out, sample_by_hash, slices
 
 # Letters that a digit or sign may stand for.
 LOOKS = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "il", "|": "il", "+": "t", "(": "c", "€": "e", "*": "aeiou", "#": "h", "%": "o", "&": "a"}
@@ -140,12 +140,12 @@ class Model:
         return 1 / (1 + math.exp(-max(-30.0, min(30.0, z))))
 
 
-def sample(docs: DataFrame, labels: DataFrame, per_class: int) -> tuple[list[tuple[int, set[str]]], float]:
-    """Distinct tokens of at most `per_class` training documents of each label, chosen by a hash of the id, and the share
+def sample(docs: DataFrame, labels: DataFrame, per_class: int) -> tuple[list[tuple[int, str]], float]:
+    """(label, distinct tokens in one string) of at most `per_class` training documents of each label, chosen by a hash of the id, and the share
     of label 1 among all training labels. Copies of one text count once."""
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic")).where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     share = known.agg(F.avg("toxic").alias("p")).first()["p"]
-    picked = [known.where(F.col("toxic") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_class) for y in (0, 1)]
+    picked = [sample_by_hash(known.where(F.col("toxic") == y), "doc_id", per_class) for y in (0, 1)]
     few = picked[0].union(picked[1]).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     schema = pa.schema([("toxic", pa.int32()), ("words", pa.string())])
 
@@ -154,61 +154,84 @@ def sample(docs: DataFrame, labels: DataFrame, per_class: int) -> tuple[list[tup
             yield batch_of(schema, [ys, [" ".join(sorted(set(tokens(t)))) for t in texts]])
 
     rows = doc_texts(docs).join(F.broadcast(few), "doc_id").select("doc_id", "text", "toxic").mapInArrow(run, "toxic int, words string").groupBy("words").agg(F.max("toxic").alias("toxic")).collect()
-    return [(r["toxic"], set(r["words"].split())) for r in rows], float(share or 0.0)
+    return [(r["toxic"], r["words"]) for r in rows], float(share or 0.0)
 
 
 def train(docs: DataFrame, labels: DataFrame, per_class: int = 4000) -> Model:
     """Learns the character model and a small lexicon from a bounded sample (`per_class` documents of each label).
 
     The lexicon is a greedy multiple cover of the toxic sample by features that clean documents hardly have: each next
-    feature is the one that most toxic documents have which aren't explained `DEMAND` times yet. Near copies count once,
+    feature is the one that, weighed by its log odds, most toxic documents have which aren't explained `DEMAND` times yet.
+    Beginnings that add no document to those of a chosen one are left out. Near copies count once,
     and features of under one in a hundred toxic documents stay out, so chance features find no support.
     """
     rows, share = sample(docs, labels, per_class)
-    chars = fit_chars(Counter(w for _, ws in rows for w in ws if not disguised(w)))
-    known = Lookup(lambda t: {f for w in readings(t, chars) for f in features(w)})
-    bad = [set().union(*map(known.__getitem__, ws)) for ws in unlike([ws for y, ws in rows if y])]
-    df = Counter(f for fs in bad for f in fs)
+    chars = fit_chars(Counter(w for _, ws in rows for w in ws.split() if not disguised(w)))
+    token = Lookup(lambda t: np.array([number(f) for w in readings(t, chars) for f in features(w)], np.uint64), most=50_000)
+    of = lambda ws: np.unique(np.concatenate([np.zeros(0, np.uint64), *map(token.__getitem__, ws.split())]))
+    worst = unlike([ws for y, ws in rows if y])
+    bad, clean = [of(ws) for ws in worst], [ws for y, ws in rows if not y]
     least = max(3, math.ceil(0.01 * len(bad)))
-    near = {f for f, n in df.items() if n >= least}
-    clean = [ws for y, ws in rows if not y]
-    good = Counter(f for ws in clean for f in set().union(*map(known.__getitem__, ws)) & near)
+    found, df = np.unique(np.concatenate([np.zeros(0, np.uint64), *bad]), return_counts=True)
+    near, df = found[df >= least], df[df >= least]
+    good = np.zeros(len(near), np.int64)
+    for ws in clean:
+        good += np.isin(near, of(ws), assume_unique=True)
+    few = good * 50 * len(bad) <= df * len(clean)
+    near, df, good = near[few], df[few], good[few]
     prior = math.log(max(share, 0.005) / max(1 - share, 0.005))
-    lift = {f: math.log((df[f] + 0.1) / (len(bad) + 0.2)) - math.log((good[f] + 0.1) / (len(clean) + 0.2)) for f in near if good[f] * 50 * len(bad) <= df[f] * len(clean)}
-    holders: dict[str, list[int]] = {}
-    for i, fs in enumerate(bad):
-        for f in fs & lift.keys():
-            holders.setdefault(f, []).append(i)
+    lift = np.log((df + 0.1) / (len(bad) + 0.2)) - np.log((good + 0.1) / (len(clean) + 0.2))
+    at = {int(f): i for i, f in enumerate(near)}
+    names: dict[int, str] = {}  # the features' texts, for those in question only
+    for ws in worst:
+        for t in ws.split():
+            for w in readings(t, chars) if not at.keys().isdisjoint(token[t].tolist()) else ():
+                names.update((at[number(f)], f) for f in features(w) if number(f) in at)
+    holders = {i: [] for i in range(len(near))}
+    for d, own in enumerate(bad):
+        for f in own[np.isin(own, near, assume_unique=True)].tolist():
+            holders[at[f]].append(d)
     need, weights = [DEMAND] * len(bad), {}
-    left = {f: len(h) for f, h in holders.items()}
+    left = {i: len(h) for i, h in holders.items()}
     while left:
-        f = min(left, key=lambda x: (-left[x], -len(x), x))
-        now = sum(need[i] > 0 for i in holders[f])
-        if now < left[f]:  # it explains less than when it was last looked at
-            left[f] = now
+        i = min(left, key=lambda x: (-left[x] * float(lift[x]), -len(names[x]), names[x]))
+        now = sum(need[d] > 0 for d in holders[i])
+        if now < left[i]:  # it explains less than when it was last looked at
+            left[i] = now
             if now < least:
-                del left[f]
+                del left[i]
             continue
-        weights[f] = max(lift[f], 0.0)
-        stem = f.strip("=")
-        for i in holders[f]:
-            need[i] -= 1
-        for g in [g for g in left if g.strip("=").startswith(stem)]:  # the same words again
+        weights[names[i]] = max(float(lift[i]), 0.0)
+        stem = names[i].strip("=")
+        for d in holders[i]:
+            need[d] -= 1
+        for g in [g for g in left if same_words(names[g].strip("="), stem) and (len(names[g]) > len(stem) or len(holders[g]) <= 1.1 * len(holders[i]))]:
             del left[g]
     return Model(chars, weights, prior)
 
 
+def same_words(a: str, b: str) -> bool:
+    """One begins the other."""
+    return a.startswith(b) or b.startswith(a)
+
+
+def number(feature: str) -> int:
+    import xxhash
+
+    return xxhash.xxh64_intdigest(feature)
+
+
 DEMAND = 4
 
 
-def unlike(sets: list[set[str]]) -> list[set[str]]:
+def unlike(sets: list[str]) -> list[str]:
     """One of each group of near copies: a set goes if it shares three minima of hashed words with an earlier one."""
     import xxhash
 
     seen: set[tuple] = set()
     out = []
     for ws in sets:
-        h = np.array([xxhash.xxh64_intdigest(w) for w in ws] or [0], np.uint64)
+        h = np.array([xxhash.xxh64_intdigest(w) for w in ws.split()] or [0], np.uint64)
         low = [int((((h ^ (h >> np.uint64(31))) * m) >> np.uint64(1)).min()) for m in MIXERS]
         keys = {(s, *low[s : s + 3]) for s in range(0, 12, 3)}
         if not keys & seen:
