@@ -8,13 +8,15 @@ from dataclasses import dataclass, replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .plans.chunks import chunk_scores
 from .plans.density import estimate_density
 from .plans.exhaustive import score_boxes
 from .plans.messages import MessageRun
 from .plans.planner import run
 from .plans.progressive import ProgressiveRun, progressive_topk, tilewise
-from .plans.tiles import build_tiles, visited, with_ceiling
+from .plans.tiles import build_tiles, load_tiles, save_tiles, visited, with_ceiling
 from .sources.grids import GRIDS, duckdb_cells, planted_grid, synthetic_grid, table_grid
+from .sources.tables import new_path
 from .spec import BoxCondition, BoxQuery, GridSpec
 
 
@@ -326,13 +328,66 @@ def w_methods(spark, sf_dir):
     return spark.createDataFrame(rows, "bound string, n_tiles long, n_visited long, share double")
 
 
+def w_seam(spark, sf_dir):
+    """Boxes that several chunks score when each scores all boxes that touch it: the redundancy that start ownership avoids."""
+    w = W["w_dims_2"]
+    grid, spec, q = w.prepare(spark, sf_dir)
+    by_box = chunk_scores(grid, spec, q, ownership="seam").groupBy(*spec.starts).agg(F.count("*").alias("n"))
+    return by_box.agg(F.count("*").alias("n_boxes"), F.sum("n").alias("n_scored"), F.count_if(F.col("n") > 1).alias("n_seam"))
+
+
+def seam_sql() -> str:
+    w = W["w_dims_2"]
+    chunks = "((s_supp + 4) // 50 - s_supp // 50 + 1) * ((s_week + 4) // 120 - s_week // 120 + 1)"
+    return f"with {boxes_sql(w)} select count(*) as n_boxes, cast(sum({chunks}) as bigint) as n_scored, count(*) filter ({chunks} > 1) as n_seam from boxes"
+
+
+def w_tile_storage(spark, sf_dir):
+    """Tiles, build time and stored size of the tile table by tile side."""
+    grid, spec = table_grid(spark, sf_dir, "sales_week")
+    rows = []
+    for t in (2, 5, 10, 25, 50):
+        path, start = new_path(spark), time.perf_counter()
+        save_tiles(build_tiles(grid, spec.with_tiles((t, t)), "rev"), path)
+        took = time.perf_counter() - start
+        n, size = load_tiles(spark, path).count(), spark.read.format("binaryFile").option("pathGlobFilter", "*.parquet").load(path).agg(F.sum("length")).first()[0]
+        rows.append((t, n, took, size / 1024))
+    return spark.createDataFrame(rows, "tile int, n_tiles long, build_s double, kb double")
+
+
+def w_groups(spark, sf_dir):
+    """Messages, tiles visited and time by the number of worker groups, disjoint top-5; answers are the same for all."""
+    grid, spec, q = replace(W["w_hot_disjoint"], k=5).prepare(spark, sf_dir)
+    rows, first = [], None
+    for n in (1, 2, 4, 8):
+        start = time.perf_counter()
+        r = MessageRun(grid, spec, q, groups=n)
+        got = [(a.start, a.score) for a in r]
+        first = first or got
+        rows.append((n, r.messages, 3 * (n - 1) * q.k, r.metrics.tiles_visited, r.metrics.boxes_scored, r.seam_copies, time.perf_counter() - start, got == first))
+    return spark.createDataFrame(rows, "groups int, messages int, bound int, tiles_visited long, boxes_scored long, seam_copies long, seconds double, same boolean")
+
+
+def w_variants(spark, sf_dir):
+    """Seconds of each variant on the sparse grid; all return the same answers."""
+    grid, spec, q = W["w_density_on"].prepare(spark, sf_dir)
+    rows, first = [], None
+    for method in ("exhaustive", "exhaustive+slide", "progressive", "progressive+slide", "progressive+slide+density", "progressive+slide+tilesum", "sweep"):
+        start = time.perf_counter()
+        got = sorted(map(tuple, run(method, grid, spec, q).collect()))
+        first = first or got
+        rows.append((method, time.perf_counter() - start, got == first))
+    return spark.createDataFrame(rows, "method string, seconds double, same boolean")
+
+
 QUERIES = {name: workload(name) for name in W} | {
     "w_tiles": w_tiles, "w_tiles_visited": w_tiles_visited, "w_density_table": w_density_table, "w_overlap_depth": w_overlap_depth, "w_delays": w_delays, "w_comm": w_comm, "w_messages": w_messages,
     "w_tilewise": w_tilewise, "w_exhaustive_chunked": w_exhaustive_chunked, "w_synth_avg_cond": w_synth(300, 20, 10, condition=True), "w_synth_sizes": w_synth(300, 40, 10), "w_synth_k": w_synth(200, 10, 50), "w_scale": w_scale,
     "w_slices": w_slices, "w_delta": w_delta, "w_lowest": w_lowest, "w_within": w_within, "w_cell_filter": w_cell_filter, "w_methods": w_methods,
+    "w_seam": w_seam, "w_tile_storage": w_tile_storage, "w_groups": w_groups, "w_variants": w_variants,
 }
 
 ORACLES = {name: oracle(w) for name, w in W.items()} | {
     "w_tiles": W_TILES_SQL, "w_tiles_visited": tiles_visited_sql(), "w_density_table": density_sql(), "w_overlap_depth": overlap_depth_sql(), "w_messages": oracle(replace(W["w_hot_disjoint"], k=5)),
-    "w_tilewise": oracle(W["w_hot_disjoint"]), "w_exhaustive_chunked": oracle(W["w_sum_cond_disjoint"]), "w_slices": slices_sql(), "w_delta": delta_sql(), "w_lowest": lowest_sql(), "w_within": within_sql(), "w_cell_filter": cell_filter_sql(),
+    "w_tilewise": oracle(W["w_hot_disjoint"]), "w_exhaustive_chunked": oracle(W["w_sum_cond_disjoint"]), "w_slices": slices_sql(), "w_delta": delta_sql(), "w_lowest": lowest_sql(), "w_within": within_sql(), "w_cell_filter": cell_filter_sql(), "w_seam": seam_sql(),
 }
