@@ -9,6 +9,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.exhaustive import score_boxes
+from ..sources.tables import materialize
 from ..spec import BoxQuery, GridSpec
 
 # --- ingest -----------------------------------------------------------------------------------------------------------
@@ -31,9 +32,18 @@ def from_rows(df: DataFrame, dims: dict[str, Column], attrs: dict[str, Column],
 
 
 def dictionary(df: DataFrame, column: str) -> DataFrame:
-    """(value, code): the distinct values numbered from 0 in order. Ranks need one ordered pass over distinct values."""
+    """(value, code): the distinct values numbered from 0 in order. Values are sorted in ranges, and each range starts
+    where the ones before it end, so no task sees them all; only a count per range reaches the driver."""
     values = df.select(F.col(column).alias("value")).where(F.col("value").isNotNull()).distinct()
-    return values.select("value", (F.row_number().over(Window.partitionBy(F.lit(0)).orderBy("value")) - 1).cast("long").alias("code"))
+    stored = materialize(values.repartitionByRange("value").select("value", F.spark_partition_id().alias("part")))
+    sizes = sorted((r["part"], r["count"]) for r in stored.groupBy("part").count().collect())
+    before, rows = 0, []
+    for part, n in sizes:
+        rows.append((part, before))
+        before += n
+    offsets = df.sparkSession.createDataFrame(rows, "part int, before long")
+    nth = F.row_number().over(Window.partitionBy("part").orderBy("value")) - 1
+    return stored.withColumn("nth", nth).join(offsets, "part").select("value", (F.col("before") + F.col("nth")).alias("code"))
 
 
 def from_array(df: DataFrame, key: str, column: str, dim: str, attr: str) -> DataFrame:

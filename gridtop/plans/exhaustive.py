@@ -69,13 +69,20 @@ def score_boxes(grid: DataFrame, spec: GridSpec, q: BoxQuery, incremental: bool
     names = [f"v_{a}" for a in attrs] + [f"n_{a}" for a in attrs] + ["n_all"]
     event = lambda at, sign: F.struct(at.alias("at"), *(c.alias(n) for c, n in zip(delta(sign), names, strict=True)))
     rest = [d.start for d, _ in others]
+    # runs are cut into blocks of starts, so that no group grows with the extent of the longest side
+    block = max(8 * w, 1 << 14)
+    last = F.least(F.col(minor.cell), F.lit(hi))
     # what enters before the first start counts there at once; what leaves after the last start never matters
     enter, leave = F.greatest(F.col(minor.cell) - (w - 1), F.lit(lo)), F.col(minor.cell) + 1
-    events = df.select(*rest, F.explode(F.array(event(enter, 1), event(leave, -1))).alias("e")).select(*rest, "e.*").where(F.col("at") <= hi)
-    steps = events.groupBy(*rest, "at").agg(*(F.sum(n).alias(n) for n in names))
-    by = Window.partitionBy(*rest).orderBy("at") if rest else Window.partitionBy(F.lit(0)).orderBy("at")
+    number = lambda c: F.floor((c - lo) / block).cast("long")
+    df = df.withColumn("__blk", F.explode(F.sequence(number(enter), number(last))))
+    first_in, last_in = F.col("__blk") * block + lo, F.least(F.col("__blk") * block + (lo + block - 1), F.lit(hi))
+    events = df.select(*rest, "__blk", F.explode(F.array(event(F.greatest(enter, first_in), 1), event(leave, -1))).alias("e")).select(*rest, "__blk", "e.*").where(F.col("at") <= last_in)
+    keys = [*rest, "__blk"]
+    steps = events.groupBy(*keys, "at").agg(*(F.sum(n).alias(n) for n in names))
+    by = Window.partitionBy(*keys).orderBy("at")
     run = by.rowsBetween(Window.unboundedPreceding, 0)
-    sums = steps.select(*rest, "at", F.lead("at").over(by).alias("next"), *(F.sum(n).over(run).alias(n) for n in names))
+    sums = steps.select(*keys, "at", F.lead("at").over(by).alias("next"), *(F.sum(n).over(run).alias(n) for n in names))
 
     def of(fn: str, a: str):
         if a == "*":
@@ -86,7 +93,7 @@ def score_boxes(grid: DataFrame, spec: GridSpec, q: BoxQuery, incremental: bool
     kept = sums.where(F.col(f"n_{q.measure}") > 0)
     if q.condition:
         kept = kept.where(q.condition.holds(of))
-    starts = F.sequence(F.col("at"), F.least(F.coalesce(F.col("next") - 1, F.lit(hi)), F.lit(hi)))
+    starts = F.sequence(F.col("at"), F.coalesce(F.col("next") - 1, last_in))
     return kept.select(*rest, F.explode(starts).alias(minor.start), of(q.score, q.measure).alias("score"), F.col(f"n_{q.measure}").alias("n_cells")).select(*spec.starts, "score", "n_cells")
 
 
