@@ -16,11 +16,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Lookup, batch_of, doc_texts, materialize, slices
+from .common import Lookup, batch_of, doc_texts, hash_filter, in_filter, materialize, slices
 from .licenses import WORD_BYTES
 
-#: Bits of a vocabulary filter: 8 MB, whatever the data. Its false positives are removed by a join later on.
-FILTER_BITS = 1 << 26
 
 
 def terms(text: bytes | None) -> list[bytes]:
@@ -28,27 +26,14 @@ def terms(text: bytes | None) -> list[bytes]:
 
 
 def vocabulary_filter(words: DataFrame) -> np.ndarray:
-    """A bitmap of hashed terms (column term), made of at most 2048 bitmaps of 4 KB."""
-    at = F.pmod(F.xxhash64("term"), F.lit(FILTER_BITS))
-    rows = words.select(at.alias("at")).groupBy(F.bitmap_bucket_number("at").alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("at")).alias("m")).collect()
-    out = np.zeros(FILTER_BITS // 8 + 4096, np.uint8)
-    for r in rows:
-        begin = (r["b"] - 1) * 4096 if r["b"] > 0 else 0
-        out[begin : begin + 4096] = np.frombuffer(r["m"], np.uint8)
-    return out
+    return hash_filter(words.select(F.xxhash64("term")))
 
 
 def might_hold(bits: np.ndarray):
-    """A test of one term against the filter. Spark numbers positions so that multiples of 32768 end a bucket."""
+    """A test of one term against the filter."""
     import xxhash
 
-    def test(term: bytes) -> bool:
-        at = xxhash.xxh64_intdigest(term, 42) % FILTER_BITS  # 2**26 divides 2**64: sign doesn't matter
-        bucket, pos = (1 + (at - 1) // 32768, (at - 1) % 32768) if at > 0 else (0, 0)
-        byte = (bucket - 1) * 4096 + pos // 8 if bucket > 0 else 0
-        return bool(bits[byte] >> (pos % 8) & 1)
-
-    return test
+    return lambda term: in_filter(bits, xxhash.xxh64_intdigest(term, 42))
 
 
 def document_frequencies(docs: DataFrame, bits) -> DataFrame:
@@ -70,7 +55,7 @@ def document_frequencies(docs: DataFrame, bits) -> DataFrame:
                 w = terms(t)
                 n, total = n + 1, total + len(w)
                 seen.update(set(w))
-            if len(seen) > 1_000_000:
+            if len(seen) > 300_000:
                 yield out()
         yield out()
         yield batch_of(schema, [[b""], [n], [total]])
@@ -95,7 +80,7 @@ def postings(docs: DataFrame, bits) -> DataFrame:
     schema = pa.schema([("term", pa.binary()), ("doc_id", pa.int64()), ("tf", pa.int32()), ("len", pa.int32())])
 
     def run(batches):
-        wanted = Lookup(might_hold(bits.value), most=2_000_000)
+        wanted = Lookup(might_hold(bits.value), most=300_000)
         for ids, texts in slices(batches):
             out: list[list] = [[], [], [], []]
             for doc, t in zip(ids, texts, strict=True):
@@ -110,17 +95,18 @@ def postings(docs: DataFrame, bits) -> DataFrame:
 
 
 class Shard:
-    """Inverted lists of one shard with block maxima."""
+    """Inverted lists of one shard (term, doc_id, tf, len; terms by number) with block maxima."""
 
     def __init__(self, pdf: pd.DataFrame, mean_len: float, k1: float, b: float, block: int = 512):
         self.docs, at = np.unique(pdf["doc_id"].to_numpy(), return_inverse=True)
-        tf, n = pdf["tf"].to_numpy().astype(float), pdf["len"].to_numpy()
-        impact = tf * (k1 + 1) / (tf + k1 * (1 - b + b * n / mean_len))
-        codes, names = pd.factorize(pdf["term"])
-        order = np.lexsort((at, codes))
-        self.at, self.impact, self.block = at[order], impact[order], block
-        self.begin = np.searchsorted(codes[order], np.arange(len(names) + 1))
-        self.number = {t: i for i, t in enumerate(names)}
+        names, codes = np.unique(pdf["term"].to_numpy(), return_inverse=True)
+        pairs, where = np.unique(codes * len(self.docs) + at, return_inverse=True)
+        tf = np.bincount(where, pdf["tf"].to_numpy())  # repeated rows of an id add up
+        n = np.bincount(where, pdf["len"].to_numpy())
+        codes, self.at, self.block = pairs // len(self.docs), pairs % len(self.docs), block
+        self.impact = tf * (k1 + 1) / (tf + k1 * (1 - b + b * n / mean_len))
+        self.begin = np.searchsorted(codes, np.arange(len(names) + 1))
+        self.number = {int(t): i for i, t in enumerate(names)}
         self.blocks = -(-len(self.docs) // block)
         self.maxima: dict[int, np.ndarray] = {}
 
@@ -133,7 +119,7 @@ class Shard:
             self.maxima[t] = out
         return self.maxima[t]
 
-    def top(self, query: list[tuple[bytes, float]], k: int, skip: int) -> tuple[np.ndarray, np.ndarray, int]:
+    def top(self, query: list[tuple[int, float]], k: int, skip: int) -> tuple[np.ndarray, np.ndarray, int]:
         """(doc ids, scores, blocks opened) of the k best; ties to the smaller id; `skip` is left out."""
         here = [(self.number[t], w) for t, w in sorted(query) if t in self.number]
         bound = sum(w * self.most(t) for t, w in here)
@@ -158,7 +144,7 @@ class Shard:
         return best_ids, best, opened
 
 
-def search(docs: DataFrame, queries: DataFrame, k: int = 10, most_terms: int = 12, k1: float = 1.2, b: float = 0.75, per_shard: int = 40_000, exclude_self: bool = True) -> DataFrame:
+def search(docs: DataFrame, queries: DataFrame, k: int = 10, most_terms: int = 12, k1: float = 1.2, b: float = 0.75, per_shard: int = 16_000, exclude_self: bool = True) -> DataFrame:
     """(query_id, rank, doc_id, score): the k best documents for each query text, ties to the smaller id.
 
     A query is the `most_terms` rarest distinct terms of the query's whole text (ties: the smaller term), as usual for
@@ -175,20 +161,28 @@ def search(docs: DataFrame, queries: DataFrame, k: int = 10, most_terms: int = 1
     rare = Window.partitionBy("query_id").orderBy("df", "term")
     chosen = asked.join(freq.where(F.octet_length("term") > 0), "term").withColumn("nth", F.row_number().over(rare)).where(F.col("nth") <= most_terms)
     chosen = materialize(chosen.select("query_id", "term", idf.alias("weight")))
-    narrow = spark.sparkContext.broadcast(vocabulary_filter(chosen.select("term").distinct()))
+    # numbers in the order of the terms, so that scores are summed up in one order in every run
+    numbered = chosen.groupBy("term").agg(F.first("weight").alias("weight")).repartitionByRange("term").sortWithinPartitions("term")
+    numbered = materialize(numbered.select("term", F.monotonically_increasing_id().alias("number"), "weight"))
+    narrow = spark.sparkContext.broadcast(vocabulary_filter(numbered.select("term")))
     shards = max(1, -(-n // per_shard))
-    found = postings(docs, narrow).groupBy("term", "doc_id").agg(F.sum("tf").alias("tf"), F.sum("len").alias("len"))
-    index = materialize(found.join(chosen.select("term").distinct(), "term", "left_semi").withColumn("shard", F.pmod(F.xxhash64("doc_id"), F.lit(shards)).cast("int")))
-    routes = materialize(index.select("term", "shard").distinct().join(chosen, "term").select("shard", "query_id", "term", "weight"))
+    found = postings(docs, narrow).join(numbered.select("term", "number"), "term")
+    index = materialize(found.select(F.pmod(F.xxhash64("doc_id"), F.lit(shards)).cast("int").alias("shard"), F.col("number").alias("term"), "doc_id", "tf", "len"))
+    asked = chosen.select("query_id", "term").join(numbered, "term").select("query_id", F.col("number").alias("term"), "weight")
+    routes = materialize(index.select("term", "shard").distinct().join(asked, "term").select("shard", "query_id", "term", "weight"))
 
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        out = []
+        out: list[list[np.ndarray]] = [[np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]]
         if len(left) and len(right):
             shard = Shard(left, mean_len, k1, b)
-            for q, rows in right.groupby("query_id"):
-                ids, score, _ = shard.top(list(zip(rows["term"], rows["weight"], strict=True)), k, int(q) if exclude_self else -1 << 63)
-                out.append(pd.DataFrame({"query_id": int(q), "doc_id": ids, "score": score}))
-        return pd.concat(out) if out else pd.DataFrame({"query_id": [], "doc_id": [], "score": []}).astype({"query_id": "int64", "doc_id": "int64", "score": "float64"})
+            right = right.sort_values(["query_id", "term"])
+            q, t, w = right["query_id"].to_numpy(), right["term"].tolist(), right["weight"].tolist()
+            edges = [0, *(np.flatnonzero(q[1:] != q[:-1]) + 1).tolist(), len(q)]
+            for i, j in zip(edges, edges[1:], strict=False):
+                ids, score, _ = shard.top(list(zip(t[i:j], w[i:j], strict=True)), k, int(q[i]) if exclude_self else -1 << 63)
+                for col, v in zip(out, (np.full(len(ids), q[i]), ids, score), strict=True):
+                    col.append(v)
+        return pd.DataFrame({"query_id": np.concatenate(out[0]), "doc_id": np.concatenate(out[1]), "score": np.concatenate(out[2])})
 
     tops = index.groupBy("shard").cogroup(routes.groupBy("shard")).applyInPandas(run, "query_id long, doc_id long, score double")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "doc_id")

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch_of, doc_texts, materialize, slices
+from .common import batch_of, doc_texts, hash_filter, in_filter, materialize, slices
 from .components import components
 
 PAIRS = list(combinations(range(4), 2))
@@ -205,18 +205,19 @@ def similar_groups(docs: DataFrame, words: int = 5, similarity: float = 0.8, ban
     Exact copies collapse first (equal shingle sets). Distinct sets meet in shards by pairs of minima (at 0.8, ten pairs
     miss one link in 27,000); in a shard, a BK-tree of fingerprints proposes codes within `spread` bits, nearest first,
     and each proposal is checked on the whole sets; members of one group already are not compared again. Texts without
-    words form one group. A shard's rows travel sorted by Spark and are read as a stream of one shard at a time.
+    words form one group. The sets themselves are made in a second pass, only for members of shards of two or more, so
+    that no text and few sets are shuffled.
     """
-    first_schema = pa.schema([("doc_id", pa.int64()), ("code", pa.int64()), ("content", pa.binary()), ("hashes", pa.binary()), ("keys", pa.list_(pa.int64()))])
+    first_schema = pa.schema([("doc_id", pa.int64()), ("code", pa.int64()), ("content", pa.binary()), ("keys", pa.list_(pa.int64()))])
 
     def run(batches):
         import hashlib
 
         for ids, texts in slices(batches, 128):
             rows = [sketch(t, words, bands) for t in texts]
-            yield batch_of(first_schema, [ids, np.array([r[0] for r in rows], np.uint64).view(np.int64), [hashlib.md5(r[1]).digest() for r in rows], [r[1] for r in rows], [r[2] for r in rows]])
+            yield batch_of(first_schema, [ids, np.array([r[0] for r in rows], np.uint64).view(np.int64), [hashlib.md5(r[1]).digest() for r in rows], [r[2] for r in rows]])
 
-    own = materialize(doc_texts(docs).mapInArrow(run, "doc_id long, code long, content binary, hashes binary, keys array<long>"))
+    own = materialize(doc_texts(docs).mapInArrow(run, "doc_id long, code long, content binary, keys array<long>"))
     firsts = own.groupBy("content").agg(F.min("doc_id").alias("first"))
     keyed = own.select("doc_id", "content", "code", F.posexplode("keys").alias("band", "key")).join(firsts, "content").where("doc_id = first")
     keyed = materialize(keyed.select("first", "code", "band", "key").dropDuplicates(["first", "band"]))
@@ -225,9 +226,19 @@ def similar_groups(docs: DataFrame, words: int = 5, similarity: float = 0.8, ban
     # a member of several shards with the same company needs to be looked at only once: shards with equal member sums are equal
     meet = met.groupBy("band", "key").agg(F.sum(F.xxhash64("first").cast("decimal(38,0)")).alias("who"), F.count("*").alias("n"))
     shards = meet.groupBy("who", "n").agg(F.min(F.struct("band", "key")).alias("s")).select("s.band", "s.key")
-    members = met.join(shards, ["band", "key"]).select("band", "key", "first", "code")
-    sets = own.select(F.col("doc_id").alias("first"), "hashes")
-    rows = members.join(sets.join(members.select("first").distinct(), "first", "left_semi").dropDuplicates(["first"]), "first")
+    members = materialize(met.join(shards, ["band", "key"]).select("band", "key", "first", "code"))
+    bits = docs.sparkSession.sparkContext.broadcast(hash_filter(members.select(F.xxhash64("first"))))
+    set_schema = pa.schema([("first", pa.int64()), ("hashes", pa.binary())])
+
+    def sets(batches):
+        import xxhash
+
+        for ids, texts in slices(batches, 128):
+            some = [(d, t) for d, t in zip(ids, texts, strict=True) if d is not None and in_filter(bits.value, xxhash.xxh64_intdigest(d.to_bytes(8, "little", signed=True), 42))]
+            yield batch_of(set_schema, [[d for d, _ in some], [np.unique(shingle_hashes(t, words)).tobytes() for _, t in some]])
+
+    shingled = doc_texts(docs).mapInArrow(sets, "first long, hashes binary").dropDuplicates(["first"])
+    rows = members.join(shingled, "first")
 
     def link(pdf: pd.DataFrame) -> pd.DataFrame:
         tree, forest, out = BKTree(), Forest(), []
