@@ -39,14 +39,16 @@ def splitter():
         from gridtop import _tokenizer_assets
         import regex
 
-        return regex.compile(_tokenizer_assets.PATTERN)
+        # white space as Rust's engine has it, which leaves out U+001C to U+001F
+        pattern = _tokenizer_assets.PATTERN.replace(r"\S", r"\P{White_Space}").replace(r"\s", r"\p{White_Space}")
+        return regex.compile(pattern), regex.compile(r"\p{White_Space}{4096,}")
 
     return once("pre-tokens", make)
 
 
 def _starts(text: str, begin: int, end: int) -> list[int]:
     """Where pre-tokens of text[begin:end] start, when splitting begins at `begin`."""
-    return [m.start() for m in splitter().finditer(text, begin, end)]
+    return [m.start() for m in splitter()[0].finditer(text, begin, end)]
 
 
 def cut_points(text: str, chunk: int = 8192, overlap: int = 256) -> list[int]:
@@ -72,10 +74,25 @@ def cut_points(text: str, chunk: int = 8192, overlap: int = 256) -> list[int]:
 
 
 def encode_text(text: str, enc, chunk: int = 8192, overlap: int = 256) -> list[int]:
+    """Ids of a whole text of any length.
+
+    A run of thousands of blanks is more than the encoder's pattern engine can step back through. Such a run is one
+    pre-token but for its last blank, which goes with what follows; it starts at a boundary, so it's encoded by itself.
+    """
     if len(text) <= 2 * chunk:
         return enc.encode_ordinary(text)
     ids: list[int] = []
     last = 0
+    for run in splitter()[1].finditer(text):
+        end = run.end() if run.end() == len(text) else run.end() - 1
+        ids += _encode_chunks(text[last : run.start()], enc, chunk, overlap) + enc._encode_single_piece(text[run.start() : end])
+        last = end
+    return ids + _encode_chunks(text[last:], enc, chunk, overlap)
+
+
+def _encode_chunks(text: str, enc, chunk: int, overlap: int) -> list[int]:
+    ids: list[int] = []
+    last = 0
     for p in [*cut_points(text, chunk, overlap), len(text)]:
         ids += enc.encode_ordinary(text[last:p])
         last = p
