@@ -9,14 +9,14 @@ block at once): blocks are opened from the highest bound down until no bound rea
 from __future__ import annotations
 
 from collections import Counter
+from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Lookup, batch_of, doc_texts, hash_filter, in_filter, materialize, slices
+from .common import batch_of, doc_texts, hash_filter, in_filter, materialize, slices
 from .licenses import WORD_BYTES
 
 
@@ -75,39 +75,18 @@ def query_terms(queries: DataFrame) -> DataFrame:
     return doc_texts(queries).mapInArrow(run, "query_id long, term binary")
 
 
-def postings(docs: DataFrame, bits) -> DataFrame:
-    """(term, doc_id, tf, len) for the filter's terms."""
-    schema = pa.schema([("term", pa.binary()), ("doc_id", pa.int64()), ("tf", pa.int32()), ("len", pa.int32())])
-
-    def run(batches):
-        wanted = Lookup(might_hold(bits.value), most=300_000)
-        for ids, texts in slices(batches):
-            out: list[list] = [[], [], [], []]
-            for doc, t in zip(ids, texts, strict=True):
-                w = terms(t)
-                some = [x for x in w if wanted[x]]
-                for term, tf in Counter(some).items():
-                    for col, v in zip(out, (term, doc, tf, len(w)), strict=True):
-                        col.append(v)
-            yield batch_of(schema, out)
-
-    return doc_texts(docs).where("doc_id IS NOT NULL").mapInArrow(run, "term binary, doc_id long, tf int, len int")
-
-
 class Shard:
-    """Inverted lists of one shard (term, doc_id, tf, len; terms by number) with block maxima."""
-
-    def __init__(self, pdf: pd.DataFrame, mean_len: float, k1: float, b: float, block: int = 512):
-        self.docs, at = np.unique(pdf["doc_id"].to_numpy(), return_inverse=True)
-        names, codes = np.unique(pdf["term"].to_numpy(), return_inverse=True)
-        pairs, where = np.unique(codes * len(self.docs) + at, return_inverse=True)
-        tf = np.bincount(where, pdf["tf"].to_numpy())  # repeated rows of an id add up
-        n = np.bincount(where, pdf["len"].to_numpy())
-        codes, self.at, self.block = pairs // len(self.docs), pairs % len(self.docs), block
-        self.impact = tf * (k1 + 1) / (tf + k1 * (1 - b + b * n / mean_len))
-        self.begin = np.searchsorted(codes, np.arange(len(names) + 1))
+    """Inverted lists of one shard (term numbers, row numbers, tf, word counts by row) with block maxima."""
+
+    def __init__(self, ids: np.ndarray, lengths: np.ndarray, term: np.ndarray, row: np.ndarray, tf: np.ndarray, mean_len: float, k1: float, b: float, block: int = 512):
+        self.docs, self.block = ids, block
+        order = np.argsort(term, kind="stable")  # rows come in order, and stay so within a term
+        names, begin = np.unique(term[order], return_index=True)
+        self.at, tf = row[order], tf[order].astype(float)
+        self.impact = tf * (k1 + 1) / (tf + k1 * (1 - b + b * lengths[self.at] / mean_len))
+        self.begin = np.append(begin, len(order))
         self.number = {int(t): i for i, t in enumerate(names)}
-        self.blocks = -(-len(self.docs) // block)
+        self.blocks = -(-len(ids) // block)
         self.maxima: dict[int, np.ndarray] = {}
 
     def most(self, t: int) -> np.ndarray:
@@ -129,7 +108,7 @@ class Shard:
                 break
             opened += 1
             lo = blk * self.block
-            score = np.zeros(self.block)
+            score = np.zeros(min(self.block, len(self.docs) - lo))
             for t, w in here:
                 b, e = self.begin[t], self.begin[t + 1]
                 i, j = b + np.searchsorted(self.at[b:e], (lo, lo + self.block))
@@ -139,54 +118,108 @@ class Shard:
             sc = np.concatenate([best, score[got]])
             keep = ids != skip
             ids, sc = ids[keep], sc[keep]
-            order = np.lexsort((ids, -sc))[:k]
+            order = np.lexsort((ids, -sc))
+            _, first = np.unique(ids[order], return_index=True)  # of rows with one id the best counts
+            order = order[np.sort(first)[:k]]
             best_ids, best = ids[order], sc[order]
         return best_ids, best, opened
 
 
-def search(docs: DataFrame, queries: DataFrame, k: int = 10, most_terms: int = 12, k1: float = 1.2, b: float = 0.75, per_shard: int = 16_000, exclude_self: bool = True) -> DataFrame:
+@dataclass
+class Asked:
+    """A pass's queries: distinct terms with weights, and each query's terms by number, in order of the terms."""
+
+    terms: list[bytes]
+    weights: np.ndarray
+    queries: np.ndarray
+    begin: np.ndarray
+    term: np.ndarray
+
+
+def asked_of(chosen: pa.Table) -> Asked:
+    t = chosen.sort_by([("query_id", "ascending"), ("term", "ascending")])
+    coded = t["term"].combine_chunks().dictionary_encode()
+    term, names = coded.indices.to_numpy(zero_copy_only=False).astype(np.int64), coded.dictionary.to_pylist()
+    weights = np.zeros(len(names))
+    weights[term] = t["weight"].to_numpy()
+    queries, begin = np.unique(t["query_id"].to_numpy(), return_index=True)
+    return Asked(names, weights, queries, begin, term)
+
+
+def shard_tops(docs: DataFrame, asked, mean_len: float, k: int, k1: float, b: float, per_shard: int, exclude_self: bool) -> DataFrame:
+    """(query_id, doc_id, score): the k best of each shard for each query that has a term there.
+
+    Shards are runs of at most `per_shard` documents of a task; their inverted lists are made and searched where the
+    documents are read, so no posting is ever shuffled.
+    """
+    schema = pa.schema([("query_id", pa.int64()), ("doc_id", pa.int64()), ("score", pa.float64())])
+
+    def run(batches):
+        a: Asked = asked.value
+        number = {t: i for i, t in enumerate(a.terms)}
+        ids, lengths, term, row, tf = [], [], [], [], []
+
+        def flush():
+            out: list[list[np.ndarray]] = [[np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]]
+            if term:
+                shard = Shard(np.array(ids), np.array(lengths), np.concatenate(term), np.repeat(np.array(row), [len(x) for x in term]), np.concatenate(tf), mean_len, k1, b)
+                here = np.zeros(len(a.terms), bool)
+                here[list(shard.number)] = True
+                ends = np.append(a.begin[1:], len(a.term))
+                for i in np.flatnonzero(np.logical_or.reduceat(here[a.term], a.begin)):
+                    mine = a.term[a.begin[i] : ends[i]]
+                    found, score, _ = shard.top(list(zip(mine.tolist(), a.weights[mine].tolist(), strict=True)), k, int(a.queries[i]) if exclude_self else -1 << 63)
+                    for col, v in zip(out, (np.full(len(found), a.queries[i]), found, score), strict=True):
+                        col.append(v)
+            for x in (ids, lengths, term, row, tf):
+                x.clear()
+            return batch_of(schema, [np.concatenate(c) for c in out])
+
+        for keys, texts in slices(batches):
+            for doc, t in zip(keys, texts, strict=True):
+                w = terms(t)
+                got = [x for x in map(number.get, w) if x is not None]
+                if doc is not None and got:
+                    names, counts = np.unique(got, return_counts=True)
+                    term.append(names)
+                    tf.append(counts)
+                    row.append(len(ids))
+                    ids.append(doc)
+                    lengths.append(len(w))
+                    if len(ids) >= per_shard:
+                        yield flush()
+        yield flush()
+
+    return doc_texts(docs).mapInArrow(run, "query_id long, doc_id long, score double")
+
+
+def search(docs: DataFrame, queries: DataFrame, k: int = 10, most_terms: int = 12, k1: float = 1.2, b: float = 0.75, per_shard: int = 16_000, per_pass: int = 200_000, exclude_self: bool = True) -> DataFrame:
     """(query_id, rank, doc_id, score): the k best documents for each query text, ties to the smaller id.
 
     A query is the `most_terms` rarest distinct terms of the query's whole text (ties: the smaller term), as usual for
     search by example; every document is scored on all of them. Queries without terms and null ids return no rows, and
-    so do documents that share no term. Repeated rows of one doc_id count as one document with all their words.
+    so do documents that share no term. Of repeated rows of one doc_id the best counts. Queries are sent to the shards
+    `per_pass` at a time, which bounds the broadcast (some 50 MB); each pass reads the documents once.
     """
     spark = docs.sparkSession
-    asked = materialize(query_terms(queries).where("query_id IS NOT NULL").distinct())
-    bits = spark.sparkContext.broadcast(vocabulary_filter(asked.select("term").distinct()))
+    texts = materialize(query_terms(queries).where("query_id IS NOT NULL").distinct())
+    bits = spark.sparkContext.broadcast(vocabulary_filter(texts.select("term").distinct()))
     freq = materialize(document_frequencies(docs, bits))
     whole = freq.where(F.octet_length("term") == 0).first()
     n, mean_len = (whole["df"], max(whole["len"], 1) / max(whole["df"], 1)) if whole else (0, 1.0)
     idf = F.log(1 + (F.lit(float(n)) - F.col("df") + 0.5) / (F.col("df") + 0.5))
     rare = Window.partitionBy("query_id").orderBy("df", "term")
-    chosen = asked.join(freq.where(F.octet_length("term") > 0), "term").withColumn("nth", F.row_number().over(rare)).where(F.col("nth") <= most_terms)
-    chosen = materialize(chosen.select("query_id", "term", idf.alias("weight")))
-    # numbers in the order of the terms, so that scores are summed up in one order in every run
-    numbered = chosen.groupBy("term").agg(F.first("weight").alias("weight")).repartitionByRange("term").sortWithinPartitions("term")
-    numbered = materialize(numbered.select("term", F.monotonically_increasing_id().alias("number"), "weight"))
-    narrow = spark.sparkContext.broadcast(vocabulary_filter(numbered.select("term")))
-    shards = max(1, -(-n // per_shard))
-    found = postings(docs, narrow).join(numbered.select("term", "number"), "term")
-    index = materialize(found.select(F.pmod(F.xxhash64("doc_id"), F.lit(shards)).cast("int").alias("shard"), F.col("number").alias("term"), "doc_id", "tf", "len"))
-    asked = chosen.select("query_id", "term").join(numbered, "term").select("query_id", F.col("number").alias("term"), "weight")
-    routes = materialize(index.select("term", "shard").distinct().join(asked, "term").select("shard", "query_id", "term", "weight"))
-
-    def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        out: list[list[np.ndarray]] = [[np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]]
-        if len(left) and len(right):
-            shard = Shard(left, mean_len, k1, b)
-            right = right.sort_values(["query_id", "term"])
-            q, t, w = right["query_id"].to_numpy(), right["term"].tolist(), right["weight"].tolist()
-            edges = [0, *(np.flatnonzero(q[1:] != q[:-1]) + 1).tolist(), len(q)]
-            for i, j in zip(edges, edges[1:], strict=False):
-                ids, score, _ = shard.top(list(zip(t[i:j], w[i:j], strict=True)), k, int(q[i]) if exclude_self else -1 << 63)
-                for col, v in zip(out, (np.full(len(ids), q[i]), ids, score), strict=True):
-                    col.append(v)
-        return pd.DataFrame({"query_id": np.concatenate(out[0]), "doc_id": np.concatenate(out[1]), "score": np.concatenate(out[2])})
-
-    tops = index.groupBy("shard").cogroup(routes.groupBy("shard")).applyInPandas(run, "query_id long, doc_id long, score double")
+    chosen = texts.join(freq.where(F.octet_length("term") > 0), "term").withColumn("nth", F.row_number().over(rare)).where(F.col("nth") <= most_terms)
+    passes = max(1, -(-queries.count() // per_pass))
+    chosen = materialize(chosen.select("query_id", "term", idf.alias("weight"), F.pmod(F.xxhash64("query_id"), F.lit(passes)).alias("pass")))
+    tops = None
+    for i in range(passes):
+        asked = spark.sparkContext.broadcast(asked_of(chosen.where(F.col("pass") == i).select("query_id", "term", "weight").toArrow()))
+        part = shard_tops(docs, asked, mean_len, k, k1, b, per_shard, exclude_self)
+        tops = part if tops is None else tops.union(part)
+    best = tops.groupBy("query_id", "doc_id").agg(F.max("score").alias("score"))
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "doc_id")
-    return tops.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "doc_id", "score")
+    return best.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "doc_id", "score")
 
 
 def search_documents(docs: DataFrame, every: int = 100, k: int = 10) -> DataFrame:
