@@ -199,14 +199,15 @@ def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
     return both >= similarity * (len(a) + len(b) - both)
 
 
-def similar_groups(docs: DataFrame, words: int = 5, similarity: float = 0.8, bands: int = 10, spread: int = 24) -> DataFrame:
+def similar_groups(docs: DataFrame, words: int = 5, similarity: float = 0.8, bands: int = 10, spread: int = 24, hot: int = 2000) -> DataFrame:
     """(doc_id, component_id): groups linked by a Jaccard similarity of `similarity` or more over `words`-word shingles.
 
     Exact copies collapse first (equal shingle sets). Distinct sets meet in shards by pairs of minima (at 0.8, ten pairs
     miss one link in 27,000); in a shard, a BK-tree of fingerprints proposes codes within `spread` bits, nearest first,
     and each proposal is checked on the whole sets; members of one group already are not compared again. Texts without
     words form one group. The sets themselves are made in a second pass, only for members of shards of two or more, so
-    that no text and few sets are shuffled.
+    that no text and few sets are shuffled. A shard of over `hot` members is dealt to blocks, and each two blocks meet in
+    a task of their own: nothing is left out, and no task holds more than twice `hot`.
     """
     first_schema = pa.schema([("doc_id", pa.int64()), ("code", pa.int64()), ("content", pa.binary()), ("keys", pa.list_(pa.int64()))])
 
@@ -226,7 +227,9 @@ def similar_groups(docs: DataFrame, words: int = 5, similarity: float = 0.8, ban
     # a member of several shards with the same company needs to be looked at only once: shards with equal member sums are equal
     meet = met.groupBy("band", "key").agg(F.sum(F.xxhash64("first").cast("decimal(38,0)")).alias("who"), F.count("*").alias("n"))
     shards = meet.groupBy("who", "n").agg(F.min(F.struct("band", "key")).alias("s")).select("s.band", "s.key")
-    members = materialize(met.join(shards, ["band", "key"]).select("band", "key", "first", "code"))
+    blocks = F.ceil(F.col("n") / hot).cast("int")
+    dealt = met.join(shards, ["band", "key"]).withColumn("own", F.pmod(F.xxhash64("first"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
+    members = materialize(dealt.select("band", "key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "first", "code"))
     bits = docs.sparkSession.sparkContext.broadcast(hash_filter(members.select(F.xxhash64("first"))))
     set_schema = pa.schema([("first", pa.int64()), ("hashes", pa.binary())])
 
@@ -255,7 +258,7 @@ def similar_groups(docs: DataFrame, words: int = 5, similarity: float = 0.8, ban
             holders.setdefault(c, []).append(i)
         return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
-    edges = rows.groupBy("band", "key").applyInPandas(link, "a long, b long")
+    edges = rows.groupBy("band", "key", "i", "j").applyInPandas(link, "a long, b long")
     roots = components(edges).select(F.col("node").alias("first"), "root")
     named = firsts.join(roots, "first", "left").select("content", F.coalesce("root", "first").alias("component_id"))
     return own.select("doc_id", "content").join(named, "content").select("doc_id", "component_id")
