@@ -2,8 +2,8 @@
 
 Document frequencies, document count and mean length are global, so shards score alike and their winners merge exactly.
 In a shard, documents are numbered and cut into blocks of fixed ranges; each term keeps its largest impact in each block.
-For a query, the sum of its terms' block maxima bounds every score in the block (the pivot test of WAND, made for a
-block at once): blocks are opened from the highest bound down until no bound reaches the k-th score found.
+A query's terms are added up from the rarest on; the block maxima of the terms still to come bound what a block's documents
+can gain (the pivot test of WAND, made for a block at once), and only those that can reach the k-th score are scored in full.
 """
 
 from __future__ import annotations
@@ -76,21 +76,27 @@ def query_terms(queries: DataFrame) -> DataFrame:
 
 
 class Shard:
-    """Inverted lists of one shard (term numbers, row numbers, tf, word counts by row) with block maxima."""
+    """Inverted lists of one shard (term numbers, row numbers, tf, word counts by row) with block maxima, and the same by row."""
 
     def __init__(self, ids: np.ndarray, lengths: np.ndarray, term: np.ndarray, row: np.ndarray, tf: np.ndarray, mean_len: float, k1: float, b: float, block: int = 512):
-        self.docs, self.block = ids, block
-        order = np.argsort(term, kind="stable")  # rows come in order, and stay so within a term
-        names, begin = np.unique(term[order], return_index=True)
-        self.at, tf = row[order], tf[order].astype(float)
-        self.impact = tf * (k1 + 1) / (tf + k1 * (1 - b + b * lengths[self.at] / mean_len))
-        self.begin = np.append(begin, len(order))
-        self.number = {int(t): i for i, t in enumerate(names)}
-        self.blocks = -(-len(ids) // block)
+        self.docs, self.block, self.blocks = ids, block, -(-len(ids) // block)
+        self.names, term = np.unique(term, return_inverse=True)
+        term, row = term.astype(np.int32), row.astype(np.int32)
+        order = np.lexsort((term, row))  # by row, then by term, so that equal texts add up alike
+        term, row, tf = term[order], row[order], tf[order].astype(float)
+        self.row_term, self.row_impact = term, tf * (k1 + 1) / (tf + k1 * (1 - b + b * lengths[row] / mean_len))
+        self.row_begin = np.searchsorted(row, np.arange(len(ids) + 1))
+        order = np.argsort(term, kind="stable")  # rows stay in order within a term
+        self.at, self.impact = row[order], self.row_impact[order]
+        self.begin = np.searchsorted(term[order], np.arange(len(self.names) + 1))
+        self.largest = np.maximum.reduceat(self.impact, self.begin[:-1])
+        self.weight = np.zeros(len(self.names))
+        distinct, self.same = np.unique(ids, return_inverse=True)
+        self.repeats = len(distinct) if len(distinct) < len(ids) else 0
         self.maxima: dict[int, np.ndarray] = {}
 
     def most(self, t: int) -> np.ndarray:
-        """The term's largest impact in each block."""
+        """The largest impact in each block of the shard's t-th term."""
         if t not in self.maxima:
             s = slice(self.begin[t], self.begin[t + 1])
             out = np.zeros(self.blocks)
@@ -98,31 +104,65 @@ class Shard:
             self.maxima[t] = out
         return self.maxima[t]
 
+    def kth(self, score: np.ndarray, k: int) -> float:
+        """The k-th best score so far, each id counted once; 0 if fewer score."""
+        if self.repeats:
+            by_id = np.zeros(self.repeats)
+            np.maximum.at(by_id, self.same, score)
+            score = by_id
+        return float(np.partition(score, len(score) - k)[len(score) - k]) if len(score) >= k else 0.0
+
+    def whole(self, rows: np.ndarray) -> np.ndarray:
+        """Scores of some rows over all terms that have a weight, added by rising term number."""
+        n = self.row_begin[rows + 1] - self.row_begin[rows]
+        to = np.repeat(np.arange(len(rows)), n)
+        at = np.arange(len(to)) + np.repeat(self.row_begin[rows] - np.cumsum(n) + n, n)
+        return np.bincount(to, self.weight[self.row_term[at]] * self.row_impact[at], len(rows))
+
     def top(self, query: list[tuple[int, float]], k: int, skip: int) -> tuple[np.ndarray, np.ndarray, int]:
-        """(doc ids, scores, blocks opened) of the k best; ties to the smaller id; `skip` is left out."""
-        here = [(self.number[t], w) for t, w in sorted(query) if t in self.number]
-        bound = sum(w * self.most(t) for t, w in here)
-        best_ids, best, opened = np.zeros(0, np.int64), np.zeros(0), 0
-        for blk in np.argsort(-bound, kind="stable"):
-            if bound[blk] <= 0 or (len(best) == k and bound[blk] * (1 + 1e-9) < best[-1]):
-                break
-            opened += 1
-            lo = blk * self.block
-            score = np.zeros(min(self.block, len(self.docs) - lo))
-            for t, w in here:
-                b, e = self.begin[t], self.begin[t + 1]
-                i, j = b + np.searchsorted(self.at[b:e], (lo, lo + self.block))
-                score[self.at[i:j] - lo] += w * self.impact[i:j]
-            got = np.flatnonzero(score)
-            ids = np.concatenate([best_ids, self.docs[lo + got]])
-            sc = np.concatenate([best, score[got]])
-            keep = ids != skip
-            ids, sc = ids[keep], sc[keep]
-            order = np.lexsort((ids, -sc))
-            _, first = np.unique(ids[order], return_index=True)  # of rows with one id the best counts
-            order = order[np.sort(first)[:k]]
-            best_ids, best = ids[order], sc[order]
-        return best_ids, best, opened
+        """(doc ids, scores, blocks opened) of the k best; ties to the smaller id; `skip` is left out.
+
+        Terms are added up from the rarest on. Once the block maxima of the terms still to come can lift few rows to the
+        k-th score reached so far, those rows alone are scored in full; a block without such a row is never opened.
+        """
+        t, w = np.array([t for t, _ in query], np.int64), np.array([w for _, w in query], float)
+        here = np.minimum(np.searchsorted(self.names, t), len(self.names) - 1)
+        known = self.names[here] == t
+        here, w = here[known], w[known]
+        order = np.lexsort((here, -w))
+        here, w = here[order], w[order]
+        rest = np.append(np.cumsum((w * self.largest[here])[::-1])[::-1], 0.0)
+        score, out = np.zeros(len(self.docs)), self.docs == skip
+        work = 0
+        rows = np.zeros(0, np.int64)
+        for i, (x, y) in enumerate(zip(here.tolist(), w.tolist(), strict=True), 1):
+            s = slice(self.begin[x], self.begin[x + 1])
+            score[self.at[s]] += y * self.impact[s]
+            work += s.stop - s.start
+            if i < len(here) and work < len(score):
+                continue
+            work = 0
+            score[out] = 0
+            least = self.kth(score, k) * (1 - 1e-9)
+            if i == len(here):
+                rows = np.flatnonzero((score >= least) & (score > 0))
+            elif rest[i] < least:
+                lift = sum(v * self.most(u) for u, v in zip(here[i:].tolist(), w[i:].tolist(), strict=True)) * (1 + 1e-9)
+                rows = np.flatnonzero((score + np.repeat(lift, self.block)[: len(score)] >= least) & ~out)
+                if len(rows) <= max(4 * k, len(score) // 50):
+                    break
+        self.weight[here] = w
+        ids, best = self.docs[rows], self.whole(rows)
+        self.weight[here] = 0
+        order = np.lexsort((ids, -best))
+        _, first = np.unique(ids[order], return_index=True)  # of rows with one id the best counts
+        order = order[np.sort(first)[:k]]
+        order = order[best[order] > 0]
+        return ids[order], best[order], len(np.unique(rows // self.block))
+
+
+#: Postings of a shard, beyond which the next begins; it bounds a task's memory to some 150 MB whatever the texts.
+POSTINGS = 2_000_000
 
 
 @dataclass
@@ -149,7 +189,7 @@ def asked_of(chosen: pa.Table) -> Asked:
 def shard_tops(docs: DataFrame, asked, mean_len: float, k: int, k1: float, b: float, per_shard: int, exclude_self: bool) -> DataFrame:
     """(query_id, doc_id, score): the k best of each shard for each query that has a term there.
 
-    Shards are runs of at most `per_shard` documents of a task; their inverted lists are made and searched where the
+    Shards are runs of at most `per_shard` documents of a task, or fewer if they hold over POSTINGS postings; their inverted lists are made and searched where the
     documents are read, so no posting is ever shuffled.
     """
     schema = pa.schema([("query_id", pa.int64()), ("doc_id", pa.int64()), ("score", pa.float64())])
@@ -158,13 +198,14 @@ def shard_tops(docs: DataFrame, asked, mean_len: float, k: int, k1: float, b: fl
         a: Asked = asked.value
         number = {t: i for i, t in enumerate(a.terms)}
         ids, lengths, term, row, tf = [], [], [], [], []
+        held = 0
 
         def flush():
             out: list[list[np.ndarray]] = [[np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]]
             if term:
                 shard = Shard(np.array(ids), np.array(lengths), np.concatenate(term), np.repeat(np.array(row), [len(x) for x in term]), np.concatenate(tf), mean_len, k1, b)
                 here = np.zeros(len(a.terms), bool)
-                here[list(shard.number)] = True
+                here[shard.names] = True
                 ends = np.append(a.begin[1:], len(a.term))
                 for i in np.flatnonzero(np.logical_or.reduceat(here[a.term], a.begin)):
                     mine = a.term[a.begin[i] : ends[i]]
@@ -181,25 +222,27 @@ def shard_tops(docs: DataFrame, asked, mean_len: float, k: int, k1: float, b: fl
                 got = [x for x in map(number.get, w) if x is not None]
                 if doc is not None and got:
                     names, counts = np.unique(got, return_counts=True)
-                    term.append(names)
-                    tf.append(counts)
+                    term.append(names.astype(np.int32))
+                    tf.append(counts.astype(np.int32))
+                    held += len(names)
                     row.append(len(ids))
                     ids.append(doc)
                     lengths.append(len(w))
-                    if len(ids) >= per_shard:
+                    if len(ids) >= per_shard or held >= POSTINGS:
                         yield flush()
+                        held = 0
         yield flush()
 
     return doc_texts(docs).mapInArrow(run, "query_id long, doc_id long, score double")
 
 
-def search(docs: DataFrame, queries: DataFrame, k: int = 10, most_terms: int = 12, k1: float = 1.2, b: float = 0.75, per_shard: int = 16_000, per_pass: int = 200_000, exclude_self: bool = True) -> DataFrame:
+def search(docs: DataFrame, queries: DataFrame, k: int = 10, most_terms: int | None = 12, k1: float = 1.2, b: float = 0.75, per_shard: int = 16_000, per_pass: int = 200_000, exclude_self: bool = True, terms_per_pass: int = 2_000_000) -> DataFrame:
     """(query_id, rank, doc_id, score): the k best documents for each query text, ties to the smaller id.
 
-    A query is the `most_terms` rarest distinct terms of the query's whole text (ties: the smaller term), as usual for
-    search by example; every document is scored on all of them. Queries without terms and null ids return no rows, and
-    so do documents that share no term. Of repeated rows of one doc_id the best counts. Queries are sent to the shards
-    `per_pass` at a time, which bounds the broadcast (some 50 MB); each pass reads the documents once.
+    A query is the whole text's distinct terms, or with `most_terms` the rarest of them (ties: the smaller term); every
+    document is scored on all of them. Queries without terms and null ids return no rows, and so do documents that share
+    no term. Of repeated rows of one doc_id the best counts. Queries are sent to the shards in passes of about `per_pass`
+    queries or `terms_per_pass` terms of queries at most, which bounds the broadcast; each pass reads the documents once.
     """
     spark = docs.sparkSession
     texts = materialize(query_terms(queries).where("query_id IS NOT NULL").distinct())
@@ -208,9 +251,11 @@ def search(docs: DataFrame, queries: DataFrame, k: int = 10, most_terms: int = 1
     whole = freq.where(F.octet_length("term") == 0).first()
     n, mean_len = (whole["df"], max(whole["len"], 1) / max(whole["df"], 1)) if whole else (0, 1.0)
     idf = F.log(1 + (F.lit(float(n)) - F.col("df") + 0.5) / (F.col("df") + 0.5))
-    rare = Window.partitionBy("query_id").orderBy("df", "term")
-    chosen = texts.join(freq.where(F.octet_length("term") > 0), "term").withColumn("nth", F.row_number().over(rare)).where(F.col("nth") <= most_terms)
-    passes = max(1, -(-queries.count() // per_pass))
+    chosen = texts.join(freq.where(F.octet_length("term") > 0), "term")
+    if most_terms is not None:
+        rare = Window.partitionBy("query_id").orderBy("df", "term")
+        chosen = chosen.withColumn("nth", F.row_number().over(rare)).where(F.col("nth") <= most_terms)
+    passes = max(1, -(-queries.count() // per_pass), -(-texts.count() // terms_per_pass))
     chosen = materialize(chosen.select("query_id", "term", idf.alias("weight"), F.pmod(F.xxhash64("query_id"), F.lit(passes)).alias("pass")))
     tops = None
     for i in range(passes):
@@ -223,5 +268,5 @@ def search(docs: DataFrame, queries: DataFrame, k: int = 10, most_terms: int = 1
 
 
 def search_documents(docs: DataFrame, every: int = 100, k: int = 10) -> DataFrame:
-    """Queries are the rows whose id is divisible by `every`."""
-    return search(docs, docs.where(F.col("doc_id") % every == 0), k)
+    """Queries are the whole texts of the rows whose id is divisible by `every`."""
+    return search(docs, docs.where(F.col("doc_id") % every == 0), k, most_terms=None)

@@ -186,6 +186,27 @@ def test_bm25_on_table(spark, sf_dir):
             assert [d for _, d in got[q]] == [d for _, d in want]
 
 
+@pytest.mark.parametrize("per_shard,terms_per_pass", [(60, 2_000_000), (16_000, 900)])
+def test_bm25_scores_whole_texts(spark, sf_dir, per_shard, terms_per_pass):
+    """Every distinct term of a query counts, so a text with many words of its own finds documents by its other words."""
+    own = " ".join(f"own{i}" for i in range(30))
+    extra = [(1_000_000, f"{own} violet lantern harbour"), (1_000_001, "violet lantern harbour"), (1_000_003, "violet lantern")]
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text").union(spark.createDataFrame(extra, "doc_id long, text string"))
+    rows = [(r["doc_id"], r["text"]) for r in docs.collect()]
+    got = defaultdict(list)
+    found = bm25.search(docs, docs.where("doc_id % 20 = 0"), most_terms=None, per_shard=per_shard, terms_per_pass=terms_per_pass)
+    for r in sorted(found.collect(), key=lambda r: r["rank"]):
+        got[r["query_id"]].append((r["score"], r["doc_id"]))
+    for q, want in brute_bm25(rows, [r for r in rows if r[0] % 20 == 0], most=None).items():
+        assert [s for s, _ in got[q]] == pytest.approx([s for s, _ in want], rel=1e-9)
+        if len({s for s, _ in want}) == len(want):
+            assert [d for _, d in got[q]] == [d for _, d in want]
+    by_query = defaultdict(list)
+    for r in bm25.search_documents(docs).collect():
+        by_query[r["query_id"]].append((r["rank"], r["doc_id"]))
+    assert [d for _, d in sorted(by_query[1_000_000])][:2] == [1_000_001, 1_000_003]
+
+
 def test_bm25_opens_few_blocks():
     rng = np.random.default_rng(0)
     n = 20_000
