@@ -182,14 +182,15 @@ def near_duplicate_groups(docs: DataFrame, words: int = 3, radius: int = 2, hot:
 
 
 def sketch(text: bytes | None, words: int, bands: int) -> tuple[int, bytes, list[int]]:
-    """(fingerprint, sorted distinct shingle hashes, shard keys): a key mixes two minima of rehashed shingles."""
-    h = shingle_hashes(text, words)
-    s = np.unique(h)
+    """(fingerprint of the distinct shingle hashes, these sorted, shard keys): a key mixes two minima of rehashed shingles.
+
+    Repeats don't count, as they don't in `alike`: a passage that stands there often must not rule the fingerprint."""
+    s = np.unique(shingle_hashes(text, words))
     if not len(s):
         return 0, b"", [0]
     odd = np.random.default_rng(7).integers(1, 1 << 62, 2 * bands, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
     low = np.array([((s ^ (s >> np.uint64(29))) * m).min() for m in odd])
-    return fingerprint(h), s.tobytes(), [int(x) for x in ((low[::2] * np.uint64(0x9E3779B97F4A7C15)) ^ (low[1::2] + np.arange(bands, dtype=np.uint64))).view(np.int64)]
+    return fingerprint(s), s.tobytes(), [int(x) for x in ((low[::2] * np.uint64(0x9E3779B97F4A7C15)) ^ (low[1::2] + np.arange(bands, dtype=np.uint64))).view(np.int64)]
 
 
 def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
@@ -199,12 +200,47 @@ def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
     return both >= similarity * (len(a) + len(b) - both)
 
 
+def far_links(data: list[np.ndarray], group: np.ndarray, similarity: float) -> list[tuple[int, int]]:
+    """Links between alike sets of different groups, whatever their fingerprints, as few as join the groups; exact.
+
+    Common hashes are counted for a set against all others at once, over hashes that several groups hold.
+    """
+    group, out = group.copy(), []
+    total = np.array([len(x) for x in data])
+    if not total.sum() or (group == group[0]).all():
+        return out
+    holder = np.repeat(np.arange(len(data)), total)
+    _, h = np.unique(np.concatenate(data), return_inverse=True)
+    low, high = np.full(h.max() + 1, len(data)), np.full(h.max() + 1, -1)
+    np.minimum.at(low, h, group[holder])
+    np.maximum.at(high, h, group[holder])
+    several = (low < high)[h]
+    hash_of, holder = h[several], holder[several]  # by holder
+    order = np.argsort(hash_of, kind="stable")
+    holders, begin = holder[order], np.searchsorted(hash_of[order], np.arange(len(low) + 1))
+    own = np.searchsorted(holder, np.arange(len(data) + 1))
+    for i in range(len(data)):
+        if (group == group[i]).all():
+            break
+        mine = hash_of[own[i] : own[i + 1]]
+        both = np.zeros(len(data), np.int64)
+        for at in range(0, len(mine), 512):
+            both += np.bincount(np.concatenate([holders[begin[x] : begin[x + 1]] for x in mine[at : at + 512].tolist()]), minlength=len(data))
+        # hashes of one group only can't be common to members of two, so counts between groups are whole
+        for j in np.flatnonzero((group != group[i]) & (both > 0) & (both >= similarity * (total + total[i] - both))).tolist():
+            if group[i] != group[j]:
+                out.append((i, j))
+                group[group == group[j]] = group[i]
+    return out
+
+
 def similar_groups(docs: DataFrame, words: int = 5, similarity: float = 0.8, bands: int = 10, spread: int = 24, hot: int = 2000) -> DataFrame:
     """(doc_id, component_id): groups linked by a Jaccard similarity of `similarity` or more over `words`-word shingles.
 
     Exact copies collapse first (equal shingle sets). Distinct sets meet in shards by pairs of minima (at 0.8, ten pairs
     miss one link in 27,000); in a shard, a BK-tree of fingerprints proposes codes within `spread` bits, nearest first,
-    and each proposal is checked on the whole sets; members of one group already are not compared again. Texts without
+    and each proposal is checked on the whole sets; members of one group already are not compared again. What is left in
+    different groups is then compared whole, so that `spread` sets the order of work and loses no link. Texts without
     words form one group. The sets themselves are made in a second pass, only for members of shards of two or more, so
     that no text and few sets are shuffled. A shard of over `hot` members is dealt to blocks, and each two blocks meet in
     a task of their own: nothing is left out, and no task holds more than twice `hot`.
@@ -256,6 +292,8 @@ def similar_groups(docs: DataFrame, words: int = 5, similarity: float = 0.8, ban
                         out.append((ids[i], ids[j]))
             tree.add(c)
             holders.setdefault(c, []).append(i)
+        far = far_links(data, np.array([forest.root(i) for i in range(len(ids))]), similarity)
+        out += [(ids[i], ids[j]) for i, j in far]
         return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
     edges = rows.groupBy("band", "key", "i", "j").applyInPandas(link, "a long, b long")

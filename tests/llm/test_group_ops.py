@@ -154,6 +154,39 @@ def test_similar_groups(spark, hot):
     assert got[10_001] == 10_000 and got[10_003] == 10_002
 
 
+@pytest.mark.parametrize("spread", [0, 24])
+def test_similar_groups_beyond_fingerprints(spark, spread):
+    """Near copies link whatever their fingerprints: with one passage many times over, and with any distance of codes."""
+    rng = random.Random(8)
+    word = lambda: f"w{rng.randrange(10**6)}"
+    rows = []
+    for i in range(12):
+        base, passage = [word() for _ in range(400)], [word() for _ in range(7)]
+        rows += [(10 * i, " ".join(base + passage)), (10 * i + 1, " ".join(base + passage * 60)), (10 * i + 2, " ".join([*base[:-12], *passage]))]
+    rows += [(1000 + i, " ".join(word() for _ in range(300))) for i in range(5)]
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_groups(spark.createDataFrame(rows, "doc_id long, text string"), spread=spread).collect()}
+    assert got == {d: d if d >= 1000 else d - d % 10 for d, _ in rows}
+
+
+def test_far_links_are_exact():
+    rng = np.random.default_rng(4)
+    base = [rng.integers(0, 1 << 62, 40, dtype=np.uint64) for _ in range(4)]
+    data = [np.unique(np.concatenate([rng.choice(base[i % 4], rng.integers(30, 40), replace=False), base[0][:3]])) for i in range(60)]
+    up = list(range(len(data)))
+    for i in range(len(data)):
+        for j in range(i):
+            if up[i] != up[j] and simhash.alike(data[i], data[j], 0.8):
+                a, b = up[i], up[j]
+                up = [b if x == a else x for x in up]
+    start = np.array([i if i % 3 else up.index(up[i]) for i in range(len(data))])
+    got = start.tolist()
+    for i, j in simhash.far_links(data, start, 0.8):
+        assert simhash.alike(data[i], data[j], 0.8) and got[i] != got[j]
+        a, b = got[i], got[j]
+        got = [b if x == a else x for x in got]
+    assert len(set(up)) > 4 and {(i, j) for i in range(60) for j in range(i) if got[i] == got[j]} == {(i, j) for i in range(60) for j in range(i) if up[i] == up[j]}
+
+
 # --- BM25 -------------------------------------------------------------------------------------------------------------
 
 
