@@ -2,12 +2,13 @@
 
 A token with digits or signs among its letters, a letter repeated three times or more, or a run of single letters with
 blanks between them may be a disguised word. Each such token becomes a lattice: a sign may stand for itself or for the
-letters it looks like, a run of one letter for one or two of them. Viterbi decoding under a character trigram model
+letters it looks like, a run of one letter for one or two of them, and in a spaced run words may end anywhere. Viterbi decoding under a character trigram model
 picks the likeliest plain word, which is scored like any other.
 """
 
 from __future__ import annotations
 
+import itertools
 import math
 import re
 from collections import Counter
@@ -26,17 +27,20 @@ LOOKS = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g",
 PARTS = bytes(0x20 if c < 0x20 or c in b" \"',.:;?)[]{}<>=~^`\\/_-" else c for c in range(256)).lower()
 SPACED = re.compile(r"(?<!\S)(?:\S ){2,}\S(?!\S)")
 PLAIN = re.compile(r"[^\W\d_]+\Z")
+MARGIN = 4.0  # in log likelihood
+JOINT = "\0"  # between the characters of a spaced run; texts have none left, as control characters part tokens
 EDGES = "!|+(*#%&$@€"
 NONLETTER_COST, CHANGE_COST = 12.0, 0.7
 
 
 def tokens(text: bytes | None) -> list[str]:
-    """Lower-cased tokens of a whole text; a run of three or more single characters between blanks counts as one token."""
+    """Lower-cased tokens of a whole text; a run of three or more single characters between blanks counts as one token, with
+    JOINT between them."""
     flat = (text or b"").decode().lower().encode().translate(PARTS)
     words = flat.decode().split()
     if flat.count(b" ") and SINGLE.search(flat):
         joined = " ".join(words)
-        words = SPACED.sub(lambda m: m.group().replace(" ", ""), joined).split()
+        words = SPACED.sub(lambda m: m.group().replace(" ", JOINT), joined).split()
     return words
 
 
@@ -69,8 +73,8 @@ def fit_chars(words: Counter) -> CharModel:
     return CharModel({k: math.log(n / ctx[k[:2]]) for k, n in tri.items()}, {k: math.log(n / one[k[0]]) for k, n in bi.items()})
 
 
-def lattice(token: str) -> list[list[tuple[str, float]]]:
-    """For each run of one character: what it may stand for, with the channel's cost."""
+def lattice(token: str, breaks: bool = False) -> list[list[tuple[str, float]]]:
+    """For each run of one character: what it may stand for, with the channel's cost; with `breaks`, words may end anywhere."""
     out = []
     for run in re.finditer(r"(.)\1*", token, re.S):
         c, n = run.group(1), len(run.group())
@@ -80,25 +84,40 @@ def lattice(token: str) -> list[list[tuple[str, float]]]:
             for k in {1, 2, n} if n <= 2 else {1, 2}:
                 if k <= n:
                     options.append((x * k, cost * min(n, 2) + (0.0 if k == n else 1.2)))
-        out.append(options)
+            if breaks and n > 1:
+                options.append((f"{x} {x}", cost * min(n, 2) + (0.0 if n == 2 else 1.2)))
+        out.append(options + [(f"{x} ", cost) for x, cost in options] if breaks else options)
     return out
 
 
-def restore(token: str, chars: CharModel) -> str:
-    """The likeliest plain word behind a token, by Viterbi over (last two letters)."""
-    best: dict[str, tuple[float, str]] = {"  ": (0.0, "")}
-    for options in lattice(token):
-        step: dict[str, tuple[float, str]] = {}
+def restore(token: str, chars: CharModel, breaks: bool = False, lead: list | None = None) -> str:
+    """The likeliest plain word behind a token (with `breaks`: words, blanks between), by Viterbi over (last two letters).
+
+    `lead` takes, for each run of one letter, how much dearer it is to end a word there than not to."""
+    best: dict[str, tuple[float, tuple]] = {"  ": (0.0, ())}  # what was said is chained, so that long tokens take linear time
+    for options in lattice(token, breaks):
+        step: dict[str, tuple[float, tuple]] = {}
         for two, (cost, said) in best.items():
             for letters, channel in options:
                 state, total = two, cost + channel
                 for c in letters:
                     total += chars.cost(state, c)
-                    state = state[1] + c
+                    state = state[1] + c if c != " " else "  "
                 if state not in step or total < step[state][0]:
-                    step[state] = (total, said + letters)
+                    step[state] = (total, (said, letters))
+        if lead is not None:
+            lead.append(step["  "][0] - min(cost for two, (cost, _) in step.items() if two != "  "))
         best = step if len(step) <= 64 else dict(sorted(step.items(), key=lambda e: e[1][0])[:64])
-    return min((cost + chars.cost(two, " "), said) for two, (cost, said) in best.items())[1]
+    ends = {two: cost + chars.cost(two, " ") for two, (cost, _) in best.items()}
+    return min(unchained(best[two][1]) for two, cost in ends.items() if cost == min(ends.values()))
+
+
+def unchained(said: tuple) -> str:
+    out = []
+    while said:
+        said, letters = said
+        out.append(letters)
+    return "".join(reversed(out)).strip(" ")
 
 
 def disguised(token: str) -> bool:
@@ -106,18 +125,35 @@ def disguised(token: str) -> bool:
 
 
 def readings(token: str, chars: CharModel) -> list[str]:
-    """The token as it stands, without signs at its ends, and restored if it looks disguised."""
+    """The token as it stands, without signs at its ends, and restored if it looks disguised; a spaced run as one word."""
+    token = token.replace(JOINT, "")
     bare = token.strip(EDGES)
     if not disguised(bare) and bare == token:
         return [token]
     out = [bare] if bare else []
     trim = token.replace(bare, " ", 1) if bare else token
     for t in {bare} if re.search(r"(\S)\1", trim) else {bare, token}:  # two like signs at an end are decoration
-        if 2 < len(t) <= 40 and any(c.isalpha() or c in LOOKS for c in t) and disguised(t) and sum(c.isdigit() for c in t) < len(t):
+        if len(t) > 2 and any(c.isalpha() or c in LOOKS for c in t) and disguised(t) and sum(c.isdigit() for c in t) < len(t):
             out.append(restore(t, chars))
     return out
 
 
+def said(token: str, chars: CharModel) -> list[list[str]]:
+    """Readings of each word behind a token: one word, but for a spaced run, which may hold several. These are the words of
+    its likeliest breaks, and the first word after any break that is nearly as likely as none."""
+    out = [readings(token, chars)]
+    if JOINT in token:
+        run = token.replace(JOINT, "")
+        if any(c.isalpha() for c in run):
+            lead: list[float] = []
+            words = restore(run, chars, True, lead).split(" ")
+            words = words if len(words) > 1 else []
+            ends = [m.end() for m in re.finditer(r"(.)\1*", run, re.S)]
+            words += [restore(run[e : e + 24], chars, True).split(" ")[0] for e, x in zip(ends[:-1], lead[:-1], strict=True) if x < MARGIN]
+            out += [[w] for w in dict.fromkeys(words)]
+    return out
+
+
 def features(word: str) -> list[str]:
     """The whole word and its beginnings of four to eight letters."""
     return [f"={word}", *(word[:n] for n in range(4, min(8, len(word)) + 1))]
@@ -130,8 +166,14 @@ class Model:
     prior: float
 
     def word(self, token: str) -> float:
-        """The largest log odds of any of its readings' features; 0 if none is known."""
-        return max((self.weights.get(f, 0.0) for w in readings(token, self.chars) for f in features(w)), default=0.0)
+        """The largest log odds of any of its words' readings' features; 0 if none is known."""
+        return max(self.words(token), default=0.0)
+
+    def words(self, token: str) -> list[float]:
+        """For each word behind the token, the largest log odds of any of its readings' features, if above 0. A spaced run
+        counts as one word or as its words, whichever is surer."""
+        whole, *parts = [max((self.weights.get(f, 0.0) for w in ws for f in features(w)), default=0.0) for ws in said(token, self.chars)]
+        return [x for x in (parts if parts and max(parts) >= whole else [whole]) if x > 0]
 
     def score(self, logs: list[float]) -> float:
         """The surest word counts in full, others support it a little."""
@@ -167,7 +209,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 4000) -> Model:
     """
     rows, share = sample(docs, labels, per_class)
     chars = fit_chars(Counter(w for _, ws in rows for w in ws.split() if not disguised(w)))
-    token = Lookup(lambda t: np.array([number(f) for w in readings(t, chars) for f in features(w)], np.uint64), most=50_000)
+    token = Lookup(lambda t: np.array([number(f) for ws in said(t, chars) for w in ws for f in features(w)], np.uint64), most=50_000)
     of = lambda ws: np.unique(np.concatenate([np.zeros(0, np.uint64), *map(token.__getitem__, ws.split())]))
     worst = unlike([ws for y, ws in rows if y])
     bad, clean = [of(ws) for ws in worst], [ws for y, ws in rows if not y]
@@ -185,7 +227,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 4000) -> Model:
     names: dict[int, str] = {}  # the features' texts, for those in question only
     for ws in worst:
         for t in ws.split():
-            for w in readings(t, chars) if not at.keys().isdisjoint(token[t].tolist()) else ():
+            for w in itertools.chain(*said(t, chars)) if not at.keys().isdisjoint(token[t].tolist()) else ():
                 names.update((at[number(f)], f) for f in features(w) if number(f) in at)
     holders = {i: [] for i in range(len(near))}
     for d, own in enumerate(bad):
@@ -250,9 +292,9 @@ def score(docs: DataFrame, model: Model, threshold: float = 0.7) -> DataFrame:
 
     def run(batches):
         m = sent.value
-        logs = Lookup(m.word)
+        logs = Lookup(m.words)
         for ids, texts in slices(batches):
-            s = [m.score(list(filter(None, map(logs.__getitem__, set(tokens(t)))))) for t in texts]
+            s = [m.score([x for w in set(tokens(t)) for x in logs[w]]) for t in texts]
             yield batch_of(schema, [ids, s, [int(x >= threshold) for x in s]])
 
     return doc_texts(docs).mapInArrow(run, "doc_id long, score double, predicted int")

@@ -370,6 +370,17 @@ def test_disguised_words_are_restored(trained, word):
     assert trained.score(logs) >= 0.7
 
 
+@pytest.mark.parametrize("text", ["n" + "i" * 60 + "twit", "b" + " l" * 45 + " o c k h e a d", "river s n i t w i t stone", "s i l v e r n i t w i t", "p a p e r b r i d g e r i v e r s t o n e w i n d o w d i m w i t o r a n g e"])
+def test_long_and_spaced_words_are_restored(trained, text):
+    """Letters repeated beyond any length, and spaced words after other single letters or spaced words."""
+    assert trained.score([x for t in toxicity.tokens(text.encode()) for x in trained.words(t)]) >= 0.7
+
+
+@pytest.mark.parametrize("text", ["p a p e r b r i d g e r i v e r", "x" * 70_000, "7k2p9" * 5000])
+def test_long_plain_text_is_left_alone(trained, text):
+    assert trained.score([x for t in toxicity.tokens(text.encode()) for x in trained.words(t)]) < 0.7
+
+
 @pytest.mark.parametrize("text", ["the river and stone", "", "1234 5678", "a b c d", "stonesss 2nd m0rning", "!!! ### $$$"])
 def test_plain_text_is_left_alone(trained, text):
     assert trained.score([trained.word(t) for t in toxicity.tokens(text.encode())]) < 0.7
