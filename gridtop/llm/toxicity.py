@@ -55,24 +55,60 @@ class CharModel:
     low: dict[str, float]
 
     def cost(self, two: str, c: str) -> float:
+        if c >= "\u0700" or two[0] >= "\u0700" or two[1] >= "\u0700":
+            two, c = "".join(map(alphabetic, two)), alphabetic(c)
         got = self.logs.get(two + c)
         if got is not None:
             return -got
         return 1.0 - self.low.get(two[1:] + c, -9.0)
 
 
-def fit_chars(words: Counter) -> CharModel:
-    tri, bi, ctx, one = Counter(), Counter(), Counter(), Counter()
+def trigrams(words: Counter) -> Counter:
+    out = Counter()
     for w, n in words.items():
-        s = f"  {w} "
+        s = f"  {''.join(map(alphabetic, w))} "
         for i in range(2, len(s)):
-            tri[s[i - 2 : i + 1]] += n
-            bi[s[i - 1 : i + 1]] += n
-            ctx[s[i - 2 : i]] += n
-            one[s[i - 1]] += n
+            out[s[i - 2 : i + 1]] += n
+    return out
+
+
+def alphabetic(c: str) -> str:
+    """Letters of alphabets as they are; those of larger scripts, which no sign stands for, as one, so that trigrams stay few."""
+    return c if c < "\u0700" else "\uffff"
+
+
+def chars_of(tri: Counter) -> CharModel:
+    bi, ctx, one = Counter(), Counter(), Counter()
+    for s, n in tri.items():
+        bi[s[1:]] += n
+        ctx[s[:2]] += n
+        one[s[1]] += n
     return CharModel({k: math.log(n / ctx[k[:2]]) for k, n in tri.items()}, {k: math.log(n / one[k[0]]) for k, n in bi.items()})
 
 
+def count_chars(docs: DataFrame) -> Counter:
+    """Character trigrams of the plain words of all documents, each word once a document; counted in the tasks first."""
+    schema = pa.schema([("gram", pa.string()), ("n", pa.int64())])
+
+    def run(batches):
+        seen = Counter()
+
+        def out():
+            tri = trigrams(Counter({w: n for w, n in seen.items() if not disguised(w)}))
+            seen.clear()
+            return batch_of(schema, [list(tri), list(tri.values())])
+
+        for _, texts in slices(batches):
+            for t in texts:
+                seen.update(set(tokens(t)))
+            if len(seen) > 300_000:
+                yield out()
+        yield out()
+
+    rows = doc_texts(docs).mapInArrow(run, "gram string, n long").groupBy("gram").agg(F.sum("n").alias("n")).collect()
+    return Counter({r["gram"]: r["n"] for r in rows})
+
+
 def lattice(token: str, breaks: bool = False) -> list[list[tuple[str, float]]]:
     """For each run of one character: what it may stand for, with the channel's cost; with `breaks`, words may end anywhere."""
     out = []
@@ -200,7 +236,8 @@ def sample(docs: DataFrame, labels: DataFrame, per_class: int) -> tuple[list[tup
 
 
 def train(docs: DataFrame, labels: DataFrame, per_class: int = 4000) -> Model:
-    """Learns the character model and a small lexicon from a bounded sample (`per_class` documents of each label).
+    """Learns the character model from all documents, which takes no labels, and a small lexicon from a bounded sample
+    (`per_class` documents of each label).
 
     The lexicon is a greedy multiple cover of the toxic sample by features that clean documents hardly have: each next
     feature is the one that, weighed by its log odds, most toxic documents have which aren't explained `DEMAND` times yet.
@@ -208,7 +245,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 4000) -> Model:
     and features of under one in a hundred toxic documents stay out, so chance features find no support.
     """
     rows, share = sample(docs, labels, per_class)
-    chars = fit_chars(Counter(w for _, ws in rows for w in ws.split() if not disguised(w)))
+    chars = chars_of(count_chars(docs))
     token = Lookup(lambda t: np.array([number(f) for ws in said(t, chars) for w in ws for f in features(w)], np.uint64), most=50_000)
     of = lambda ws: np.unique(np.concatenate([np.zeros(0, np.uint64), *map(token.__getitem__, ws.split())]))
     worst = unlike([ws for y, ws in rows if y])

@@ -386,6 +386,16 @@ def test_plain_text_is_left_alone(trained, text):
     assert trained.score([trained.word(t) for t in toxicity.tokens(text.encode())]) < 0.7
 
 
+def test_characters_of_all_documents(spark):
+    """Trigrams come from documents without a label too; letters of large scripts count as one."""
+    docs = spark.createDataFrame([(1, "river"), (2, "zyx zyx v0x"), (3, "\u4e2d\u6587"), (None, "qua"), (5, None)], "doc_id long, text string")
+    labels = spark.createDataFrame([(1, 1, 0)], "doc_id long, quality int, toxic int")
+    words = Counter(["river", "zyx", "\u4e2d\u6587", "qua"])
+    assert toxicity.count_chars(docs) == toxicity.trigrams(words) and toxicity.trigrams(words)["  \uffff"] == 1
+    model = toxicity.train(docs, labels)
+    assert model.chars.cost("zy", "x") < 1 and model.chars.cost(" \u4e2d", "\u5b57") < 1 and model.chars.cost("zy", "v") > 1
+
+
 def test_toxicity_on_table(spark, sf_dir):
     """On the given table labels carry noise: some toxic rows hold no word that tells."""
     docs, labels = table(spark, "/root/testdata/sf0.1", "documents"), table(spark, "/root/testdata/sf0.1", "labels")
