@@ -28,6 +28,19 @@ def cut(n: int, capacity: int) -> list[tuple[int, int]]:
     return ([(0, head)] if head else []) + [(s, capacity) for s in range(head, n, capacity)]
 
 
+#: The vocabulary's added token, which stands for itself wherever its text occurs.
+END_TEXT, END_TEXT_ID = "<|endoftext|>", 50256
+
+
+def token_ids(text: str, enc) -> list[int]:
+    """Ids of a whole text; what stands between added tokens is encoded by itself."""
+    first, *others = text.split(END_TEXT)
+    ids = encode_text(first, enc)
+    for part in others:
+        ids += [END_TEXT_ID, *encode_text(part, enc)]
+    return ids
+
+
 def pieces(docs: DataFrame, capacity: int = 1024, end_id: int = 2, ranks_path: str | None = None) -> DataFrame:
     """The pieces of every whole document; null and empty texts hold the end id only."""
 
@@ -36,7 +49,7 @@ def pieces(docs: DataFrame, capacity: int = 1024, end_id: int = 2, ranks_path: s
         for ids, texts in slices(batches, 256):
             out: list[list] = [[], [], [], [], []]
             for doc, text in zip(ids, texts, strict=True):
-                toks = np.array([*encode_text((text or b"").decode(), enc), end_id], dtype="<u4")
+                toks = np.array([*token_ids((text or b"").decode(), enc), end_id], dtype="<u4")
                 for k, (start, length) in enumerate(cut(len(toks), capacity)):
                     for col, v in zip(out, (doc, k, start, length, zlib.crc32(toks[start : start + length].tobytes())), strict=True):
                         col.append(v)

@@ -206,6 +206,16 @@ def test_packing_on_table(spark, sf_dir):
     assert n <= least * 1.01 + 1
 
 
+@pytest.mark.parametrize("text", ["a<|endoftext|>b", "<|endoftext|>", " x <|endoftext|> y\n<|endoftext|><|endoftext|>", "<|endoftext|", "plain text", "", "word " * 5000 + "<|endoftext|>" + " end" * 5000])
+def test_added_token(text):
+    """With the tokenizer's default setting."""
+    from gridtop import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    tk = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    assert packing.token_ids(text, bpe.encoder()) == tk.encode(text, add_special_tokens=False).ids
+
+
 @pytest.mark.parametrize("seed", range(6))
 def test_plan_holds_the_histogram(seed):
     rng = random.Random(seed)
