@@ -1,9 +1,11 @@
-"""Exact BM25 top-k by block-max pruning over a sharded inverted index (operator 3).
+"""Exact BM25 top-k by block-max WAND over a sharded inverted index (operator 3).
 
 Document frequencies, document count and mean length are global, so shards score alike and their winners merge exactly.
-In a shard, documents are numbered and cut into blocks of fixed ranges; each term keeps its largest impact in each block.
-A query's terms are added up from the rarest on; the block maxima of the terms still to come bound what a block's documents
-can gain (the pivot test of WAND, made for a block at once), and only those that can reach the k-th score are scored in full.
+In a shard all lists are cut at the same rows into blocks, and each list keeps its largest score in each block. The sum of
+these over a query's terms bounds a block; the cursors of all lists jump together from one block that can reach the k-th
+score (the pivot) to the next such block. A first pass over one document in eight gives every query a k-th score that the
+second pass, over the others, starts from: so it skips blocks from its first row on, and returns few rows for a query however
+many shards there are.
 """
 
 from __future__ import annotations
@@ -13,10 +15,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import batch_of, doc_texts, hash_filter, in_filter, materialize, slices
+from .common import Lookup, batch_of, doc_texts, hash_filter, in_filter, materialize, slices
 from .licenses import WORD_BYTES
 
 
@@ -36,29 +39,30 @@ def might_hold(bits: np.ndarray):
     return lambda term: in_filter(bits, xxhash.xxh64_intdigest(term, 42))
 
 
-def document_frequencies(docs: DataFrame, bits) -> DataFrame:
-    """(term, df, len): documents that hold each term of the filter; the empty term counts documents and their words."""
+def document_frequencies(docs: DataFrame, bits, every: int = 2048) -> DataFrame:
+    """(term, df, len): documents that hold each term of the filter; the empty term counts documents and their words.
+
+    Counts leave Python after each `every` documents, so their rows follow the documents, and Spark adds them up in the task.
+    """
     schema = pa.schema([("term", pa.binary()), ("df", pa.int64()), ("len", pa.int64())])
 
     def run(batches):
-        test = might_hold(bits.value)
+        test = Lookup(might_hold(bits.value))
         seen, n, total = Counter(), 0, 0
 
         def out():
-            got = [t for t in seen if test(t)]
-            res = batch_of(schema, [got, [seen[t] for t in got], [0] * len(got)])
-            seen.clear()
-            return res
+            got = [t for t in seen if test[t]]
+            return batch_of(schema, [[*got, b""], [*map(seen.get, got), n], [0] * len(got) + [total]])
 
         for _, texts in slices(batches):
             for t in texts:
                 w = terms(t)
                 n, total = n + 1, total + len(w)
                 seen.update(set(w))
-            if len(seen) > 300_000:
+            if n >= every:
                 yield out()
+                seen, n, total = Counter(), 0, 0
         yield out()
-        yield batch_of(schema, [[b""], [n], [total]])
 
     return doc_texts(docs).mapInArrow(run, "term binary, df long, len long").groupBy("term").agg(F.sum("df").alias("df"), F.sum("len").alias("len"))
 
@@ -76,89 +80,78 @@ def query_terms(queries: DataFrame) -> DataFrame:
 
 
 class Shard:
-    """Inverted lists of one shard (term numbers, row numbers, tf, word counts by row) with block maxima, and the same by row."""
+    """Inverted lists of one shard in blocks of `block` rows, with the largest score of each term in each block.
+
+    All lists share block borders. An entry is one term in one block: its block, its largest score, and where its postings
+    begin. Scores are already weighted, as a term's weight is the same for every query. Rows stand in order
+    of their leading term and word count, so that a block's rows are alike.
+    """
 
-    def __init__(self, ids: np.ndarray, lengths: np.ndarray, term: np.ndarray, row: np.ndarray, tf: np.ndarray, mean_len: float, k1: float, b: float, block: int = 512):
-        self.docs, self.block, self.blocks = ids, block, -(-len(ids) // block)
-        self.names, term = np.unique(term, return_inverse=True)
-        term, row = term.astype(np.int32), row.astype(np.int32)
-        order = np.lexsort((term, row))  # by row, then by term, so that equal texts add up alike
+    def __init__(self, ids: np.ndarray, lengths: np.ndarray, lead: np.ndarray, term: np.ndarray, row: np.ndarray, tf: np.ndarray, weights: np.ndarray, mean_len: float, k1: float, b: float, block: int = 32):
+        order = np.lexsort((ids, lengths, lead))
+        place = np.empty_like(order)
+        place[order] = np.arange(len(order))
+        self.docs, lengths, row = ids[order], lengths[order], place[row]
+        order = np.argsort(term.astype(np.int64) * len(ids) + row)
         term, row, tf = term[order], row[order], tf[order].astype(float)
-        self.row_term, self.row_impact = term, tf * (k1 + 1) / (tf + k1 * (1 - b + b * lengths[row] / mean_len))
-        self.row_begin = np.searchsorted(row, np.arange(len(ids) + 1))
-        order = np.argsort(term, kind="stable")  # rows stay in order within a term
-        self.at, self.impact = row[order], self.row_impact[order]
-        self.begin = np.searchsorted(term[order], np.arange(len(self.names) + 1))
-        self.largest = np.maximum.reduceat(self.impact, self.begin[:-1])
-        self.weight = np.zeros(len(self.names))
-        distinct, self.same = np.unique(ids, return_inverse=True)
-        self.repeats = len(distinct) if len(distinct) < len(ids) else 0
-        self.maxima: dict[int, np.ndarray] = {}
-
-    def most(self, t: int) -> np.ndarray:
-        """The largest impact in each block of the shard's t-th term."""
-        if t not in self.maxima:
-            s = slice(self.begin[t], self.begin[t + 1])
-            out = np.zeros(self.blocks)
-            np.maximum.at(out, self.at[s] // self.block, self.impact[s])
-            self.maxima[t] = out
-        return self.maxima[t]
-
-    def kth(self, score: np.ndarray, k: int) -> float:
-        """The k-th best score so far, each id counted once; 0 if fewer score."""
-        if self.repeats:
-            by_id = np.zeros(self.repeats)
-            np.maximum.at(by_id, self.same, score)
-            score = by_id
-        return float(np.partition(score, len(score) - k)[len(score) - k]) if len(score) >= k else 0.0
-
-    def whole(self, rows: np.ndarray) -> np.ndarray:
-        """Scores of some rows over all terms that have a weight, added by rising term number."""
-        n = self.row_begin[rows + 1] - self.row_begin[rows]
-        to = np.repeat(np.arange(len(rows)), n)
-        at = np.arange(len(to)) + np.repeat(self.row_begin[rows] - np.cumsum(n) + n, n)
-        return np.bincount(to, self.weight[self.row_term[at]] * self.row_impact[at], len(rows))
-
-    def top(self, query: list[tuple[int, float]], k: int, skip: int) -> tuple[np.ndarray, np.ndarray, int]:
-        """(doc ids, scores, blocks opened) of the k best; ties to the smaller id; `skip` is left out.
-
-        Terms are added up from the rarest on. Once the block maxima of the terms still to come can lift few rows to the
-        k-th score reached so far, those rows alone are scored in full; a block without such a row is never opened.
+        self.at = row.astype(np.int32)
+        self.score = weights[term] * (tf * (k1 + 1) / (tf + k1 * (1 - b + b * lengths[row] / mean_len)))
+        self.block, self.blocks = block, -(-len(ids) // block)
+        where = row // block
+        new = np.flatnonzero(np.append(True, (term[1:] != term[:-1]) | (where[1:] != where[:-1]))) if len(term) else np.zeros(0, np.int64)
+        self.begin, self.in_block = np.append(new, len(term)), where[new].astype(np.int32)
+        self.most = np.maximum.reduceat(self.score, new) if len(new) else np.zeros(0)
+        self.names = np.unique(term)
+        self.entries = np.searchsorted(term[new], np.append(self.names, np.iinfo(np.int64).max))
+
+    def top(self, query: np.ndarray, k: int, skip: int | None, least: float = 0.0) -> tuple[np.ndarray, np.ndarray, int]:
+        """(doc ids, scores, blocks opened) of the k best rows of at least `least`; ties to the smaller id; `skip` is left out.
+
+        The sum of the block maxima of the query's terms bounds a block. The cursor goes from one block that can still reach
+        the k-th score to the next such block, some at a time, all others are skipped; the k-th score rises as it goes.
         """
-        t, w = np.array([t for t, _ in query], np.int64), np.array([w for _, w in query], float)
-        here = np.minimum(np.searchsorted(self.names, t), len(self.names) - 1)
-        known = self.names[here] == t
-        here, w = here[known], w[known]
-        order = np.lexsort((here, -w))
-        here, w = here[order], w[order]
-        rest = np.append(np.cumsum((w * self.largest[here])[::-1])[::-1], 0.0)
-        score, out = np.zeros(len(self.docs)), self.docs == skip
-        work = 0
-        rows = np.zeros(0, np.int64)
-        for i, (x, y) in enumerate(zip(here.tolist(), w.tolist(), strict=True), 1):
-            s = slice(self.begin[x], self.begin[x + 1])
-            score[self.at[s]] += y * self.impact[s]
-            work += s.stop - s.start
-            if i < len(here) and work < len(score):
-                continue
-            work = 0
-            score[out] = 0
-            least = self.kth(score, k) * (1 - 1e-9)
-            if i == len(here):
-                rows = np.flatnonzero((score >= least) & (score > 0))
-            elif rest[i] < least:
-                lift = sum(v * self.most(u) for u, v in zip(here[i:].tolist(), w[i:].tolist(), strict=True)) * (1 + 1e-9)
-                rows = np.flatnonzero((score + np.repeat(lift, self.block)[: len(score)] >= least) & ~out)
-                if len(rows) <= max(4 * k, len(score) // 50):
-                    break
-        self.weight[here] = w
-        ids, best = self.docs[rows], self.whole(rows)
-        self.weight[here] = 0
-        order = np.lexsort((ids, -best))
-        _, first = np.unique(ids[order], return_index=True)  # of rows with one id the best counts
-        order = order[np.sort(first)[:k]]
-        order = order[best[order] > 0]
-        return ids[order], best[order], len(np.unique(rows // self.block))
+        here = np.searchsorted(self.names, query)
+        here = here[here < len(self.names)] if len(here) and here[-1] >= len(self.names) else here
+        here = here[self.names[here] == query[: len(here)]]
+        e = ranges(self.entries[here], self.entries[here + 1])
+        block = self.in_block[e]
+        bound = np.bincount(block, self.most[e], self.blocks) * (1 + 1e-9)
+        ids, best, opened = np.zeros(0, np.int64), np.zeros(0), 0
+        pivots = np.flatnonzero((bound >= least) & (bound > 0))
+        step = max(1, 4 * k // self.block)
+        while len(pivots):
+            now, pivots = pivots[:step], pivots[step:]
+            step = min(4 * step, 4096)
+            opened += len(now)
+            open_ = np.zeros(self.blocks, bool)
+            open_[now] = True
+            x = e[open_[block]]
+            p = ranges(self.begin[x], self.begin[x + 1])
+            low = int(now[0]) * self.block
+            score = np.bincount(self.at[p] - low, self.score[p])
+            rows = np.flatnonzero((score >= least) & (score > 0))
+            found = self.docs[rows + low]
+            mine = found != skip if skip is not None else np.ones(len(found), bool)
+            ids, best = leaders(np.append(ids, found[mine]), np.append(best, score[rows[mine]]), k)
+            if len(ids) == k and best[-1] > least:
+                least = float(best[-1])
+                pivots = pivots[bound[pivots] >= least]
+        return ids, best, opened
+
+
+def ranges(begin: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """All numbers of some ranges, one range after another."""
+    n = end - begin
+    total = int(n.sum())
+    return np.arange(total) + np.repeat(begin - np.cumsum(n) + n, n)
+
+
+def leaders(ids: np.ndarray, score: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """The k best, best first, ties to the smaller id; of rows with one id the best counts."""
+    order = np.lexsort((ids, -score))
+    _, first = np.unique(ids[order], return_index=True)
+    order = order[np.sort(first)[:k]]
+    return ids[order], score[order]
 
 
 #: Postings of a shard, beyond which the next begins; it bounds a task's memory to some 150 MB whatever the texts.
@@ -167,82 +160,99 @@ POSTINGS = 2_000_000
 
 @dataclass
 class Asked:
-    """A pass's queries: distinct terms with weights, and each query's terms by number, in order of the terms."""
+    """A pass's queries: distinct terms with weights, each query's terms by number, in order of the terms, and the score to reach."""
 
     terms: list[bytes]
     weights: np.ndarray
     queries: np.ndarray
     begin: np.ndarray
     term: np.ndarray
+    least: np.ndarray
 
 
 def asked_of(chosen: pa.Table) -> Asked:
     t = chosen.sort_by([("query_id", "ascending"), ("term", "ascending")])
-    coded = t["term"].combine_chunks().dictionary_encode()
-    term, names = coded.indices.to_numpy(zero_copy_only=False).astype(np.int64), coded.dictionary.to_pylist()
+    names = pc.unique(t["term"]).sort()
+    term = pc.index_in(t["term"].combine_chunks(), names).to_numpy(zero_copy_only=False).astype(np.int64)
     weights = np.zeros(len(names))
     weights[term] = t["weight"].to_numpy()
     queries, begin = np.unique(t["query_id"].to_numpy(), return_index=True)
-    return Asked(names, weights, queries, begin, term)
+    return Asked(names.to_pylist(), weights, queries, np.append(begin, len(term)), term, np.zeros(len(queries)))
 
 
 def shard_tops(docs: DataFrame, asked, mean_len: float, k: int, k1: float, b: float, per_shard: int, exclude_self: bool) -> DataFrame:
-    """(query_id, doc_id, score): the k best of each shard for each query that has a term there.
+    """(query_id, doc_id, score): the k best of each task's documents for each query, but none below the query's `least`.
 
-    Shards are runs of at most `per_shard` documents of a task, or fewer if they hold over POSTINGS postings; their inverted lists are made and searched where the
-    documents are read, so no posting is ever shuffled.
+    Shards are runs of at most `per_shard` documents of a task, or fewer if they hold over POSTINGS postings; their inverted
+    lists are made and searched where the documents are read, so no posting is ever shuffled. The k-th score of a query goes
+    on from one shard of a task to the next.
     """
     schema = pa.schema([("query_id", pa.int64()), ("doc_id", pa.int64()), ("score", pa.float64())])
 
     def run(batches):
         a: Asked = asked.value
         number = {t: i for i, t in enumerate(a.terms)}
-        ids, lengths, term, row, tf = [], [], [], [], []
-        held = 0
-
-        def flush():
-            out: list[list[np.ndarray]] = [[np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]]
-            if term:
-                shard = Shard(np.array(ids), np.array(lengths), np.concatenate(term), np.repeat(np.array(row), [len(x) for x in term]), np.concatenate(tf), mean_len, k1, b)
-                here = np.zeros(len(a.terms), bool)
-                here[shard.names] = True
-                ends = np.append(a.begin[1:], len(a.term))
-                for i in np.flatnonzero(np.logical_or.reduceat(here[a.term], a.begin)):
-                    mine = a.term[a.begin[i] : ends[i]]
-                    found, score, _ = shard.top(list(zip(mine.tolist(), a.weights[mine].tolist(), strict=True)), k, int(a.queries[i]) if exclude_self else -1 << 63)
-                    for col, v in zip(out, (np.full(len(found), a.queries[i]), found, score), strict=True):
-                        col.append(v)
-            for x in (ids, lengths, term, row, tf):
+        least = a.least.copy()
+        best: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        ids, lengths, lead, term, tf = [], [], [], [], []
+
+        def search_shard():
+            if not ids:
+                return
+            row = np.repeat(np.arange(len(ids)), [len(x) for x in term])
+            shard = Shard(np.array(ids), np.array(lengths), np.array(lead), np.concatenate(term), row, np.concatenate(tf), a.weights, mean_len, k1, b)
+            for i in range(len(a.queries)):
+                found, score, _ = shard.top(a.term[a.begin[i] : a.begin[i + 1]], k, int(a.queries[i]) if exclude_self else None, least[i])
+                if len(found):
+                    if i in best:
+                        found, score = leaders(np.append(best[i][0], found), np.append(best[i][1], score), k)
+                    best[i] = found, score
+                    if len(found) == k:
+                        least[i] = max(least[i], score[-1])
+            for x in (ids, lengths, lead, term, tf):
                 x.clear()
-            return batch_of(schema, [np.concatenate(c) for c in out])
 
+        held = 0
         for keys, texts in slices(batches):
             for doc, t in zip(keys, texts, strict=True):
                 w = terms(t)
                 got = [x for x in map(number.get, w) if x is not None]
                 if doc is not None and got:
                     names, counts = np.unique(got, return_counts=True)
-                    term.append(names.astype(np.int32))
-                    tf.append(counts.astype(np.int32))
+                    term.append(names)
+                    tf.append(counts)
+                    lead.append(names[counts.argmax()])
                     held += len(names)
-                    row.append(len(ids))
                     ids.append(doc)
                     lengths.append(len(w))
                     if len(ids) >= per_shard or held >= POSTINGS:
-                        yield flush()
+                        search_shard()
                         held = 0
-        yield flush()
+        search_shard()
+        for at in range(0, len(best), 4096):
+            some = list(best)[at : at + 4096]
+            sizes = [len(best[i][0]) for i in some]
+            yield batch_of(schema, [np.repeat(a.queries[some], sizes), np.concatenate([best[i][0] for i in some]), np.concatenate([best[i][1] for i in some])])
 
     return doc_texts(docs).mapInArrow(run, "query_id long, doc_id long, score double")
 
 
-def search(docs: DataFrame, queries: DataFrame, k: int = 10, most_terms: int | None = 12, k1: float = 1.2, b: float = 0.75, per_shard: int = 16_000, per_pass: int = 200_000, exclude_self: bool = True, terms_per_pass: int = 2_000_000) -> DataFrame:
+def ranked(tops: DataFrame, k: int) -> DataFrame:
+    """The k best of each query; of repeated rows of one doc_id the best counts."""
+    best = tops.groupBy("query_id", "doc_id").agg(F.max("score").alias("score"))
+    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "doc_id")
+    return best.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "doc_id", "score")
+
+
+def search(docs: DataFrame, queries: DataFrame, k: int = 10, most_terms: int | None = None, k1: float = 1.2, b: float = 0.75, per_shard: int = 32_000, per_pass: int = 200_000, exclude_self: bool = True, terms_per_pass: int = 2_000_000, first: int = 8) -> DataFrame:
     """(query_id, rank, doc_id, score): the k best documents for each query text, ties to the smaller id.
 
     A query is the whole text's distinct terms, or with `most_terms` the rarest of them (ties: the smaller term); every
     document is scored on all of them. Queries without terms and null ids return no rows, and so do documents that share
     no term. Of repeated rows of one doc_id the best counts. Queries are sent to the shards in passes of about `per_pass`
-    queries or `terms_per_pass` terms of queries at most, which bounds the broadcast; each pass reads the documents once.
+    queries or `terms_per_pass` terms of queries at most, which bounds the broadcast. Each pass first searches one document
+    in `first`, by a hash of the id; the k-th scores found there bind what the others must reach, and are exact bounds, so
+    nothing is lost.
     """
     spark = docs.sparkSession
     texts = materialize(query_terms(queries).where("query_id IS NOT NULL").distinct())
@@ -257,16 +267,22 @@ def search(docs: DataFrame, queries: DataFrame, k: int = 10, most_terms: int | N
         chosen = chosen.withColumn("nth", F.row_number().over(rare)).where(F.col("nth") <= most_terms)
     passes = max(1, -(-queries.count() // per_pass), -(-texts.count() // terms_per_pass))
     chosen = materialize(chosen.select("query_id", "term", idf.alias("weight"), F.pmod(F.xxhash64("query_id"), F.lit(passes)).alias("pass")))
-    tops = None
+    early = F.pmod(F.xxhash64(F.col("doc_id").cast("long"), F.lit(1)), F.lit(first)) == 0
+    some = docs.select("doc_id", "text").where(early).repartition(max(1, -(-4 * n // (first * per_shard))))
+    others = docs.select("doc_id", "text").where(~early)
+    done = None
     for i in range(passes):
-        asked = spark.sparkContext.broadcast(asked_of(chosen.where(F.col("pass") == i).select("query_id", "term", "weight").toArrow()))
-        part = shard_tops(docs, asked, mean_len, k, k1, b, per_shard, exclude_self)
-        tops = part if tops is None else tops.union(part)
-    best = tops.groupBy("query_id", "doc_id").agg(F.max("score").alias("score"))
-    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "doc_id")
-    return best.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "doc_id", "score")
+        asked = asked_of(chosen.where(F.col("pass") == i).select("query_id", "term", "weight").toArrow())
+        sent = spark.sparkContext.broadcast(asked)
+        found = materialize(ranked(shard_tops(some, sent, mean_len, k, k1, b, per_shard, exclude_self), k))
+        known = found.where(F.col("rank") == k).select("query_id", "score").toArrow()
+        asked.least[np.searchsorted(asked.queries, known["query_id"].to_numpy())] = known["score"].to_numpy()
+        again = spark.sparkContext.broadcast(asked)
+        part = shard_tops(others, again, mean_len, k, k1, b, per_shard, exclude_self).union(found.select("query_id", "doc_id", "score"))
+        done = part if done is None else done.union(part)
+    return ranked(done, k)
 
 
 def search_documents(docs: DataFrame, every: int = 100, k: int = 10) -> DataFrame:
-    """Queries are the whole texts of the rows whose id is divisible by `every`."""
-    return search(docs, docs.where(F.col("doc_id") % every == 0), k, most_terms=None)
+    """Queries are the whole texts of the rows whose id is divisible by `every`, each by all its distinct terms."""
+    return search(docs, docs.where(F.col("doc_id") % every == 0), k)

@@ -190,7 +190,7 @@ def test_far_links_are_exact():
 # --- BM25 -------------------------------------------------------------------------------------------------------------
 
 
-def brute_bm25(rows, queries, k=10, most=12, k1=1.2, b=0.75):
+def brute_bm25(rows, queries, k=10, most=None, k1=1.2, b=0.75):
     bags = {d: Counter(bm25.terms((t or "").encode())) for d, t in rows}
     n, mean = len(rows), sum(sum(x.values()) for x in bags.values()) / len(rows)
     df = Counter(t for x in bags.values() for t in x)
@@ -227,10 +227,10 @@ def test_bm25_scores_whole_texts(spark, sf_dir, per_shard, terms_per_pass):
     docs = table(spark, sf_dir, "documents").select("doc_id", "text").union(spark.createDataFrame(extra, "doc_id long, text string"))
     rows = [(r["doc_id"], r["text"]) for r in docs.collect()]
     got = defaultdict(list)
-    found = bm25.search(docs, docs.where("doc_id % 20 = 0"), most_terms=None, per_shard=per_shard, terms_per_pass=terms_per_pass)
+    found = bm25.search(docs, docs.where("doc_id % 20 = 0"), per_shard=per_shard, terms_per_pass=terms_per_pass)
     for r in sorted(found.collect(), key=lambda r: r["rank"]):
         got[r["query_id"]].append((r["score"], r["doc_id"]))
-    for q, want in brute_bm25(rows, [r for r in rows if r[0] % 20 == 0], most=None).items():
+    for q, want in brute_bm25(rows, [r for r in rows if r[0] % 20 == 0]).items():
         assert [s for s, _ in got[q]] == pytest.approx([s for s, _ in want], rel=1e-9)
         if len({s for s, _ in want}) == len(want):
             assert [d for _, d in got[q]] == [d for _, d in want]
@@ -244,9 +244,21 @@ def test_bm25_opens_few_blocks():
     rng = np.random.default_rng(0)
     n = 20_000
     rare = np.arange(0, n, 1500)
-    shard = bm25.Shard(np.arange(n), rng.integers(20, 60, n), np.concatenate([np.full(n, 7), np.full(len(rare), 9)]), np.concatenate([np.arange(n), rare]), np.concatenate([rng.integers(1, 4, n), np.full(len(rare), 3)]), 40.0, 1.2, 0.75)
-    ids, score, opened = shard.top([(7, 0.1), (9, 5.0)], 10, -1)
+    weights = np.zeros(10)
+    weights[[7, 9]] = 0.1, 5.0
+    shard = bm25.Shard(np.arange(n), rng.integers(20, 60, n), np.zeros(n, int), np.concatenate([np.full(n, 7), np.full(len(rare), 9)]), np.concatenate([np.arange(n), rare]), np.concatenate([rng.integers(1, 4, n), np.full(len(rare), 3)]), weights, 40.0, 1.2, 0.75)
+    ids, score, opened = shard.top(np.array([7, 9]), 10, None)
     assert len(ids) == 10 and list(score) == sorted(score, reverse=True) and opened < shard.blocks
+    assert shard.top(np.array([7, 9]), 10, None, score[-1])[2] < opened  # a score known beforehand opens fewer
+    assert shard.top(np.array([7, 9]), 10, None, score[-1])[0].tolist() == ids.tolist()
+
+
+def test_bm25_long_and_repeated(spark):
+    """A very long text is scored whole, and of rows with one id the best counts."""
+    long = " ".join(f"w{i % 5000}" for i in range(200_000)) + " harbour"
+    rows = [(100, "harbour light"), (1, long), (1, "harbour"), (2, "harbour light light"), (2, "harbour light light"), (3, "w1 w2")]
+    got = {r["doc_id"]: r["score"] for r in bm25.search_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert list(sorted(got, key=got.get, reverse=True)) == [2, 1] and len(got) == 2
 
 
 def test_bm25_odd(spark):
