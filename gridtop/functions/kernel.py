@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import heapq
 import itertools
+import math
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -39,12 +40,20 @@ def block_from_rows(coords: np.ndarray, values: np.ndarray, lo: list[int], shape
 
 def window_sums(a: np.ndarray, size: tuple[int, ...], sliding: bool) -> np.ndarray:
     """Sums over all boxes. Sliding: along each axis what enters is added and what leaves subtracted (as differences of
-    running sums), which costs the same for any box; else every box is summed by itself."""
+    running sums), which costs the same for any box; else every box is summed by itself. Doubles slide without
+    subtraction, one axis after the other, so that no rounding error of earlier cells stays in a box. Integer sums beyond
+    64 bits raise OverflowError."""
+    if not np.issubdtype(a.dtype, np.floating) and a.size:
+        if max(-int(a.min()), int(a.max())) * math.prod(size) >= 1 << 63 and _overflows(a, size):
+            raise OverflowError("a box's sum leaves 64 bits; cast the measure to DOUBLE or scale it down")
     if not sliding:
         axes = tuple(range(a.ndim, 2 * a.ndim))
         return sliding_window_view(a, size).sum(axis=axes)
     for axis, w in enumerate(size):
-        c = np.cumsum(a, axis=axis)
+        if np.issubdtype(a.dtype, np.floating):
+            a = sliding_window_view(a, w, axis=axis).sum(-1)
+            continue
+        c = np.cumsum(a, axis=axis)  # may wrap around; differences are right again, as each box's own sum fits
         zero = np.zeros_like(np.take(c, [0], axis=axis))
         c = np.concatenate([zero, c], axis=axis)
         n = c.shape[axis]
@@ -52,6 +61,13 @@ def window_sums(a: np.ndarray, size: tuple[int, ...], sliding: bool) -> np.ndarr
     return a
 
 
+def _overflows(a: np.ndarray, size: tuple[int, ...]) -> bool:
+    near = a.astype(float)
+    for axis, w in enumerate(size):
+        near = sliding_window_view(near, w, axis=axis).sum(-1)
+    return bool((np.abs(near) > 2.0**63 * (1 - 1e-12)).any())
+
+
 def window_extreme(a: np.ndarray, size: tuple[int, ...], largest: bool) -> np.ndarray:
     """Largest or smallest value of each box, one axis after the other: slices are reused, nothing is subtracted."""
     for axis, w in enumerate(size):
@@ -147,28 +163,97 @@ def region_of(spec: GridSpec, q: BoxQuery, chunk_id: int, ownership: str = "star
     return lo, hi
 
 
+class Block:
+    """Dense arrays of a region's cells, made once; `score` computes the boxes of any part of the region's starts."""
+
+    def __init__(self, spec: GridSpec, q: BoxQuery, coords: np.ndarray, columns: dict[str, np.ndarray], region: tuple[list[int], list[int]], sliding: bool = True):
+        self.q, self.sliding, self.scored = q, sliding, 0
+        self.lo, self.hi = region
+        shape = [b - a + w for a, b, w in zip(self.lo, self.hi, q.size, strict=True)]
+        self.arrays = {a: block_from_rows(coords, v, self.lo, shape) for a, v in columns.items()}
+        if q.condition and any(a == "*" for _, a in q.condition.aggregates()):
+            self.arrays["*"] = block_from_rows(coords, np.ones(len(coords), np.int64), self.lo, shape)
+
+    def score(self, lo: list[int], hi: list[int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(qualifies, score, count) of the starts lo..hi. Only cells of their boxes are touched; `scored` counts the boxes."""
+        q = self.q
+        cut = tuple(slice(a - o, b - o + w) for a, b, o, w in zip(lo, hi, self.lo, q.size, strict=True))
+        self.scored += math.prod(b - a + 1 for a, b in zip(lo, hi, strict=True))
+
+        def part(fn, a):
+            data, mask = self.arrays[a]
+            return box_scores(data[cut], mask[cut], q.size, fn, self.sliding)
+
+        score, count = part(q.score, q.measure)
+        ok = count > 0
+        if q.condition:
+
+            def of(fn, a):
+                if a == "*":
+                    n = part("count", "*")[0]
+                    return Measured(n, np.ones(n.shape, bool))
+                value, n = part(fn, a)
+                return Measured(value, np.ones(n.shape, bool) if fn == "count" else n > 0)
+
+            ok = ok & q.condition.holds(of).true
+        return ok, score, count
+
+
+class SlabScorer:
+    """Scores a region tile by tile: for each tile only the starts of boxes that meet it and weren't scored before."""
+
+    def __init__(self, spec: GridSpec, q: BoxQuery, coords: np.ndarray, columns: dict[str, np.ndarray], region: tuple[list[int], list[int]], sliding: bool = True):
+        self.spec, self.block = spec, Block(spec, q, coords, columns, region, sliding)
+        self.lo, self.hi = region
+        self.checked = np.zeros([b - a + 1 for a, b in zip(self.lo, self.hi, strict=True)], bool)
+
+    def slab(self, tile) -> tuple[slice, ...] | None:
+        """The region's starts whose boxes meet the tile."""
+        cut = []
+        for t, a, b, w, d in zip(tile, self.lo, self.hi, self.block.q.size, self.spec.dims, strict=True):
+            first, last = max(d.lo + int(t) * d.tile - w + 1, a), min(d.lo + (int(t) + 1) * d.tile - 1, b)
+            if first > last:
+                return None
+            cut.append(slice(first - a, last - a + 1))
+        return tuple(cut)
+
+    def visit(self, tile) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(starts, scores, counts) of the tile's qualifying boxes that weren't scored yet."""
+        m = len(self.lo)
+        none = np.zeros((0, m), np.int64), np.zeros(0), np.zeros(0, np.int64)
+        cut = self.slab(tile)
+        new = None if cut is None else ~self.checked[cut]
+        if new is None or not new.any():
+            return none
+        self.checked[cut] = True
+        found = []
+        for part in rectangles(new):
+            lo = [a + c.start + s.start for a, c, s in zip(self.lo, cut, part, strict=True)]
+            ok, score, count = self.block.score(lo, [a + s.stop - s.start - 1 for a, s in zip(lo, part, strict=True)])
+            found.append((np.argwhere(ok) + np.array(lo), score[ok], count[ok]))
+        return tuple(map(np.concatenate, zip(*found, strict=True)))
+
+
+def rectangles(mask: np.ndarray) -> Iterator[tuple[slice, ...]]:
+    """Disjoint boxes that cover just the true places: stretches of equal rows, then the same within a row."""
+    if mask.ndim == 0:
+        yield ()
+        return
+    rows = mask.reshape(len(mask), -1)
+    cuts = [0, *(np.flatnonzero((rows[1:] != rows[:-1]).any(1)) + 1).tolist(), len(rows)]
+    for a, b in itertools.pairwise(cuts):
+        if rows[a].any():
+            for rest in rectangles(mask[a]):
+                yield (slice(a, b), *rest)
+
+
 def chunk_boxes(spec: GridSpec, q: BoxQuery, chunk_id: int, coords: np.ndarray, columns: dict[str, np.ndarray], sliding: bool = True, ownership: str = "start", region=None) -> Boxes | None:
     """Scores all boxes of a chunk's region, or of a given part of it; None if it has no legal start."""
     lo, hi = region or region_of(spec, q, chunk_id, ownership)
     if any(a > b for a, b in zip(lo, hi, strict=True)):
         return None
-    shape = [b - a + w for a, b, w in zip(lo, hi, q.size, strict=True)]
-    blocks = {a: block_from_rows(coords, v, lo, shape) for a, v in columns.items()}
-    score, count = box_scores(*blocks[q.measure], q.size, q.score, sliding)
-    ok = count > 0
-    if q.condition:
-
-        def of(fn, a):
-            if a == "*":
-                here = block_from_rows(coords, np.ones(len(coords), np.int64), lo, shape)[1]
-                n = window_sums(here.astype(np.int64), q.size, sliding)
-                return Measured(n, np.ones(n.shape, bool))
-            value, n = box_scores(*blocks[a], q.size, fn, sliding)
-            return Measured(value, np.ones(n.shape, bool) if fn == "count" else n > 0)
-
-        ok &= q.condition.holds(of).true
-    at = np.argwhere(ok)
-    return Boxes(at + np.array(lo), score[ok], count[ok], (lo, hi))
+    ok, score, count = Block(spec, q, coords, columns, (lo, hi), sliding).score(lo, hi)
+    return Boxes(np.argwhere(ok) + np.array(lo), score[ok], count[ok], (lo, hi))
 
 
 def owner_ceilings(spec: GridSpec, size: tuple[int, ...], lo: list[int], hi: list[int], tile_at: np.ndarray, ceilings: np.ndarray) -> np.ndarray:
@@ -215,27 +300,22 @@ class _Held:
 
 
 class ChunkSearch:
-    """Tile-wise search over one block: visit tiles by falling ceiling, score unchecked boxes that meet the tile, keep the
-    best as leader and the others in a pool. A displaced leader goes back to the pool, so none is lost."""
+    """Tile-wise search over one block: visit tiles by falling ceiling, score the unchecked boxes that meet the tile, keep
+    the best as leader and the others in a pool. A displaced leader goes back to the pool, so none is lost. Boxes that meet
+    no visited tile are never scored."""
 
     def __init__(self, spec: GridSpec, q: BoxQuery, coords, columns, tile_at, ceilings, chunk_id: int = 0, sliding: bool = True, ownership: str = "start"):
         self.spec, self.q, self.counters = spec, q, Counters()
-        got = chunk_boxes(spec, q, chunk_id, coords, columns, sliding, ownership)
-        self.open = got is not None
+        region = region_of(spec, q, chunk_id, ownership)
+        self.open = all(a <= b for a, b in zip(*region, strict=True))
         self.sign = -1 if q.order == "desc" else 1
         self.pool: list[_Held] = []
         self.next = 0
-        if not self.open:
-            self.order = np.zeros(0, np.int64)
-            self.tile_at, self.ceilings = tile_at, ceilings
-            return
-        self.lo, self.hi = got.region
-        shape = [b - a + 1 for a, b in zip(self.lo, self.hi, strict=True)]
-        self.ok, self.score, self.count, self.checked = np.zeros(shape, bool), np.zeros(shape, got.score.dtype), np.zeros(shape, np.int64), np.zeros(shape, bool)
-        where = tuple((got.starts - np.array(self.lo)).T)
-        self.ok[where], self.score[where], self.count[where] = True, got.score, got.count
-        self.order = np.lexsort((*[tile_at[:, i] for i in range(tile_at.shape[1] - 1, -1, -1)], -ceilings)) if len(tile_at) else np.zeros(0, np.int64)
         self.tile_at, self.ceilings = tile_at, ceilings
+        self.order = np.zeros(0, np.int64)
+        if self.open:
+            self.scorer = SlabScorer(spec, q, coords, columns, region, sliding)
+            self.order = np.lexsort((*[tile_at[:, i] for i in range(tile_at.shape[1] - 1, -1, -1)], -ceilings)) if len(tile_at) else self.order
 
     @property
     def bar(self) -> float:
@@ -247,23 +327,14 @@ class ChunkSearch:
         at = self.tile_at[self.order[self.next]]
         self.next += 1
         self.counters.tiles_visited += 1
-        cut = []
-        for t, a, b, w, d in zip(at, self.lo, self.hi, self.q.size, self.spec.dims, strict=True):
-            first, last = max(d.lo + t * d.tile - w + 1, a), min(d.lo + (t + 1) * d.tile - 1, b)
-            if first > last:
-                return
-            cut.append(slice(first - a, last - a + 1))
-        cut = tuple(cut)
-        new = ~self.checked[cut]
-        self.counters.boxes_scored += int(new.sum())
-        self.checked[cut] = True
-        offset = np.array([s.start for s in cut]) + np.array(self.lo)
-        for i in np.argwhere(new & self.ok[cut]):
-            start = tuple(int(x) for x in i + offset)
-            here = tuple(np.array(start) - np.array(self.lo))
-            if self.q.mode == "overlap" or not any(overlaps(start, t, self.q.size) for t in taken):
-                s = self.score[here].item()
-                heapq.heappush(self.pool, _Held((self.sign * s, *start), start, s, int(self.count[here])))
+        starts, scores, counts = self.scorer.visit(at)
+        self.counters.boxes_scored = self.scorer.block.scored
+        if taken and len(starts):  # in overlap mode, another chunk may have given the same box
+            far = np.abs(starts[:, None, :] - np.array(taken)[None])
+            clear = (far >= (np.array(self.q.size) if self.q.mode == "disjoint" else 1)).any(-1).all(-1)
+            starts, scores, counts = starts[clear], scores[clear], counts[clear]
+        for start, s, n in zip(starts.tolist(), scores.tolist(), counts.tolist(), strict=True):
+            heapq.heappush(self.pool, _Held((self.sign * s, *start), tuple(start), s, n))
 
     def purge(self, taken: list[tuple]) -> None:
         """Takes what was announced out of the pool, and in disjoint mode all that overlaps it."""

@@ -6,6 +6,7 @@ at a time; the reference) and 'messages' (worker groups and a coordinator, in me
 
 from __future__ import annotations
 
+import math
 import time
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -16,11 +17,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.boxes import clear_of, ordering, prefix_greedy, ranked
-from ..functions.kernel import ChunkSearch, chunk_boxes, owner_ceilings, region_of, tile_loop
+from ..functions.kernel import ChunkSearch, SlabScorer, owner_ceilings, region_of, tile_loop
 from ..sources.layout import ChunkedGrid, chunk_number, with_halo
 from ..sources.tables import materialize
 from ..spec import Answer, BoxQuery, Dim, GridSpec, ResourceGuardError
-from .chunks import box_frame, columns_of, kernel_input, score_type, start_columns
+from .chunks import columns_of, kernel_input, score_type, start_columns
 from .density import estimate_density
 from .tiles import build_tiles, with_ceiling
 
@@ -53,6 +54,18 @@ def tile_rows_by_chunk(tiles: DataFrame, spec: GridSpec, size) -> DataFrame:
     return out.withColumn("chunk_id", chunk_number(spec, [F.col(n) for n in names])).drop(*names)
 
 
+def slab_boxes(spec: GridSpec, q: BoxQuery, coords: np.ndarray, columns, region, tiles: np.ndarray, sliding: bool):
+    """(starts, scores, counts, boxes scored) of a region's boxes that meet one of some tiles: slab by slab, or in one sweep
+    of the region where the slabs together are no smaller."""
+    scorer = SlabScorer(spec, q, coords, columns, region, sliding)
+    cuts = [c for c in map(scorer.slab, tiles) if c is not None]
+    if sum(math.prod(s.stop - s.start for s in c) for c in cuts) >= scorer.checked.size:
+        ok, score, count = scorer.block.score(*region)
+        return np.argwhere(ok) + np.array(region[0]), score[ok], count[ok], scorer.block.scored
+    parts = [p for p in map(scorer.visit, tiles) if len(p[0])] or [scorer.visit(tiles[0])]  # empty parts have no dtype of their own
+    return (*map(np.concatenate, zip(*parts, strict=True)), scorer.block.scored)
+
+
 class ProgressiveRun:
     """Iterator over answers. Each wave lowers the threshold, scores the boxes whose best tile lies between it and the one
     before, and gives out every box that beats the best ceiling left. A consumer may stop after any answer."""
@@ -117,33 +130,38 @@ class ProgressiveRun:
         keys = [f"t_{d.name}" for d in spec.dims]
 
         def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-            empty = pd.DataFrame({c: [] for c in (*spec.starts, "score", "n_cells")})
+            names = [*spec.starts, "score", "n_cells", "scored"]
+            empty = pd.DataFrame({c: [] for c in names})
             if not len(left) or not len(right):
                 return empty
             chunk = int(left["chunk_id"].iloc[0])
             at, ceil = right[keys].to_numpy(), right["ceiling"].to_numpy()
             mine = at[(ceil >= low) & (ceil < high)]
             lo, hi = region_of(spec, q, chunk)
-            # only starts of boxes that can meet one of this wave's tiles
+            # only cells of boxes that can meet one of this wave's tiles
             lo = [max(a, d.lo + int(mine[:, i].min()) * d.tile - w + 1) for i, (a, d, w) in enumerate(zip(lo, spec.dims, q.size, strict=True))]
             hi = [min(b, d.lo + int(mine[:, i].max() + 1) * d.tile - 1) for i, (b, d) in enumerate(zip(hi, spec.dims, strict=True))]
-            got = chunk_boxes(spec, q, chunk, left[spec.cells].to_numpy(), columns_of(left, q), sliding, region=(lo, hi))
-            if got is None or not len(got.score):
+            if any(a > b for a, b in zip(lo, hi, strict=True)):
                 return empty
-            owner = owner_ceilings(spec, q.size, lo, hi, at, ceil)[tuple((got.starts - np.array(lo)).T)]
-            return box_frame(spec, got, (owner >= low) & (owner < high))
+            starts, score, count, scored = slab_boxes(spec, q, left[spec.cells].to_numpy(), columns_of(left, q), (lo, hi), mine, sliding)
+            owner = owner_ceilings(spec, q.size, lo, hi, at, ceil)[tuple((starts - np.array(lo)).T)]
+            keep = (owner >= low) & (owner < high)
+            out = pd.DataFrame({**{s: starts[keep, i] for i, s in enumerate(spec.starts)}, "score": score[keep], "n_cells": count[keep], "scored": 0})
+            note = pd.DataFrame({**{s: [0] for s in names[:-1]}, "scored": [scored]})  # a row that only says how much was done
+            return pd.concat([out, note], ignore_index=True) if scored else out
 
-        return cells.groupBy("chunk_id").cogroup(rows.groupBy("chunk_id")).applyInPandas(run, f"{start_columns(spec)}, score {self.kind}, n_cells long")
+        return cells.groupBy("chunk_id").cogroup(rows.groupBy("chunk_id")).applyInPandas(run, f"{start_columns(spec)}, score {self.kind}, n_cells long, scored long")
 
     def __iter__(self) -> Iterator[Answer]:
         q, spec = self.q, self.spec
         for low, bar in self.waves:
             if len(self.chosen) >= q.k:
                 break
-            new = materialize(self._wave(low, self.theta))
+            made = materialize(self._wave(low, self.theta))
+            new = made.where("scored = 0").drop("scored")
             self.metrics.waves += 1
             if self.track:
-                self.metrics.boxes_scored += new.count()
+                self.metrics.boxes_scored += made.agg(F.sum("scored")).first()[0] or 0
             self.pool = new if self.pool is None else self.pool.unionByName(new)
             self.theta = low
             ready = self.pool.where(F.col("score") > F.lit(bar)) if np.isfinite(bar) else self.pool
