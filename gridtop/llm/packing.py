@@ -2,12 +2,13 @@
 
 Only the histogram of piece lengths reaches the driver (one count per length, at most `capacity` rows). The covering
 program over configurations (multisets of lengths that fit a sequence) is solved by multiplicative weights with a
-knapsack dynamic program as pricing step, rounded down, and the rest is packed by best fit on the histogram. Pieces
-then find their place by rank within their length, without meeting each other in one task.
+knapsack dynamic program as pricing step, rounded to whole sequences, and the little that is left is packed by best fit on
+the histogram. Pieces then find their place by rank within their length, without meeting each other in one task.
 """
 
 from __future__ import annotations
 
+import math
 import zlib
 from collections.abc import Iterator
 
@@ -58,66 +59,138 @@ def pieces(docs: DataFrame, capacity: int = 1024, end_id: int = 2, ranks_path: s
     return doc_texts(docs).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long")
 
 
-def _price(values: np.ndarray, lengths: np.ndarray, most: np.ndarray, capacity: int) -> dict[int, int]:
-    """The most valuable multiset of lengths that fits, by dynamic programming over the fill; at most `most` of each."""
-    best, pick = np.zeros(capacity + 1), np.full(capacity + 1, -1)
-    for w in range(1, capacity + 1):
-        n = int(np.searchsorted(lengths, w, side="right"))
+Config = tuple[tuple[int, int], ...]  # (length, copies), rising
+
+
+def _price(worth: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Knapsack by dynamic programming over the fill: (best worth, last length put in; 0: none) for every room.
+
+    worth[n] is the price of a piece of length n, -inf where there is none; pieces may be taken more than once.
+    """
+    room = len(worth) - 1
+    best, last = np.zeros(room + 1), np.zeros(room + 1, np.int64)
+    for w in range(1, room + 1):
+        got = worth[1 : w + 1] + best[w - 1 :: -1] if w > 1 else worth[1:2] + best[0]
+        n = int(got.argmax())
         best[w] = best[w - 1]
-        if n:
-            got = best[w - lengths[:n]] + values[:n]
-            k = int(got.argmax())
-            if got[k] > best[w]:
-                best[w], pick[w] = got[k], k
-    chosen: dict[int, int] = {}
-    w = capacity
-    while w > 0:
-        k = int(pick[w])
-        if k < 0:
-            w -= 1
-            continue
-        if chosen.get(k, 0) < most[k]:
-            chosen[k] = chosen.get(k, 0) + 1
-        w -= int(lengths[k])
-    return chosen
-
-
-def fractional(lengths: np.ndarray, counts: np.ndarray, capacity: int, eps: float = 0.15, rounds: int = 400) -> list[tuple[dict[int, int], float]]:
-    """Near-optimal fractional cover: (configuration, weight). Weights of lengths fall as these are covered."""
-    covered, out = np.zeros(len(lengths)), {}
-    for _ in range(rounds):
-        share = covered / counts
-        low = share.min()
-        if low >= 1 / eps:
+        if got[n] > best[w]:
+            best[w], last[w] = got[n], n + 1
+    return best, last
+
+
+def _columns(worth: np.ndarray, have: np.ndarray, eps: float) -> tuple[list[Config], float]:
+    """Configurations worth at least 1 - eps of the best one, for each length the best that holds it; and the best's worth.
+
+    A configuration takes no more copies of a length than there are.
+    """
+    best, last = _price(worth)
+    room = len(worth) - 1
+    out = []
+    for n in np.flatnonzero(worth + best[room - np.arange(room + 1)] >= (1 - eps) * best[room]).tolist():
+        made, w = {n: 1}, room - n
+        while w > 0:
+            k = int(last[w])
+            if k and made.get(k, 0) < have[k]:
+                made[k] = made.get(k, 0) + 1
+            w -= k or 1
+        out.append(tuple(sorted(made.items())))
+    return list(dict.fromkeys(out)), float(best[room])
+
+
+def fractional(have: np.ndarray, eps: float = 0.03, near: float = 0.004, steepness: float = 30.0) -> dict[Config, float]:
+    """A fractional cover of have[n] pieces of each length n by configurations: how often each is used.
+
+    Multiplicative weights: the price of a length falls exponentially with how often it's covered already, and pricing by
+    knapsack finds the configurations worth most. Prices are a dual solution, so they bound the optimum from below; rounds
+    end when the cover is within 1 + eps of the best bound. Should the gap not close in 200 rounds, prices get steeper and the
+    gap allowed grows by half, so that rounds end.
+    """
+    room = len(have) - 1
+    lengths = np.flatnonzero(have)
+    need = have[lengths].astype(float)
+    covered, weights, bound = np.zeros(len(lengths)), {}, need @ lengths / room
+    at = np.zeros(room + 1, np.int64)
+    at[lengths] = np.arange(len(lengths))
+    total, rounds, patience = 0.0, 0, 200
+    while True:
+        low = covered.min()
+        if low > 0 and total / low <= (1 + eps) * bound:
             break
-        config = _price(np.exp(-(share - low) * np.log(len(lengths) + 1)) * lengths / capacity, lengths, counts, capacity)
-        step = min(counts[k] / c for k, c in config.items())
-        key = tuple(sorted(config.items()))
-        out[key] = out.get(key, 0.0) + step
-        for k, c in config.items():
-            covered[k] += step * c
-    scale = max((covered / counts).max(), 1e-9)
-    return [(dict(k), x / scale) for k, x in out.items()]
-
-
-def plan(histogram: dict[int, int], capacity: int) -> list[tuple[dict[int, int], int]]:
-    """(length -> copies, number of sequences) that together hold exactly the histogram."""
-    left = {n: c for n, c in histogram.items() if c > 0}
+        if rounds == patience:
+            steepness, patience, eps, near = steepness * 2, patience + 200, eps * 1.5, near * 1.5
+        rounds += 1
+        worth = np.full(room + 1, -np.inf)
+        mean = max(float(need @ covered) / need.sum(), 1e-9)
+        worth[lengths] = lengths / room * np.exp(np.clip(steepness * (1 - covered / mean) / max(1.0, math.sqrt(rounds)) if rounds > 1 else 0.0, -30, 30))
+        columns, most = _columns(worth, have, near)
+        bound = max(bound, float(need @ worth[lengths]) / most)
+        gain = np.zeros(len(lengths))
+        shares = []
+        for c in columns:
+            share = min(have[n] / k for n, k in c)
+            shares.append(share)
+            for n, k in c:
+                gain[at[n]] += share * k
+        step = 1 / float((gain / need).max())  # no length is covered more than once again
+        for c, share in zip(columns, shares, strict=True):
+            weights[c] = weights.get(c, 0.0) + step * share
+            total += step * share
+        covered += step * gain / need
+    return {c: x / low for c, x in weights.items()}
+
+
+def rounded(have: np.ndarray, x: dict[Config, float], spare: int) -> list[tuple[Config, int]]:
+    """Whole sequences from a fractional cover. The longest pieces come first, as they are hardest to place: each takes the
+    configurations it leads, the heaviest first, each as often as its weight says, and then as often as pieces last."""
+    room, out, left = len(have) - 1, {}, have.copy()
+    led: dict[int, list[Config]] = {}
+    for c in sorted(x, key=lambda c: (-x[c], c)):
+        if sum(n * k for n, k in c) >= room - spare:
+            led.setdefault(c[-1][0], []).append(c)
+    for lead in sorted(led, reverse=True):
+        for most in (1, 1 << 62):
+            for c in led[lead]:
+                if not left[lead]:
+                    break
+                times = min(max(most, round(x[c])), *(int(left[n]) // k for n, k in c))
+                if times > 0:
+                    out[c] = out.get(c, 0) + times
+                    for n, k in c:
+                        left[n] -= times * k
+    return list(out.items())
+
+
+def plan(histogram: dict[int, int], capacity: int, rest: float = 0.1) -> list[tuple[dict[int, int], int]]:
+    """(length -> copies, number of sequences) that together hold exactly the histogram.
+
+    Covers are rounded to full sequences first, then to nearly full ones, then to any; what the program leaves, less than the
+    share `rest` of all tokens, is packed by best fit.
+    """
+    left = np.zeros(capacity + 1, np.int64)
+    for n, c in histogram.items():
+        left[n] = max(c, 0)
     done: list[tuple[dict[int, int], int]] = []
-    if capacity in left:
-        done.append(({capacity: 1}, left.pop(capacity)))
-    if left:
-        lengths = np.array(sorted(left))
-        counts = np.array([left[n] for n in lengths], dtype=float)
-        for config, x in fractional(lengths, counts, capacity):
-            made = {int(lengths[k]): c for k, c in config.items()}
-            times = min(int(x), *(left[n] // c for n, c in made.items()))
-            if times and sum(n * c for n, c in made.items()) == capacity:
-                done.append((made, times))
-                for n, c in made.items():
-                    left[n] -= times * c
-    left = {n: c for n, c in left.items() if c}
-    while left:  # best fit on what is over: the largest first, the tightest filling of the room beside it
+    if left[capacity]:
+        done.append(({capacity: 1}, int(left[capacity])))
+        left[capacity] = 0
+    sizes = np.arange(capacity + 1)
+    most, cover = rest * float(left @ sizes), None
+    for spare in (0, capacity // 128, capacity):
+        if left @ sizes <= most or not left.any():
+            break
+        cover = cover or fractional(left)
+        for c, times in rounded(left, cover, spare):
+            done.append((dict(c), times))
+            for n, k in c:
+                left[n] -= times * k
+            cover = None
+    return done + best_fit({int(n): int(left[n]) for n in np.flatnonzero(left)}, capacity)
+
+
+def best_fit(left: dict[int, int], capacity: int) -> list[tuple[dict[int, int], int]]:
+    """The largest piece first, the tightest filling of the room beside it."""
+    left, done = dict(left), []
+    while left:
         first = max(left)
         lengths = np.array(sorted(left))
         have = np.array([left[n] - (n == first) for n in lengths])
@@ -182,15 +255,17 @@ def places(configs: list[tuple[dict[int, int], int]]) -> dict[int, list[tuple[in
 def pack(rows: DataFrame, capacity: int = 1024, per_bucket: int = 200_000) -> DataFrame:
     """Adds sequence_id and offset to pieces (doc_id, piece, length, ...); `rows` must be stored, since it's read twice.
 
-    Equal lengths are ranked in buckets of about `per_bucket` rows by a hash of the id, so the commonest length (full
-    pieces) is spread as well. An empty table gives an empty result.
+    Full pieces need no company: each gets a negative number of its own where it stands. Others are ranked within their length
+    in buckets of about `per_bucket` rows by a hash of the id. An empty table gives an empty result.
     """
     spark = rows.sparkSession
     histogram = {r["length"]: r["n"] for r in rows.groupBy("length").agg(F.count("*").alias("n")).collect()}  # <= capacity rows
+    full = rows.where(F.col("length") == capacity).select(*rows.columns, (F.lit(-1) - F.monotonically_increasing_id()).alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
+    histogram.pop(capacity, 0)
     at = places(plan(histogram, capacity))
     sent = spark.sparkContext.broadcast({n: tuple(np.array(c, dtype=np.int64) for c in zip(*v, strict=True)) for n, v in at.items()})
     buckets = max(1, -(-sum(histogram.values()) // per_bucket))
-    spread = rows.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(buckets)))
+    spread = rows.where(F.col("length") < capacity).withColumn("bucket", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(buckets)))
     before = (
         spread.groupBy("length", "bucket").agg(F.count("*").alias("n"))
         .select("length", "bucket", F.coalesce(F.sum("n").over(Window.partitionBy("length").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
@@ -213,7 +288,7 @@ def pack(rows: DataFrame, capacity: int = 1024, per_bucket: int = 200_000) -> Da
             yield pa.RecordBatch.from_arrays([*b.columns[: len(names)], pa.array(seq), pa.array(offset)], names=[*names, "sequence_id", "offset"])
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema) + ", sequence_id long, offset long"
-    return kept.mapInArrow(locate, schema)
+    return kept.mapInArrow(locate, schema).union(full)
 
 
 def pack_documents(docs: DataFrame, capacity: int = 1024, end_id: int = 2, ranks_path: str | None = None) -> DataFrame:

@@ -189,7 +189,6 @@ def test_packing_on_table(spark, sf_dir):
     from tokenizers import Tokenizer
 
     tk = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    tk.encode_special_tokens = True
     docs = table(spark, sf_dir, "documents")
     rows = packing.pack_documents(docs).collect()
     by = defaultdict(list)
@@ -238,6 +237,22 @@ def test_plan_holds_the_histogram(seed):
     assert sum(t for _, t in configs) <= len(first_fit) + 1
 
 
+@pytest.mark.parametrize("low,high,mean", [(1, 1023, 5.5), (600, 1023, 6.7)])
+def test_the_program_places_most(low, high, mean):
+    """Sequences of the program, not of best fit, which gets at most a tenth of the tokens."""
+    sizes = np.clip(np.random.default_rng(0).lognormal(mean, 1, 20_000).astype(int), low, high)
+    have = np.bincount(sizes, minlength=1025)
+    seen = []
+    whole = packing.best_fit
+    packing.best_fit = lambda left, capacity: seen.append(sum(n * c for n, c in left.items())) or whole(left, capacity)
+    try:
+        n = sum(t for _, t in packing.plan({int(n): int(have[n]) for n in np.flatnonzero(have)}, 1024))
+    finally:
+        packing.best_fit = whole
+    assert seen[0] <= 0.1 * sizes.sum()
+    assert n <= 1.01 * max(sizes.sum() / 1024, (sizes > 512).sum()) + 1
+
+
 def test_packing_odd(odd, none):
     rows = packing.pack_documents(odd).collect()
     check_packing(rows, 1024)
