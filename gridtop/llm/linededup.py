@@ -1,13 +1,14 @@
 """Line deduplication with DataFrame functions only (operator 6).
 
-Long lines are hashed, range-partitioned by (hash, document, position) with that as secondary sort, and reduced to one
-row per hash; since the range covers the document too, a line that a third of all documents share is spread over many
-tasks. What comes back per document is its kept lines as run lengths, not text.
+Lines are split and hashed once. Their hashes are range-partitioned and sorted by hash, document and position; a pass over
+each sorted range streams the first occurrence of every line, and what the others lose comes back as positions, packed per
+document into run-length keep bitmaps. No text goes that way. Lines so common that they would fill a range by themselves
+are told by their counts and judged by partial aggregation instead.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import BLANKS, LOWER, UPPER, materialize
@@ -19,32 +20,64 @@ def line_key(line: Column) -> Column:
     return F.when(F.octet_length(bare) == F.char_length(bare), F.lower(bare)).otherwise(F.translate(bare, UPPER, LOWER))
 
 
-def split_lines(docs: DataFrame) -> DataFrame:
-    """(doc_id, version, lines): version tells rows apart that share an id but not a text. Null text: one empty line."""
-    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text).alias("version"), F.split(text, "\n", -1).alias("lines"))
+def own_text(docs: DataFrame) -> Column:
+    return F.coalesce(F.col("text").cast("string"), F.lit(""))
+
+
+def line_count(text: Column) -> Column:
+    return (F.char_length(text) - F.char_length(F.replace(text, F.lit("\n"), F.lit(""))) + 1).cast("long")
 
 
 def occurrences(docs: DataFrame, min_chars: int) -> DataFrame:
-    """(h1, h2, doc_id, version, pos) of each line that is long enough, in ranges of that order."""
-    lines = split_lines(docs).select("doc_id", "version", F.posexplode("lines").alias("pos", "line"))
+    """(h1, h2, doc_id, version, pos) of each line that is long enough; version tells rows apart that share an id but not a
+    text. Null text: one empty line."""
+    text = own_text(docs)
+    lines = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text).alias("version"), F.posexplode(F.split(text, "\n", -1)).alias("pos", "line"))
     keyed = lines.select("doc_id", "version", "pos", line_key(F.col("line")).alias("key")).where(F.char_length("key") >= min_chars)
-    return (
-        keyed.select(F.xxhash64("key").alias("h1"), F.xxhash64(F.lit(1), F.col("key")).alias("h2"), "doc_id", "version", "pos")
-        .repartitionByRange("h1", "h2", "doc_id", "pos").sortWithinPartitions("h1", "h2", "doc_id", "pos")
-    )
+    return keyed.select(F.xxhash64("key").alias("h1"), F.xxhash64(F.lit(1), F.col("key")).alias("h2"), "doc_id", "version", "pos")
+
 
+def common(occ: DataFrame, n: int, least: int) -> DataFrame:
+    """(h1) of lines with over a thousandth of all n occurrences, or over a million: at most 1000 rows, or n in a million.
+    Lines of up to `least` occurrences are never among them."""
+    most = max(least, min(n // 1000, 1_000_000))
+    return occ.groupBy("h1").agg(F.count("*").alias("n")).where(F.col("n") > most).select("h1")
 
-def repeated(occ: DataFrame, min_docs: int) -> DataFrame:
-    """(h1, h2, keep_doc) of lines in at least `min_docs` documents; a document's own repeats count once."""
-    per_doc = occ.groupBy("h1", "h2", "doc_id").agg(F.lit(1).alias("one"))
-    return per_doc.groupBy("h1", "h2").agg(F.count("*").alias("n_docs"), F.max("doc_id").alias("keep_doc")).where(F.col("n_docs") >= min_docs).drop("n_docs")
 
+def dropped_positions(occ: DataFrame, min_docs: int, hot: int) -> DataFrame:
+    """(doc_id, version, pos) of lines that go: those of a key in at least `min_docs` documents, but in its largest doc_id.
+
+    `occ` must be stored. A document's own repeats count once; rows without an id count as one document, the smallest.
+    """
+    often = F.broadcast(materialize(common(occ, occ.count(), hot)))
+    ranges = occ.join(often, "h1", "left_anti").repartitionByRange("h1")
+    key = Window.partitionBy("h1", "h2")
+    streamed = ranges.withColumn("nth", F.dense_rank().over(key.orderBy(F.desc("doc_id")))).withColumn("n_docs", F.max("nth").over(key))
+    rare = streamed.where((F.col("nth") > 1) & (F.col("n_docs") >= min_docs)).select("doc_id", "version", "pos")
+    many = occ.join(often, "h1", "left_semi")
+    judged = many.groupBy("h1", "h2", "doc_id").agg(F.lit(1).alias("one")).groupBy("h1", "h2").agg(F.count("*").alias("n_docs"), F.max("doc_id").alias("keep")).where(F.col("n_docs") >= min_docs)
+    rest = many.join(F.broadcast(judged), ["h1", "h2"]).where(~F.col("doc_id").eqNullSafe(F.col("keep"))).select("doc_id", "version", "pos")
+    return rare.union(rest)
+
+
+def dropped_lines(docs: DataFrame, min_chars: int, min_docs: int, hot: int) -> DataFrame:
+    """(doc_id, version, dropped): the sorted positions a document loses; stored."""
+    occ = materialize(occurrences(docs, min_chars))
+    gone = dropped_positions(occ, min_docs, hot)
+    return materialize(gone.groupBy("doc_id", "version").agg(F.array_sort(F.collect_set("pos")).alias("dropped")))
 
-def dropped_lines(occ: DataFrame, min_docs: int) -> DataFrame:
-    """(doc_id, version, dropped): the sorted positions a document loses."""
-    gone = occ.join(repeated(occ, min_docs), ["h1", "h2"]).where(~F.col("doc_id").eqNullSafe(F.col("keep_doc")))
-    return gone.groupBy("doc_id", "version").agg(F.array_sort(F.collect_set("pos")).alias("dropped"))
+
+#: Bytes of dropped positions up to which they go to the texts; beyond, texts and positions meet by a shuffle.
+SMALL = 32 << 20
+
+
+def beside(rows: DataFrame, gone: DataFrame) -> DataFrame:
+    """rows (with __id, __version) and what each loses, as dropped; null if nothing. Positions are sent to the rows where
+    their measured size allows it, so that texts stay where they are."""
+    size = gone.agg(F.coalesce(F.sum(F.size("dropped") * 4 + 48), F.lit(0))).first()[0]
+    gone = gone.select(F.col("doc_id").alias("__of"), F.col("version").alias("__at"), F.col("dropped").alias("__dropped"))
+    gone = F.broadcast(gone) if size <= SMALL else gone.hint("shuffle_hash")
+    return rows.join(gone, F.col("__id").eqNullSafe(F.col("__of")) & (F.col("__version") == F.col("__at")), "left").drop("__of", "__at")
 
 
 def kept_runs(dropped: Column, n_lines: Column) -> Column:
@@ -53,18 +86,17 @@ def kept_runs(dropped: Column, n_lines: Column) -> Column:
     return F.filter(F.zip_with(before, after, lambda a, b: F.struct((a + 1).alias("first"), (b - a - 1).alias("length"))), lambda r: r["length"] > 0)
 
 
-def line_dedup(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
+def line_dedup(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, hot: int = 2000) -> DataFrame:
     """(doc_id, version, n_lines, n_dropped, runs) for every row of docs; the text itself is not carried.
 
     Of a key with at least `min_chars` code points in at least `min_docs` documents, only the lines of the largest
-    doc_id that has it stay. Null or empty text: one line, kept. Rows with equal id and text get equal answers. The
-    occurrences are stored once and read twice.
+    doc_id that has it stay. Null or empty text: one line, kept. Rows with equal id and text get equal answers.
     """
-    occ = materialize(occurrences(docs, min_chars))
-    sizes = split_lines(docs).select("doc_id", "version", F.size("lines").alias("n_lines"))
-    none = F.array().cast("array<int>")
-    both = sizes.join(dropped_lines(occ, min_docs).hint("shuffle_hash"), ["doc_id", "version"], "left").withColumn("dropped", F.coalesce("dropped", none))
-    return both.select("doc_id", "version", F.col("n_lines").cast("long").alias("n_lines"), F.size("dropped").cast("long").alias("n_dropped"), kept_runs(F.col("dropped"), F.col("n_lines")).alias("runs"))
+    text = own_text(docs)
+    rows = docs.select(F.col("doc_id").cast("long").alias("__id"), F.xxhash64(text).alias("__version"), line_count(text).alias("n_lines"))
+    both = beside(rows, dropped_lines(docs, min_chars, min_docs, hot)).withColumn("__dropped", F.coalesce("__dropped", F.array().cast("array<int>")))
+    runs = kept_runs(F.col("__dropped"), F.col("n_lines").cast("int"))
+    return both.select(F.col("__id").alias("doc_id"), F.col("__version").alias("version"), "n_lines", F.size("__dropped").cast("long").alias("n_dropped"), runs.alias("runs"))
 
 
 def apply_runs(lines: Column, runs: Column) -> Column:
@@ -72,20 +104,17 @@ def apply_runs(lines: Column, runs: Column) -> Column:
     return F.array_join(F.flatten(F.transform(runs, lambda r: F.slice(lines, r["first"] + 1, r["length"]))), "\n")
 
 
-def dedup_texts(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
+def dedup_texts(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, hot: int = 2000) -> DataFrame:
     """docs with the kept text in place of text, all other columns as they are, and n_lines, n_dropped beside them.
 
-    Only the positions dropped are joined in; documents that lose none get their own text back.
+    The keep bitmaps of `line_dedup` applied; documents that lose nothing get their own text back unsplit.
     """
-    occ = materialize(occurrences(docs, min_chars))
-    gone = dropped_lines(occ, min_docs).select(F.col("doc_id").alias("__id"), F.col("version").alias("__version"), F.col("dropped").alias("__dropped"))
-    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    mine = docs.withColumn("__own", F.xxhash64(text))
-    both = mine.join(gone.hint("shuffle_hash"), F.col("doc_id").cast("long").eqNullSafe(F.col("__id")) & (F.col("__own") == F.col("__version")), "left")
+    text = own_text(docs)
+    both = beside(docs.withColumn("__id", F.col("doc_id").cast("long")).withColumn("__version", F.xxhash64(text)), dropped_lines(docs, min_chars, min_docs, hot))
     lines = F.split(text, "\n", -1)
     kept = F.when(F.col("__dropped").isNull(), text).otherwise(apply_runs(lines, kept_runs(F.col("__dropped"), F.size(lines))))
     rest = [F.col(f"`{c}`") for c in docs.columns if c not in ("text", "n_lines", "n_dropped")]
-    return both.select(*rest, kept.alias("text"), F.size(lines).cast("long").alias("n_lines"), F.coalesce(F.size("__dropped"), F.lit(0)).cast("long").alias("n_dropped"))
+    return both.select(*rest, kept.alias("text"), line_count(text).alias("n_lines"), F.coalesce(F.size("__dropped"), F.lit(0)).cast("long").alias("n_dropped"))
 
 
 ORACLE = """

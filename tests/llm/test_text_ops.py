@@ -12,7 +12,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from gridtop.llm import bpe, langid, licenses, linededup, packing
-from gridtop.llm.common import held_out, table
+from gridtop.llm.common import held_out, materialize, table
 
 ODD = [(1, None, "en"), (2, "", "en"), (3, "   ", None), (4, "\n\n", "de"), (5, "x" * 70_000, "fr"), (6, "12 34 !!", "en"), (7, "É été Ça", "fr"), (7, "É été Ça", "fr"), (None, "kein Schlüssel", "de")]
 SCHEMA = "doc_id long, text string, lang string"
@@ -61,6 +61,23 @@ def test_lines_on_table(spark, sf_dir):
     assert run_lines(docs, min_docs=2, min_chars=5) == brute_lines(rows, 5, 2)
 
 
+@pytest.mark.parametrize("small", [0, 1 << 20])
+@pytest.mark.parametrize("hot", [0, 3])
+def test_common_lines(spark, sf_dir, hot, small, monkeypatch):
+    """Lines judged by counts, all or some of them, with positions sent to the texts or met by a shuffle."""
+    monkeypatch.setattr(linededup, "SMALL", small)
+    docs = table(spark, sf_dir, "documents")
+    assert run_lines(docs, min_docs=2, min_chars=5, hot=hot) == brute_lines([(r["doc_id"], r["text"]) for r in docs.collect()], 5, 2)
+
+
+def test_ranges_are_streamed(spark, sf_dir):
+    """Between the ranges and the first occurrences nothing is dealt anew."""
+    occ = materialize(linededup.occurrences(table(spark, sf_dir, "documents"), 40))
+    plan = linededup.dropped_positions(occ, 5, 2000)._jdf.queryExecution().executedPlan().toString()
+    ranges = plan[: plan.index("rangepartitioning(h1")]
+    assert "Window" in ranges and "hashpartitioning" not in ranges
+
+
 def test_lines_by_case_and_blanks(spark):
     a, b = "Ähnlich UND gleich " * 3, "  ähnlich und gleich " * 3
     rows = [(i, f"{a.strip()}\nown {i}\n\t{a.strip().replace('UND', 'und')}  ") for i in range(5)] + [(9, b)]
