@@ -1,8 +1,10 @@
 """Nearest neighbours by multi-index hashing (operator 5).
 
 A rotation learned on a bounded sample turns each vector into 64 bits. The bits are cut into substrings and each
-substring is indexed; codes within a Hamming radius r of a query differ in at most r // m bits in one of m substrings,
-so probing all substrings values that near finds every one. These are reranked by inner product of the original vectors.
+substring is indexed. A code within a Hamming radius r of a query can't differ by more than t_i bits in every substring i if
+the t_i + 1 add up to over r, so probing all values within t_i in each substring finds every such code. These are reranked by
+inner product of the original vectors. Vectors are indexed and searched where they are read; queries go to them in passes of
+bounded size, and a first pass over one vector in eight tells each query the score that others have to reach.
 """
 
 from __future__ import annotations
@@ -10,11 +12,11 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialize, sample_by_hash
+from .common import batch_of, materialize, sample_by_hash
 
 PARTS, WIDTH = 4, 16
 
@@ -43,7 +45,7 @@ def matrix(column) -> np.ndarray:
     return np.array(list(column), dtype=np.float64)
 
 
-def learn(vectors: DataFrame, sample: int = 8192, k: int = 20, recall: float = 0.985, rounds: int = 30, seed: int = 5, n: int | None = None) -> Codes:
+def learn(vectors: DataFrame, sample: int = 8192, k: int = 20, recall: float = 0.96, rounds: int = 30, seed: int = 5, n: int | None = None) -> Codes:
     """Iterative quantisation on at most `sample` vectors, chosen by a hash of the id.
 
     The radius is the smallest at which the sample's own nearest are met at the given recall: as many of these as the k
@@ -103,22 +105,33 @@ class Index:
         start = [np.searchsorted(codes[o, p], np.arange((1 << WIDTH) + 1)) for p, o in enumerate(order)]
         return Index(codes, order, start)
 
-    def within(self, code: np.ndarray, radius: int) -> np.ndarray:
-        """Rows whose codes are at most `radius` away: every probe's rows, then the whole distance."""
-        each, found = radius // len(code), np.zeros(len(self.codes), bool)
-        masks = ball(each)
-        for p, c in enumerate(code):
-            values = masks ^ c
+    def probed(self, code: np.ndarray, radius: int) -> np.ndarray:
+        """Which rows share a probed value with the code in some substring."""
+        found = np.zeros(len(self.codes), bool)
+        for p, (c, t) in enumerate(zip(code, thresholds(radius, len(code)), strict=True)):
+            if t < 0:
+                continue
+            values = ball(t) ^ c
             begin, end = self.start[p][values], self.start[p][values.astype(np.int64) + 1]
             full = end > begin
             sizes = (end - begin)[full]
             if len(sizes):
                 at = np.repeat(begin[full] - np.concatenate([[0], sizes[:-1]]).cumsum(), sizes) + np.arange(sizes.sum())
                 found[self.order[p][at]] = True
-        rows = np.flatnonzero(found)
+        return found
+
+    def within(self, code: np.ndarray, radius: int) -> np.ndarray:
+        """Rows whose codes are at most `radius` away: every probe's rows, then the whole distance."""
+        rows = np.flatnonzero(self.probed(code, radius))
         return rows[np.bitwise_count(self.codes[rows] ^ code).sum(1) <= radius]
 
 
+def thresholds(radius: int, parts: int) -> list[int]:
+    """Bits to probe in each substring: as even as can be, each plus one adding up to radius + 1; -1 is no probe."""
+    less, more = divmod(radius + 1, parts)
+    return [less - (p >= more) for p in range(parts)]
+
+
 _BALLS: dict[int, np.ndarray] = {}
 
 
@@ -130,47 +143,104 @@ def ball(radius: int) -> np.ndarray:
     return _BALLS[radius]
 
 
-def nearest(vectors: DataFrame, queries: DataFrame, k: int = 20, codes: Codes | None = None, per_shard: int = 65_536, per_block: int = 1024) -> DataFrame:
-    """(query_id, rank, vec_id, score): up to k nearest by inner product, ties to the smaller id, the query's own row left out.
+@dataclass
+class Asked:
+    """A pass's queries, and the score each has to reach."""
+
+    ids: np.ndarray
+    vectors: np.ndarray
+    least: np.ndarray
+
 
-    Vectors are dealt to shards and queries to blocks by a hash; each (shard, block) is one bounded task, whose winners
-    meet in a top-k per query. Where fewer than k codes lie within the radius in a shard, it's widened there until there
-    are k or all, so that no query comes back short. Vectors of another length than the first sampled take no part.
+def shard_nearest(vectors: DataFrame, asked, codes: Codes, k: int, per_shard: int) -> DataFrame:
+    """(query_id, vec_id, score): the k best of each task's vectors for each query, but none below its `least`.
+
+    Shards are runs of at most `per_shard` vectors of a task. Where a query has no score to reach and fewer than k codes lie
+    within the radius, it's widened until there are k or all, so that no query comes back short.
     """
-    codes = learn(vectors, k=k, n=vectors.count()) if codes is None else codes
-    vectors = vectors.where(F.size("embedding") == len(codes.mean))
-    queries = queries.where(F.size("embedding") == len(codes.mean))
-    n, q = vectors.count(), queries.count()
-    shards, blocks = max(1, -(-n // per_shard)), max(1, -(-q // per_block))
-    deal = lambda df, parts: F.pmod(F.xxhash64("vec_id"), F.lit(parts)).cast("int")
-    every = lambda parts: F.explode(F.sequence(F.lit(0), F.lit(parts - 1)))
-    v = vectors.select(deal(vectors, shards).alias("shard"), every(blocks).alias("block"), "vec_id", "embedding", F.lit(False).alias("asks"))
-    a = queries.select(every(shards).alias("shard"), deal(queries, blocks).alias("block"), "vec_id", "embedding", F.lit(True).alias("asks"))
-
-    def search(pdf: pd.DataFrame) -> pd.DataFrame:
-        asks = pdf["asks"].to_numpy()
-        out: list[pd.DataFrame] = []
-        if asks.any() and not asks.all():
-            ids, qids = pdf["vec_id"].to_numpy()[~asks], pdf["vec_id"].to_numpy()[asks]
-            x, y = matrix(pdf["embedding"][~asks]), matrix(pdf["embedding"][asks])
-            index, qcodes = Index.build(codes.of(x)), codes.of(y)
-            for i in range(len(qids)):
+    schema = pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.float64())])
+
+    def run(batches):
+        a: Asked = asked.value
+        qcodes, least = codes.of(a.vectors), a.least.copy()
+        best: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        held: list[tuple[np.ndarray, np.ndarray]] = []
+
+        def search_shard():
+            ids, x = np.concatenate([i for i, _ in held]), np.concatenate([v for _, v in held])
+            held.clear()
+            index = Index.build(codes.of(x))
+            for i, q in enumerate(a.ids):
                 radius = codes.radius
                 rows = index.within(qcodes[i], radius)
-                while len(rows) < min(k + 1, len(ids)) and radius < PARTS * WIDTH:
+                while least[i] == -np.inf and len(rows) < min(k + 1, len(ids)) and radius < PARTS * WIDTH:
                     radius = min(PARTS * WIDTH, radius + PARTS)
                     rows = index.within(qcodes[i], radius)
-                rows = rows[ids[rows] != qids[i]]
-                score = x[rows] @ y[i]
-                best = np.lexsort((ids[rows], -score))[:k]
-                out.append(pd.DataFrame({"query_id": qids[i], "vec_id": ids[rows][best], "score": score[best]}))
-        return pd.concat(out) if out else pd.DataFrame({"query_id": [], "vec_id": [], "score": []})
-
-    found = v.union(a).groupBy("shard", "block").applyInPandas(search, "query_id long, vec_id long, score double")
+                rows = rows[ids[rows] != q]
+                score = x[rows] @ a.vectors[i]
+                fine = score >= least[i] - 1e-12
+                found, score = ids[rows[fine]], score[fine]
+                if not len(found):
+                    continue
+                if i in best:
+                    found, score = np.append(best[i][0], found), np.append(best[i][1], score)
+                order = np.lexsort((found, -score))[:k]
+                best[i] = found[order], score[order]
+                if len(order) == k:
+                    least[i] = max(least[i], score[order[-1]])
+
+        for batch in batches:
+            for at in range(0, batch.num_rows, per_shard):
+                part = batch.slice(at, per_shard)
+                ids, column = part.column(0).to_numpy(zero_copy_only=False), part.column(1)
+                held.append((ids, column.flatten().to_numpy(zero_copy_only=False).reshape(len(ids), -1).astype(np.float64)))
+                if sum(len(i) for i, _ in held) >= per_shard:
+                    search_shard()
+        if held:
+            search_shard()
+        for at in range(0, len(best), 4096):
+            some = list(best)[at : at + 4096]
+            sizes = [len(best[i][0]) for i in some]
+            yield batch_of(schema, [np.repeat(a.ids[some], sizes), np.concatenate([best[i][0] for i in some]), np.concatenate([best[i][1] for i in some])])
+
+    return vectors.select("vec_id", "embedding").mapInArrow(run, "query_id long, vec_id long, score double")
+
+
+def ranked(found: DataFrame, k: int) -> DataFrame:
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
+def nearest(vectors: DataFrame, queries: DataFrame, k: int = 20, codes: Codes | None = None, per_shard: int = 65_536, per_pass: int = 16_384, first: int = 8) -> DataFrame:
+    """(query_id, rank, vec_id, score): up to k nearest by inner product, ties to the smaller id, the query's own row left out.
+
+    `vectors` must be stored. Queries are sent in passes of about `per_pass`, which bounds the broadcast; each pass searches
+    one vector in `first` by a hash of the id, and then the others, where they are read. Of repeated rows with one id each
+    counts. Vectors of another length than the first sampled take no part. An empty table gives an empty result.
+    """
+    spark = vectors.sparkSession
+    codes = learn(vectors, k=k, n=vectors.count()) if codes is None else codes
+    vectors = vectors.where(F.size("embedding") == len(codes.mean))
+    queries = queries.where(F.size("embedding") == len(codes.mean)).select("vec_id", "embedding")
+    early = F.pmod(F.xxhash64("vec_id", F.lit(1)), F.lit(first)) == 0
+    some = vectors.where(early).repartition(max(1, -(-vectors.count() // (first * per_shard))))
+    passes = max(1, -(-queries.count() // per_pass))
+    done = spark.createDataFrame([], "query_id long, vec_id long, score double")
+    for i in range(passes):
+        rows = queries.where(F.pmod(F.xxhash64("vec_id", F.lit(2)), F.lit(passes)) == i).dropDuplicates(["vec_id", "embedding"]).toArrow()
+        if not rows.num_rows:
+            continue
+        ids = rows["vec_id"].to_numpy()
+        asked = Asked(ids, matrix(rows["embedding"].to_pylist()), np.full(len(ids), -np.inf))
+        found = materialize(ranked(shard_nearest(some, spark.sparkContext.broadcast(asked), codes, k, per_shard), k))
+        known = found.where(F.col("rank") == k).select("query_id", "score").toArrow()
+        score = dict(zip(known["query_id"].to_pylist(), known["score"].to_pylist(), strict=True))
+        asked.least = np.array([score.get(q, -np.inf) for q in ids.tolist()])
+        rest = shard_nearest(vectors.where(~early), spark.sparkContext.broadcast(asked), codes, k, per_shard)
+        done = done.union(found.select("query_id", "vec_id", "score")).union(rest)
+    return ranked(done, k)
+
+
 def nearest_documents(embeddings: DataFrame, every: int = 20, k: int = 20) -> DataFrame:
     """Queries are the rows whose id is divisible by `every`."""
     v = materialize(usable(embeddings))

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline
 from gridtop.llm import ann, bm25, packing, quality, simhash, toxicity
-from gridtop.llm.common import largest, table
+from gridtop.llm.common import largest, materialize, table
 from gridtop.llm.components import components
 from gridtop.llm.queries import ORACLES, QUERIES
 
@@ -310,6 +310,28 @@ def test_probing_finds_every_code():
     for q in codes[:10]:
         want = np.flatnonzero(np.bitwise_count(codes ^ q).sum(1) <= 22)
         assert sorted(index.within(q, 22)) == want.tolist()
+    assert ann.thresholds(22, 4) == [5, 5, 5, 4] and ann.thresholds(2, 4) == [0, 0, 0, -1]
+
+
+def test_nearest_by_passes(spark):
+    """Small shards and passes find the same; repeated rows don't crash it."""
+    rng = np.random.default_rng(3)
+    x = rng.standard_normal((40, 16))[rng.integers(0, 40, 600)] + 0.05 * rng.standard_normal((600, 16))
+    rows = [(i, [float(c) for c in v]) for i, v in enumerate(x)]
+    v = materialize(ann.usable(spark.createDataFrame([*rows, rows[7], rows[20]], "vec_id long, embedding array<double>")))
+    codes = ann.learn(v, k=5, n=602)
+    runs = [sorted(map(tuple, ann.nearest(v, v.where("vec_id % 20 = 0"), 5, codes, per_shard=n, per_pass=m).collect())) for n, m in ((65_536, 16_384), (65_536, 9))]
+    assert runs[0] == runs[1] and len({r[0] for r in runs[0]}) == 30
+    few = ann.nearest(v, v.where("vec_id % 20 = 0"), 5, codes, per_shard=50)
+    assert few.count() == len(runs[0])
+
+
+def test_probing_prunes_where_vectors_cluster():
+    rng = np.random.default_rng(5)
+    x = np.repeat(rng.standard_normal((400, 32)), 25, axis=0) + 0.1 * rng.standard_normal((10_000, 32))
+    codes = ann.Codes(x.mean(0) * 0, np.linalg.qr(rng.standard_normal((64, 64)))[0][:32], 14).of(x)
+    index = ann.Index.build(codes)
+    assert np.mean([index.probed(q, 14).mean() for q in codes[:50]]) < 0.2
 
 
 # --- quality ----------------------------------------------------------------------------------------------------------
