@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Lookup, batch_of, doc_texts, held_out, largest, materialize, slices
+from .common import Lookup, batch_of, doc_texts, held_out, materialize, slices
 
 # Bytes that part words: ASCII but for letters. Bytes of other letters stay.
 LETTERS = bytes(c if 0x61 <= c <= 0x7A or c >= 0x80 else 0x20 for c in range(256))
@@ -78,20 +78,48 @@ def word_counts(docs: DataFrame, lang: Column, train: Column) -> DataFrame:
     return rows.mapInArrow(run, "lang string, word binary, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
 
 
-def train(docs: DataFrame, trainable: Column, most_words: int = 60_000, most_grams: int = 60_000, gram: int = 4, most_langs: int = 256) -> Model:
-    """Counts cover all training documents; the model keeps at most the `most_words` commonest words and `most_grams`
-    commonest n-grams (those tied at the end go), and `most_langs` languages, which bounds what is broadcast."""
+def share(tokens: int, least: int = 30_000, steepness: float = 2.0) -> int:
+    """Words, or n-grams, that a language keeps: `least` and `steepness` times the root of what was counted for it, so that
+    it grows with the text as vocabularies do, and no language pushes out another."""
+    return least + int(steepness * math.sqrt(tokens))
+
+
+def commonest(counts: DataFrame, key: str, most: dict[str, int]) -> DataFrame:
+    """(key, by): counts by language of every key that is among the `most` commonest of some language.
+
+    Keys of about one count (a hundredth apart) come in or stay out together. A few thousand counts a language reach the
+    driver. `counts` must be stored.
+    """
+    spark = counts.sparkSession
+    size = F.floor(F.log("n") * 100).cast("int")
+    ranks: dict[str, list] = {}
+    for r in counts.groupBy("lang", size.alias("size")).agg(F.count("*").alias("n")).collect():
+        ranks.setdefault(r["lang"], []).append((r["size"], r["n"]))
+    least = []
+    for lang, room in most.items():
+        low = 1 << 30
+        for at, n in sorted(ranks.get(lang, []), reverse=True):
+            room -= n
+            if room < 0:
+                break
+            low = at
+        least.append((lang, low))
+    kept = counts.withColumn("size", size).join(F.broadcast(spark.createDataFrame(least, "lang string, least int")), "lang").where("size >= least").select(key).distinct()
+    return counts.where(F.col("lang").isin(list(most))).join(kept, key).groupBy(key).agg(F.collect_list(F.struct("lang", "n")).alias("by"))
+
+
+def train(docs: DataFrame, trainable: Column, gram: int = 4, most_langs: int = 4096, least: int = 30_000) -> Model:
+    """Counts cover all training documents; the model keeps `share` words and n-grams of each language.
+
+    Labels beyond the `most_langs` commonest aren't learned. Null texts and languages teach nothing; without training text the
+    model knows no language.
+    """
     counts = materialize(word_counts(docs, F.col("lang"), trainable))
     total = {r["lang"]: (r["n"], r["v"]) for r in counts.groupBy("lang").agg(F.sum("n").alias("n"), F.count("*").alias("v")).orderBy(F.desc("n"), "lang").limit(most_langs).collect()}
     langs = sorted(total)
     if not langs:
         return Model([], {}, {}, np.zeros((0, 0)), gram, 0.0)
-
-    def top(df: DataFrame, key: str, most: int) -> DataFrame:
-        known = df.where(F.col("lang").isin(langs))
-        best = materialize(known.groupBy(key).agg(F.sum("n").alias("all"), F.collect_list(F.struct("lang", "n")).alias("by")).where("all > 1"))
-        least = largest(best, "all", most + 1)
-        return best.where(F.col("all") > (least if best.count() > most else 0)).select(key, "by")  # <= most rows, whatever the ties
+    room = {name: share(n, least) for name, (n, _) in total.items()}
 
     schema = pa.schema([("lang", pa.string()), ("g", pa.string()), ("n", pa.int64())])
 
@@ -105,7 +133,7 @@ def train(docs: DataFrame, trainable: Column, most_words: int = 60_000, most_gra
             for name, c in seen.items():
                 yield batch_of(schema, [[name] * len(c), list(c), list(c.values())])
 
-    by_gram = counts.select("lang", "word", "n").mapInArrow(cut, "lang string, g string, n long").groupBy("lang", "g").agg(F.sum("n").alias("n"))
+    by_gram = materialize(counts.select("lang", "word", "n").mapInArrow(cut, "lang string, g string, n long").groupBy("lang", "g").agg(F.sum("n").alias("n")))
     at = {name: i for i, name in enumerate(langs)}
 
     def table(rows, floor_of) -> dict:
@@ -118,8 +146,8 @@ def train(docs: DataFrame, trainable: Column, most_words: int = 60_000, most_gra
         return out
 
     size = np.array([total[name][0] for name in langs], float)
-    word_rows = [(bytes(r["word"]), r["by"]) for r in top(counts, "word", most_words).collect()]
-    gram_rows = [(r["g"], r["by"]) for r in top(by_gram, "g", most_grams).collect()]
+    word_rows = [(bytes(r["word"]), r["by"]) for r in commonest(counts, "word", room).collect()]
+    gram_rows = [(r["g"], r["by"]) for r in commonest(by_gram, "g", room).collect()]
     per = np.zeros(len(langs))
     for g, by in gram_rows:
         if len(g) == 1:

@@ -2,6 +2,7 @@
 
 import base64
 import hashlib
+import math
 import random
 import re
 import zlib
@@ -290,6 +291,59 @@ def test_language_held_out(spark, sf_dir):
     assert np.mean([r["lang"] == r["lang_pred"] for r in out]) >= 0.97
 
 
+def brute_language(rows, gram=4):
+    """Predictions by plain loops, where no language has more words than its share."""
+    words = lambda t: re.findall("[a-z\x80-\U0010ffff]+", (t or "").lower())
+    learn = [(t, lang) for d, t, lang in rows if lang is not None and zlib.crc32(str(d).encode()) % 3 != 1]
+    langs = sorted({lang for t, lang in learn if words(t)})
+    seen, grams = defaultdict(Counter), defaultdict(Counter)
+    for t, lang in learn:
+        for w in words(t):
+            seen[lang][w] += 1
+            for g in [f" {w} "[e - n : e] for n in range(1, gram + 1) for e in range(max(2, n), len(w) + 3)]:
+                grams[lang][g] += 1
+    size = {x: sum(seen[x].values()) for x in langs}
+    per = {x: max(size[x], sum(n for g, n in grams[x].items() if len(g) == 1)) for x in langs}
+    floor = -math.log(max(max(size.values()), 2))
+    out = {}
+    for d, t, _ in rows:
+        total = np.zeros(len(langs))
+        for w in words(t):
+            if any(w in seen[x] for x in langs):
+                total += [math.log((seen[x][w] + 0.05) / (size[x] + 1)) for x in langs]
+                continue
+            found = []
+            for e in range(2, len(w) + 3):
+                g = next((g for n in range(min(gram, e), 0, -1) if any((g := f" {w} "[e - n : e]) in grams[x] for x in langs)), None)
+                if g is not None:
+                    found.append([math.log((grams[x][g] + 0.05) / (per[x] + 1)) for x in langs])
+            total += np.mean(found, axis=0) if found else floor
+        if not words(t):
+            out[d] = ("und", 0.0)
+            continue
+        mean = total / len(words(t))
+        p = np.exp((mean - mean.max()) * min(len(words(t)), 20))
+        out[d] = (langs[int(mean.argmax())], 1 / p.sum())
+    return out
+
+
+def test_language_against_brute_force(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents").where("doc_id % 2 = 0")
+    want = brute_language([(r["doc_id"], r["text"], r["lang"]) for r in docs.collect()])
+    got = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in langid.predict_documents(docs).collect()}
+    assert {d: x for d, (x, _) in got.items()} == {d: x for d, (x, _) in want.items()}
+    assert all(got[d][1] == pytest.approx(want[d][1], abs=1e-9) for d in want)
+
+
+def test_each_language_has_its_share(spark):
+    """The commonest of each language stay; a large language pushes out no other."""
+    rows = [("big", f"b{i}", 1000 - i) for i in range(300)] + [("small", f"s{i}", 30 - i) for i in range(20)] + [("small", "b299", 1)]
+    df = spark.createDataFrame(rows, "lang string, word string, n long")
+    got = {r["word"]: {x["lang"]: x["n"] for x in r["by"]} for r in langid.commonest(df, "word", {"big": 100, "small": 20}).collect()}
+    assert {f"s{i}" for i in range(20)} <= set(got) and "b0" in got and "b299" not in got and sum(w[0] == "b" for w in got) <= 100
+    assert langid.share(10**12) > langid.share(10**6) > langid.share(0) == 30_000
+
+
 def test_language_learns_from_training_rows_only(spark):
     """Languages of held-out rows are never learned."""
     rows = [(i, "alpha beta gamma", "xx" if zlib.crc32(str(i).encode()) % 3 == 1 else "yy") for i in range(30)]
