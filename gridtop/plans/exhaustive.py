@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions.boxes import ordering, prefix_greedy, ranked
 from ..functions.scores import SCORES
@@ -52,13 +53,16 @@ def score_boxes(grid: DataFrame, spec: GridSpec, q: BoxQuery, incremental: bool
 
     Plain: each cell goes to the boxes that hold it, n * volume rows before the partial aggregation. Incremental, for
     functions that allow subtraction: along the longest side a cell only enters one box and leaves another, so there are
-    2 * n * volume / side rows, and running sums give runs of starts with a constant score.
+    2 * n * volume / side rows, and running sums give runs of starts with a constant score. Attrs of type DOUBLE are summed
+    box by box all the same: a running sum would carry the rounding errors of cells long gone. Chunk kernels slide over them
+    without subtraction. Sums of whole numbers beyond 64 bits raise Spark's overflow error.
     """
     q.validate(spec)
     df = prepared(grid, spec, q)
     sides = list(zip(spec.dims, q.size, strict=True))
     can_slide = SCORES[q.score].slide and all(fn in ("sum", "avg", "count") for fn, _ in (q.condition.aggregates() if q.condition else []))
-    if not (incremental and can_slide):
+    drifts = any(isinstance(df.schema[a].dataType, (T.DoubleType, T.FloatType)) for a in needed(q))
+    if not (incremental and can_slide) or drifts:
         return having(explode_starts(df, spec, q, sides).groupBy(*spec.starts).agg(*aggregates(q)), q)
     minor, w = max(reversed(sides), key=lambda s: s[1])
     others = [(d, s) for d, s in sides if d is not minor]

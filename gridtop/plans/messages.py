@@ -26,7 +26,7 @@ from ..spec import Answer, BoxQuery, GridSpec
 from .chunks import columns_of, kernel_input, score_type
 from .density import estimate_density
 from .progressive import RunMetrics
-from .tiles import build_tiles, with_ceiling
+from .tiles import as_double, build_tiles, with_ceiling
 
 
 class MessageRun:
@@ -41,7 +41,8 @@ class MessageRun:
         tiles = build_tiles(grid.where(q.cell_filter) if q.cell_filter else grid, spec, q.measure)
         density = estimate_density(tiles, spec, q.size) if bound == "chunk" else None
         named = lambda df: df.withColumn("group_id", F.pmod(F.xxhash64("chunk_id"), F.lit(groups)).cast("int"))
-        self.tiles = materialize(named(with_ceiling(tiles, spec, q, bound, density).select("chunk_id", *(f"t_{d.name}" for d in spec.dims), F.col("ceiling").cast("double").alias("ceiling"))))
+        table = with_ceiling(tiles, spec, q, bound, density)
+        self.tiles = materialize(named(table.select("chunk_id", *(f"t_{d.name}" for d in spec.dims), as_double(table).alias("ceiling"))))
         self.metrics.build_s = time.perf_counter() - t
         t = time.perf_counter()
         self.cells = materialize(with_halo(kernel_input(grid, spec, q), spec, [w - 1 for w in q.size], "both").repartition("chunk_id").sortWithinPartitions("chunk_id"))  # so that row groups of other chunks are skipped

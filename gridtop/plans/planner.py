@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from dataclasses import replace
+
+from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 
+from ..functions.boxes import greedy, ordering
 from ..spec import BoxQuery, GridSpec
 from .exhaustive import exhaustive_topk, score_boxes
 from .progressive import progressive_topk
@@ -29,22 +32,21 @@ def run(method: str, grid: DataFrame, spec: GridSpec, q: BoxQuery, **options) ->
 
 
 def visited_share(grid: DataFrame, spec: GridSpec, q: BoxQuery, warm: int = 16) -> float:
-    """The share of tiles that can't be ruled out: their ceiling reaches the k-th best score of boxes around the `warm`
-    best tiles. A lower bound of the true k-th score gives an upper bound of what the progressive method visits."""
+    """About the share of tiles that can't be ruled out: those whose ceiling reaches the k-th answer among the boxes around
+    the best tiles. In overlap mode this bounds the true share from above; in disjoint mode it's an estimate, since a
+    better box may hide several of these. It only chooses the method; answers don't depend on it."""
     if q.order == "asc":
         return 1.0
     tiles = with_ceiling(build_tiles(grid, spec, q.measure), spec, q)
     best = tiles.orderBy(F.desc("ceiling")).limit(warm).collect()
-    if not best:
-        return 0.0
-    from dataclasses import replace
-
-    scores = []
+    found: dict[tuple, Row] = {}
     for t in best[:4]:
         near = {d.name: (t[f"lo_{d.name}"] - w + 1, t[f"hi_{d.name}"]) for d, w in zip(spec.dims, q.size, strict=True)}
-        scores += [r["score"] for r in score_boxes(grid, spec, replace(q, within=near), True).orderBy(F.desc("score")).limit(q.k).select("score").collect()]
-    if len(scores) < q.k:
-        return 1.0
-    bound = sorted(scores, reverse=True)[q.k - 1] if q.mode == "overlap" else min(sorted(scores, reverse=True)[: q.k])
-    n, hit = tiles.agg(F.count("*"), F.count_if(F.col("ceiling") >= bound)).first()
+        for r in score_boxes(grid, spec, replace(q, within=near), True).orderBy(*ordering(spec)).limit(q.k * (4 if q.mode == "disjoint" else 1)).collect():
+            found[tuple(r[s] for s in spec.starts)] = r
+    rows = sorted(found.values(), key=lambda r: (-r["score"], *(r[s] for s in spec.starts)))
+    chosen = greedy(rows, spec, q.size, q.k) if q.mode == "disjoint" else rows[: q.k]
+    if len(chosen) < q.k:
+        return 1.0 if best else 0.0
+    n, hit = tiles.agg(F.count("*"), F.count_if(F.col("ceiling") >= chosen[-1]["score"])).first()
     return hit / n

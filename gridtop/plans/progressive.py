@@ -23,7 +23,7 @@ from ..sources.tables import materialize
 from ..spec import Answer, BoxQuery, Dim, GridSpec, ResourceGuardError
 from .chunks import columns_of, kernel_input, score_type, start_columns
 from .density import estimate_density
-from .tiles import build_tiles, with_ceiling
+from .tiles import as_double, build_tiles, with_ceiling
 
 
 @dataclass
@@ -43,8 +43,8 @@ class RunMetrics:
 
 
 def tile_rows_by_chunk(tiles: DataFrame, spec: GridSpec, size) -> DataFrame:
-    """(chunk_id, t_*, ceiling): each tile beside every chunk in which a box that meets it can start."""
-    out = tiles.select(*(f"t_{d.name}" for d in spec.dims), F.col("ceiling").cast("double").alias("ceiling"))
+    """(chunk_id, t_*, ceiling): each tile, its ceiling a DOUBLE, beside every chunk in which a box that meets it can start."""
+    out = tiles.select(*(f"t_{d.name}" for d in spec.dims), "ceiling")
     names = []
     for d, w in zip(spec.dims, size, strict=True):
         begin = F.col(f"t_{d.name}") * d.tile
@@ -82,7 +82,8 @@ class ProgressiveRun:
         self.metrics.build_s = clock() - t
         t = clock()
         density = estimate_density(table, spec, q.size) if bound == "chunk" else None
-        self.tiles = materialize(with_ceiling(table, spec, q, bound, density).withColumn("ceiling", F.col("ceiling").cast("double")))
+        bounded = with_ceiling(table, spec, q, bound, density)
+        self.tiles = materialize(bounded.withColumn("ceiling", as_double(bounded)))
         if bound == "max":
             self.metrics.build_s += clock() - t
         else:
@@ -111,7 +112,7 @@ class ProgressiveRun:
         shares, done, size = [], 0, first
         while done + size < n and len(shares) < 200:
             done += size
-            shares.append(1 - done / n)
+            shares.append(1 - (done - 1) / n)
             size = max(size + 1, int(size * growth))
         lows = self.tiles.agg(F.percentile_approx("ceiling", shares, 100_000)).first()[0] if shares else []
         lows = sorted(set(lows), reverse=True)
@@ -208,7 +209,7 @@ def tilewise(grid: DataFrame, spec: GridSpec, q: BoxQuery, bound: str = "max", s
 
     one = F.lit(0).alias("one")
     cells = kernel_input(grid, spec, q).select(one, "*")
-    rows = table.select(one, *keys, F.col("ceiling").cast("double").alias("ceiling"))
+    rows = table.select(one, *keys, as_double(table).alias("ceiling"))
     return cells.groupBy("one").cogroup(rows.groupBy("one")).applyInPandas(run, f"rank int, {start_columns(spec)}, score {score_type(grid, q)}, n_cells long, tiles_visited long, boxes_scored long")
 
 

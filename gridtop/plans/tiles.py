@@ -57,6 +57,15 @@ def with_ceiling(tiles: DataFrame, spec: GridSpec, q: BoxQuery, bound: str = "ma
     return out.withColumn("ceiling", by_count).drop("maxcount", "maxsum")
 
 
+def as_double(table: DataFrame):
+    """The table's ceiling as DOUBLE, no lower than any score it bounds: whole numbers beyond 2**53 are rounded up, and
+    ceilings of DOUBLE measures leave room for the rounding errors of a sum."""
+    d = F.col("ceiling").cast("double")
+    if table.schema["ceiling"].dataType.typeName() in ("double", "float"):
+        return d + F.abs(d) * F.lit(1e-12)
+    return F.when(F.abs(d) >= F.lit(2.0**53), d + F.abs(d) * F.lit(2.0**-51)).otherwise(d)
+
+
 def sound(tiles: DataFrame, fn: str) -> bool:
     """Whether cell counts may bound the score: always for count, for sum if all values are above 0."""
     if fn == "count":

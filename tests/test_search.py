@@ -4,6 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from gridtop.functions import kernel
 from gridtop.functions.boxes import clear_of, prefix_greedy
 from gridtop.functions.scores import SCORES, ScoreFn, quantile
 from gridtop.plans.density import estimate_density, tile_windows, window_size
@@ -17,7 +18,7 @@ from gridtop.sources import layout
 from gridtop.sources.grids import GRIDS, infer_spec, planted_grid, synthetic_grid, table_grid
 from gridtop.spec import BoxCondition, BoxQuery, Dim, GridSpec, ResourceGuardError
 
-from .test_kernel import TRACE, brute
+from .test_kernel import TRACE, brute, spec_of, tiles_of
 
 
 def frame(spark, a, mask=None, tile=None, chunk=None, more=None):
@@ -81,6 +82,10 @@ def test_boxes_larger_than_chunks(spark, chunk):
     assert rows_of(progressive_topk(g, spec, q, protocol="messages", groups=2)) == want
 
 
+def cells_arrays(a):
+    return np.argwhere(np.ones(a.shape, bool)), {"v": a.ravel()}
+
+
 def test_conditions(spark):
     g, spec = frame(spark, TRACE, tile=(2, 3), chunk=(4, 6))
     q = BoxQuery(1, (2, 2), "sum", "v", BoxCondition("avg", "tens", ">", 30), "disjoint")
@@ -135,6 +140,68 @@ def test_answers_are_final_and_early(spark):
     assert [a.score for a in got] == sorted((a.score for a in got), reverse=True) and len(whole.metrics.delays()) == len(got) - 1
 
 
+def test_doubles_do_not_drift(spark):
+    """Cells of 1e16 beside cells of 0.1: a running sum would carry the large ones' rounding errors into later boxes."""
+    rng = np.random.default_rng(0)
+    a = np.round(rng.random((12, 12)), 3)
+    a[:, :3] = 1e16
+    spec = spec_of(a.shape, (3, 3), (6, 6))
+    g = spark.createDataFrame([(int(i), int(j), float(a[i, j])) for i, j in np.argwhere(a > -1)], "d_x0 long, d_x1 long, v double")
+    q = BoxQuery(5, (2, 2), "sum", "v", mode="disjoint", within={"x1": (4, 9)})
+    want = [(a[i : i + 2, j : j + 2].sum(), (i, j)) for i in range(11) for j in range(4, 10)]
+    top = max(want)[0]
+    runs = [exhaustive_topk(g, spec, q), exhaustive_topk(g, spec, q, incremental=True), exhaustive_topk(g, spec, q, True, True), progressive_topk(g, spec, q), progressive_topk(g, spec, q, protocol="tilewise"), progressive_topk(g, spec, q, protocol="messages", groups=2)]
+    found = [rows_of(r) for r in runs]
+    assert all([b for _, b, _ in f] == [b for _, b, _ in found[0]] for f in found)
+    assert all(f[0][0] == pytest.approx(top, rel=1e-12) and [s for s, *_ in f] == pytest.approx([s for s, *_ in found[0]], rel=1e-12) for f in found)
+
+
+def test_sums_beyond_64_bits_are_refused(spark):
+    a = np.full((4, 4), 1 << 61)
+    g, spec = frame(spark, a, tile=(2, 2), chunk=(4, 4))
+    q = BoxQuery(1, (2, 2), "sum", "v")
+    for run_it in (lambda: exhaustive_topk(g, spec, q).collect(), lambda: exhaustive_topk(g, spec, q, False, True).collect(), lambda: progressive_topk(g, spec, q).collect()):
+        with pytest.raises(Exception, match="(?i)overflow|64 bits"):
+            run_it()
+    exact = (1 << 53) + 1  # whole numbers that no double holds
+    b = np.full((4, 4), 3)
+    b[1, 1] = exact
+    g, spec = frame(spark, b, tile=(2, 2), chunk=(4, 4))
+    assert rows_of(progressive_topk(g, spec, BoxQuery(1, (1, 1), "sum", "v")))[0][:2] == (exact, (1, 1))
+
+
+def test_tiles_that_are_not_visited_are_not_scored(spark, monkeypatch):
+    """Counted where boxes are computed: one hot spot, so most boxes are never looked at."""
+    a = np.ones((60, 60), np.int64)
+    a[30:33, 30:33] = 1000
+    mask = np.ones(a.shape, bool)
+    spec = spec_of(a.shape, (5, 5))
+    q = BoxQuery(1, (3, 3), "sum", "v", mode="disjoint")
+    keys, ceil = tiles_of(a, mask, spec, q)
+    done = []
+    plain = kernel.box_scores
+    monkeypatch.setattr(kernel, "box_scores", lambda *x: done.append(1) or plain(*x))
+    s = kernel.ChunkSearch(spec, q, *cells_arrays(a), keys, ceil)
+    assert not done
+    assert [h.start for h in kernel.tile_loop(s)] == [(30, 30)]
+    assert len(done) == s.counters.tiles_visited == 1 and s.counters.boxes_scored == 49
+    g, _ = frame(spark, a, tile=(5, 5), chunk=(20, 20))
+    gspec = spec_of(a.shape, (5, 5), (20, 20))
+    r = ProgressiveRun(g, gspec, q, first=1, growth=1.01, track=True)
+    assert [x.start for x in r] == [(30, 30)] and r.metrics.boxes_scored == 49
+    m = MessageRun(g, gspec, q, groups=3)
+    assert [x.start for x in m] == [(30, 30)] and m.metrics.boxes_scored < 58 * 58 and m.metrics.chunks_read < 9  # chunks of a group that holds the spot stay unread
+
+
+def test_auto_choice_counts_boxes_once(spark):
+    """Boxes around neighbouring tiles repeat; the k-th answer is taken over distinct ones."""
+    a = np.ones((20, 20), np.int64)
+    a[10, 10] = 100
+    g, spec = frame(spark, a, tile=(2, 2), chunk=(20, 20))
+    assert visited_share(g, spec, BoxQuery(4, (2, 2), "sum", "v")) < 0.1
+    assert visited_share(g, spec, BoxQuery(5, (2, 2), "sum", "v", mode="disjoint")) > 0.9
+
+
 def test_tilewise_counts_and_guard(spark):
     g, spec = frame(spark, TRACE, tile=(2, 3), chunk=(6, 6))
     q = BoxQuery(2, (2, 2), "sum", "v", mode="disjoint")
