@@ -10,7 +10,7 @@ from ..functions.scores import ScoreFn
 from ..plans.exhaustive import score_boxes, topk
 from ..plans.tiles import build_tiles, owner_tile, tile_argmax, touched_tiles, with_ceiling
 from ..sources import layout
-from ..sources.grids import cells_spec_check, duckdb_cells, synthetic_grid, table_grid
+from ..sources.grids import DuckSql, cells_spec_check, duckdb_cells, synthetic_grid, synthetic_sql, table_grid
 from ..sources.tables import new_path, read_table
 from ..spec import BoxQuery
 from . import ops
@@ -48,7 +48,7 @@ def op_scan(spark, d):
     return read_table(spark, d, "lineitem", ["l_orderkey", "l_suppkey", "l_quantity"]).where("l_quantity > 45")
 
 
-@op()
+@op(synthetic_sql(DuckSql, (60, 60)))
 def op_synthetic(spark, d):
     return synthetic_grid(spark, (60, 60))[0]
 
@@ -225,9 +225,9 @@ def op_join_semi(spark, d):
     return read_table(spark, d, "customer", ["c_custkey"]).join(read_table(spark, d, "orders").where("o_totalprice > 400000"), F.col("c_custkey") == F.col("o_custkey"), "left_semi")
 
 
-@op("select c_custkey from customer where c_custkey not in (select o_custkey from orders)")
+@op("select c_custkey from customer where c_custkey not in (select o_custkey from orders where o_totalprice > 300000)")
 def op_join_anti(spark, d):
-    return read_table(spark, d, "customer", ["c_custkey"]).join(read_table(spark, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left_anti")
+    return read_table(spark, d, "customer", ["c_custkey"]).join(read_table(spark, d, "orders").where("o_totalprice > 300000"), F.col("c_custkey") == F.col("o_custkey"), "left_anti")
 
 
 @op(f"select d_supp, d_week, a.rev as now, b.rev as before from ({G1}) a left join (select d_supp, d_week + 1 as d_week, rev from ({G1}) x) b using (d_supp, d_week)")

@@ -58,3 +58,34 @@ def chunk_scores(grid: DataFrame, spec: GridSpec, q: BoxQuery, sliding: bool = T
         return box_frame(spec, got, keep).assign(chunk_id=chunk)[["chunk_id", *spec.starts, "score", "n_cells"]]
 
     return cells.groupBy("chunk_id").applyInPandas(run, f"chunk_id long, {start_columns(spec)}, score {score_type(grid, q)}, n_cells long")
+
+
+def balanced_scores(grid: DataFrame, spec: GridSpec, q: BoxQuery, cuts: dict[str, list[int]], sliding: bool = True) -> DataFrame:
+    """(chunk_id, s_*, score, n_cells) of qualifying boxes over irregular chunks, such as layout.balanced_cuts gives.
+
+    A chunk owns the boxes that start in it. A cell goes to its own chunk and to those before it whose boxes reach it.
+    """
+    q.validate(spec)
+    df, at = kernel_input(grid, spec, q), F.lit(0).cast("long")
+    for d, w in zip(spec.dims, q.size, strict=True):
+        points = cuts[d.name]
+        number = lambda c, points=points: sum((F.when(c >= p, 1).otherwise(0) for p in points), F.lit(0))
+        df = df.withColumn(f"__c_{d.name}", F.explode(F.sequence(number(F.col(d.cell) - (w - 1)), number(F.col(d.cell)))))
+        at = at * (len(points) + 1) + F.col(f"__c_{d.name}")
+    edges = [[d.lo, *cuts[d.name], d.hi + 1] for d in spec.dims]
+    legal = [q.start_range(d, w) for d, w in zip(spec.dims, q.size, strict=True)]
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        chunk = rest = int(pdf["chunk_id"].iloc[0])
+        lo, hi = [], []
+        for e, (first, last) in zip(reversed(edges), reversed(legal), strict=True):
+            rest, i = divmod(rest, len(e) - 1)
+            lo.insert(0, max(e[i], first))
+            hi.insert(0, min(e[i + 1] - 1, last))
+        got = chunk_boxes(spec, q, 0, pdf[spec.cells].to_numpy(), columns_of(pdf, q), sliding, region=(lo, hi))
+        if got is None or not len(got.score):
+            return pd.DataFrame({c: [] for c in ("chunk_id", *spec.starts, "score", "n_cells")})
+        return box_frame(spec, got, slice(None)).assign(chunk_id=chunk)[["chunk_id", *spec.starts, "score", "n_cells"]]
+
+    cells = df.withColumn("chunk_id", at).drop(*(f"__c_{d.name}" for d in spec.dims))
+    return cells.groupBy("chunk_id").applyInPandas(run, f"chunk_id long, {start_columns(spec)}, score {score_type(grid, q)}, n_cells long")

@@ -36,7 +36,7 @@ class MessageRun:
         self.spark, self.kind = grid.sparkSession, score_type(grid, q)
         self.metrics = RunMetrics()
         self.requests = self.replies = self.announcements = 0
-        self.reply_bytes = 0
+        self.reply_bytes = self.announced_bytes = 0
         t = time.perf_counter()
         tiles = build_tiles(grid.where(q.cell_filter) if q.cell_filter else grid, spec, q.measure)
         density = estimate_density(tiles, spec, q.size) if bound == "chunk" else None
@@ -155,6 +155,7 @@ class MessageRun:
             self.seam_copies += sum(b[0] == start for b in bids) - 1
             self.taken.append(start)
             self.announcements += self.groups - 1
+            self.announced_bytes += (self.groups - 1) * len(pickle.dumps((start, score, count)))
             self.metrics.times.append(time.perf_counter())
             same = (lambda b: b[0] == start) if self.q.mode == "overlap" else (lambda b: overlaps(b[0], start, self.q.size))
             asked = [g for g, b in self.best.items() if b is not None and same(b)]

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..spec import Dim, GridSpec
-from .tables import read_table
+from .tables import materialize, read_table
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
@@ -139,12 +139,15 @@ def infer_spec(grid: DataFrame, dims: list[tuple], attrs: tuple[str, ...] = ())
     return GridSpec(tuple(made), attrs)
 
 
-def table_grid(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, GridSpec]:
-    """A grid of GRIDS as (cells, spec)."""
+def table_grid(spark: SparkSession, sf_dir: str, name: str, store: list[str] | None = None) -> tuple[DataFrame, GridSpec]:
+    """A grid of GRIDS as (cells, spec). With `store`, cells with these attrs are written once and read from there; else
+    they are a plan over the tables, made anew by each use."""
     g = GRIDS[name]
     text = g.sql(SparkSql)
     used = {t: read_table(spark, sf_dir, t) for t in TABLES if "{" + t + "}" in text}
     cells = spark.sql(text, **used)
+    if store:
+        cells = materialize(cells.select(*g.columns(), *store))
     return cells, infer_spec(cells, list(g.dims), g.attrs)
 
 
@@ -160,24 +163,41 @@ def cells_spec_check(grid: DataFrame, spec: GridSpec) -> DataFrame:
     return grid.agg(F.count("*").alias("n_cells"), F.count_distinct(*spec.cells).alias("n_keys"), F.count_if(~inside).alias("n_outside"))
 
 
-def synthetic_grid(spark: SparkSession, shape: tuple[int, int], blobs: int = 12, seed: int = 1, chunk: int = 1500, tile: int = 10) -> tuple[DataFrame, GridSpec]:
-    """A full 2-D grid: attr1 a mixture of Gaussian bumps plus noise, attr2 uniform 300..1000. Hash-based, so that any
-    partitioning gives the same cells."""
+def noise(at: list[str], salt: int, n: int) -> str:
+    """Whole numbers 0..n-1 from coordinates, by arithmetic that every SQL engine does alike."""
+    mixed = " + ".join(f"{c} * {m}" for c, m in zip(at, (73_856_093, 19_349_663, 83_492_791, 40_503_061), strict=False))
+    return f"((({mixed} + {salt * 6_700_417}) % 1000003) * (({mixed} + {salt * 6_700_417}) % 1000003) % 2147483647 % {n})"
+
+
+def dense_cells(s, shape: tuple[int, ...]) -> str:
+    """Every cell of a box of the given shape, as d_d0, d_d1, ..."""
+    stride, cols = 1, []
+    for i, n in reversed(list(enumerate(shape))):
+        cols.append(f"{s.div('id', stride)} % {n} as d_d{i}")
+        stride *= n
+    return f"(select {', '.join(reversed(cols))} from range({stride}) t(id)) c"
+
+
+def synthetic_sql(s, shape: tuple[int, int], blobs: int = 12, seed: int = 1) -> str:
+    """A mixture of Gaussian bumps plus noise as attr1, and attr2 uniform 300..1000."""
     import random
 
     rng = random.Random(seed)
-    a, b = shape
-    at = spark.range(a * b).select((F.col("id") / b).cast("long").alias("d_d0"), (F.col("id") % b).alias("d_d1"))
-    noise = lambda salt, n: F.pmod(F.xxhash64(F.lit(seed * 1000 + salt), "d_d0", "d_d1"), F.lit(n))
-    v = noise(1, 100)
+    bumps = []
     for _ in range(blobs):
-        x, y, s, h = rng.randrange(a), rng.randrange(b), max(2.0, rng.uniform(0.02, 0.08) * min(a, b)), rng.randrange(300, 900)
-        v = v + F.round(h * F.exp(-((F.col("d_d0") - x) * (F.col("d_d0") - x) + (F.col("d_d1") - y) * (F.col("d_d1") - y)) / (2 * s * s))).cast("long")
-    return at.select("d_d0", "d_d1", v.alias("attr1"), (noise(2, 701) + 300).alias("attr2")), GridSpec((Dim("d0", 0, a - 1, chunk, tile), Dim("d1", 0, b - 1, chunk, tile)), ("attr1", "attr2"))
+        x, y, w, h = rng.randrange(shape[0]), rng.randrange(shape[1]), max(2.0, rng.uniform(0.02, 0.08) * min(shape)), rng.randrange(300, 900)
+        bumps.append(f"cast(round({h:.1e} * exp(-(cast((d_d0 - {x}) * (d_d0 - {x}) + (d_d1 - {y}) * (d_d1 - {y}) as double) / {2 * w * w:.17e}))) as bigint)")
+    at = ["d_d0", "d_d1"]
+    return f"select d_d0, d_d1, {' + '.join([noise(at, seed, 100), *bumps])} as attr1, {noise(at, seed + 500, 701)} + 300 as attr2 from {dense_cells(s, shape)}"
 
 
-def planted_grid(spark: SparkSession, shape: tuple[int, ...], size: tuple[int, ...], planted: int = 30, seed: int = 3, chunk: int = 256, tile: int = 8) -> tuple[DataFrame, GridSpec, list[tuple[int, ...]]]:
-    """A full grid of m dims with disjoint hot boxes: values 500..1000 in these, 0..499 elsewhere (ranges of our own)."""
+def synthetic_grid(spark: SparkSession, shape: tuple[int, int], blobs: int = 12, seed: int = 1, chunk: int = 1500, tile: int = 10) -> tuple[DataFrame, GridSpec]:
+    """A full 2-D grid of `synthetic_sql`; any partitioning gives the same cells."""
+    return spark.sql(synthetic_sql(SparkSql, shape, blobs, seed)), GridSpec(tuple(Dim(f"d{i}", 0, n - 1, chunk, tile) for i, n in enumerate(shape)), ("attr1", "attr2"))
+
+
+def planted_places(shape: tuple[int, ...], size: tuple[int, ...], planted: int, seed: int = 3) -> list[tuple[int, ...]]:
+    """Starts of disjoint boxes, at random."""
     import random
 
     rng, places = random.Random(seed), []
@@ -187,22 +207,17 @@ def planted_grid(spark: SparkSession, shape: tuple[int, ...], size: tuple[int, .
         p = tuple(rng.randrange(0, n - w + 1) for n, w in zip(shape, size, strict=True))
         if not any(all(abs(x - y) < w for x, y, w in zip(p, o, size, strict=True)) for o in places):
             places.append(p)
-    total = 1
-    for n in shape:
-        total *= n
-    df = spark.range(total)
-    rest, cols = F.col("id"), []
-    for i, n in reversed(list(enumerate(shape))):
-        cols.append((rest % n).alias(f"d_d{i}"))
-        rest = F.floor(rest / n)
-    df = df.select(*reversed(cols))
-    names = df.columns
-    hot = F.lit(False)
-    for p in places:
-        here = F.lit(True)
-        for n, x, w in zip(names, p, size, strict=True):
-            here = here & F.col(n).between(x, x + w - 1)
-        hot = hot | here
-    h = F.xxhash64(F.lit(seed), *names)
-    df = df.withColumn("v", F.when(hot, F.pmod(h, F.lit(501)) + 500).otherwise(F.pmod(h, F.lit(500))))
-    return df, GridSpec(tuple(Dim(f"d{i}", 0, n - 1, min(chunk, n), min(tile, n)) for i, n in enumerate(shape)), ("v",)), places
+    return places
+
+
+def planted_sql(s, shape: tuple[int, ...], size: tuple[int, ...], places: list[tuple[int, ...]], seed: int = 3) -> str:
+    """Values 500..1000 in the planted boxes, 0..499 elsewhere (ranges of our own)."""
+    at = [f"d_d{i}" for i in range(len(shape))]
+    hot = " or ".join("(" + " and ".join(f"{c} between {x} and {x + w - 1}" for c, x, w in zip(at, p, size, strict=True)) + ")" for p in places) or "false"
+    return f"select {', '.join(at)}, case when {hot} then {noise(at, seed, 501)} + 500 else {noise(at, seed + 500, 500)} end as v from {dense_cells(s, shape)}"
+
+
+def planted_grid(spark: SparkSession, shape: tuple[int, ...], size: tuple[int, ...], planted: int = 30, seed: int = 3, chunk: int = 256, tile: int = 8) -> tuple[DataFrame, GridSpec, list[tuple[int, ...]]]:
+    """A full grid of m dims with disjoint hot boxes, and where these are."""
+    places = planted_places(shape, size, planted, seed)
+    return spark.sql(planted_sql(SparkSql, shape, size, places, seed)), GridSpec(tuple(Dim(f"d{i}", 0, n - 1, min(chunk, n), min(tile, n)) for i, n in enumerate(shape)), ("v",)), places

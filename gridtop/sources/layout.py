@@ -70,6 +70,24 @@ class ChunkedGrid:
         return self.stored
 
 
+def save_halo(cells: ChunkedGrid, path: str) -> None:
+    """Stores a grid with the halo exchanged so far, for later queries and sessions."""
+    if cells.stored is None:
+        raise ValueError("no halo was exchanged yet")
+    cells.stored.sortWithinPartitions("chunk_id").write.parquet(f"{path}/cells")
+    row = [(cells.spec.to_json(), list(cells.reach), cells.sides)]
+    cells.grid.sparkSession.createDataFrame(row, "spec string, reach array<long>, sides string").coalesce(1).write.parquet(f"{path}/halo")
+
+
+def load_halo(spark: SparkSession, path: str) -> ChunkedGrid:
+    """A stored grid with its halo; queries whose boxes the reach suffices for exchange nothing."""
+    row = spark.read.parquet(f"{path}/halo").first()
+    cells = spark.read.parquet(f"{path}/cells")
+    out = ChunkedGrid(cells.where("NOT is_halo").drop("chunk_id", "is_halo"), GridSpec.from_json(row["spec"]))
+    out.stored, out.reach, out.sides = cells, tuple(row["reach"]), row["sides"]
+    return out
+
+
 def balanced_cuts(grid: DataFrame, spec: GridSpec, parts: int, error: float = 0.001) -> dict[str, list[int]]:
     """Cut points for each dim by which chunks hold about equally many cells: irregular chunking."""
     probs = [i / parts for i in range(1, parts)]

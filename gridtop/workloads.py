@@ -4,20 +4,23 @@ from __future__ import annotations
 
 import time
 from dataclasses import dataclass, replace
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .plans.chunks import chunk_scores
+from .plans.chunks import balanced_scores, chunk_scores
 from .plans.density import estimate_density
-from .plans.exhaustive import score_boxes
+from .plans.exhaustive import score_boxes, topk
 from .plans.messages import MessageRun
 from .plans.planner import run
 from .plans.progressive import ProgressiveRun, progressive_topk, tilewise
+from .plans.sweep import sweep_topk
 from .plans.tiles import build_tiles, load_tiles, save_tiles, visited, with_ceiling
-from .sources.grids import GRIDS, duckdb_cells, planted_grid, synthetic_grid, table_grid
-from .sources.tables import new_path
-from .spec import BoxCondition, BoxQuery, GridSpec
+from .sources.grids import GRIDS, DuckSql, duckdb_cells, planted_grid, planted_places, planted_sql, synthetic_grid, synthetic_sql, table_grid
+from .sources.layout import ChunkedGrid, balanced_cuts, load_halo, save_halo
+from .sources.tables import materialize, new_path
+from .spec import BoxCondition, BoxQuery, GridSpec, ResourceGuardError
 
 
 @dataclass(frozen=True)
@@ -37,7 +40,9 @@ class Workload:
         return BoxQuery(self.k, size, self.score, self.measure, self.condition, self.mode)
 
     def prepare(self, spark: SparkSession, sf_dir: str):
-        grid, spec = table_grid(spark, sf_dir, self.grid)
+        """The query's own columns of the cells, stored once: bounds, tiles, halo and boxes are all made from these."""
+        attrs = [self.measure, *(a for _, a in (self.condition.aggregates() if self.condition else []) if a != "*")]
+        grid, spec = table_grid(spark, sf_dir, self.grid, list(dict.fromkeys(attrs)))
         spec = spec.with_tiles(self.tile) if self.tile else spec
         return grid, spec, self.query(spec)
 
@@ -56,7 +61,6 @@ W: dict[str, Workload] = {
     "w_dims_2": Workload("sales_week", (5, 5), "rev", mode="disjoint"),
     "w_dims_3": Workload("line_week", (2, 5, 5), "rev", mode="disjoint"),
     "w_dims_4": Workload("orders4", (2, 2, 3, 3), "price", mode="disjoint", method="exhaustive+slide"),
-    "w_nodes": Workload("line_week", (1, 20, 20), "rev", mode="disjoint", method="exhaustive+slide"),
     "w_sweep_dense": Workload("sales_week", (5, 5), "qty", mode="disjoint", method="sweep"),
     "w_sweep_sparse": Workload("activity_hour", (5, 12), "val", mode="disjoint", method="sweep"),
     "w_min": Workload("part_shape", (3, 3), "price_avg", "min", method="progressive"),
@@ -184,16 +188,18 @@ select ca * ((select max(d_day) from cells) // 810 + 1) + cb as chunk_id, cast(m
 
 
 def w_overlap_depth(spark, sf_dir):
-    """How many boxes score at least as much as the 10th disjoint answer: the overlap-mode rank at which it appears."""
-    w = W["w_k_10_disjoint"]
+    """How many boxes score at least as much as the 10th, 50th and 90th disjoint answer: the overlap-mode ranks at which
+    these appear."""
+    w = W["w_k_90_disjoint"]
     grid, spec, q = w.prepare(spark, sf_dir)
-    last = run(w.method, grid, spec, q).agg(F.min("score")).first()[0]
-    return score_boxes(grid, spec, q, incremental=True).agg(F.count_if(F.col("score") >= F.lit(last)).alias("depth"))
+    scored = materialize(score_boxes(grid, spec, q, incremental=True))
+    last = topk(scored, spec, q).where(F.col("rank").isin(10, 50, 90)).select("rank", F.col("score").alias("last")).collect()  # three rows
+    return reduce(DataFrame.union, [scored.agg(F.lit(r["rank"]).alias("rank"), F.count_if(F.col("score") >= F.lit(r["last"])).alias("depth")) for r in last])
 
 
 def overlap_depth_sql() -> str:
-    w = W["w_k_10_disjoint"]
-    return f"with a as materialized ({oracle(w)}), {boxes_sql(w)} select count(*) as depth from boxes where score >= (select min(score) from a)"
+    w = W["w_k_90_disjoint"]
+    return f"with a as materialized ({oracle(w)}), {boxes_sql(w)} select rank, (select count(*) from boxes b where b.score >= a.score) as depth from a where rank in (10, 50, 90)"
 
 
 def metrics_row(spark, run_: ProgressiveRun | MessageRun, **more) -> DataFrame:
@@ -206,21 +212,31 @@ def metrics_row(spark, run_: ProgressiveRun | MessageRun, **more) -> DataFrame:
 
 
 def w_delays(spark, sf_dir):
-    """Mean and deviation of the delay between answers, disjoint top-10 of the hot grid, a tile or few at a time."""
-    grid, spec, q = W["w_hot_disjoint"].prepare(spark, sf_dir)
-    r = ProgressiveRun(grid, spec, q, first=4, growth=2, track=True)
-    start = time.perf_counter()
-    n = sum(1 for _ in r)
-    return metrics_row(spark, r, total_s=time.perf_counter() - start, first_s=(r.metrics.times[0] - start) if n else 0.0)
+    """Mean and deviation of the delay between answers, disjoint top-10, with and without sliding, on two grids."""
+    out = []
+    synthetic, sspec = synthetic_grid(spark, (200, 200), chunk=100)
+    grids = {"sales_hot": W["w_hot_disjoint"].prepare(spark, sf_dir), "synthetic": (synthetic, sspec, BoxQuery(10, (20, 20), "avg", "attr1", mode="disjoint"))}
+    for name, (grid, spec, q) in grids.items():
+        for sliding in (True, False):
+            start = time.perf_counter()
+            r = ProgressiveRun(grid, spec, q, sliding=sliding, first=4, growth=2, track=True)
+            n = sum(1 for _ in r)
+            out.append(metrics_row(spark, r, grid=name, sliding=sliding, total_s=time.perf_counter() - start, first_s=(r.metrics.times[0] - start) if n else 0.0))
+    return reduce(DataFrame.unionByName, out)
 
 
 def w_comm(spark, sf_dir):
-    """Messages of the distributed method and their bound 3 (W - 1) k, disjoint top-5 over four worker groups."""
-    w = replace(W["w_hot_disjoint"], k=5)
-    grid, spec, q = w.prepare(spark, sf_dir)
-    r = MessageRun(grid, spec, q, groups=4)
-    n = sum(1 for _ in r)
-    return spark.createDataFrame([(n, r.requests, r.replies, r.announcements, r.messages, 3 * 3 * q.k, r.messages <= 3 * 3 * q.k)], "n_answers int, requests int, replies int, announcements int, messages int, bound int, within boolean")
+    """Messages of the distributed method, their bound 3 (W - 1) k and their bytes, and those of the halo exchanged before:
+    disjoint top-5 of the hot grid and top-10 of the 3-D grid over four worker groups."""
+    rows = []
+    for name, k in (("w_hot_disjoint", 5), ("w_dims_3", 10)):
+        grid, spec, q = replace(W[name], k=k, mode="disjoint").prepare(spark, sf_dir)
+        r = MessageRun(grid, spec, q, groups=4)
+        n = sum(1 for _ in r)
+        halo = r.cells.agg(F.count_if("is_halo")).first()[0] * 8 * (len(spec.dims) + 1)
+        bound = 3 * (r.groups - 1) * q.k
+        rows.append((W[name].grid, n, r.requests, r.replies, r.announcements, r.messages, bound, r.messages <= bound, r.reply_bytes, r.announced_bytes, halo))
+    return spark.createDataFrame(rows, "grid string, n_answers int, requests int, replies int, announcements int, messages int, bound int, within boolean, reply_bytes long, announced_bytes long, halo_bytes long")
 
 
 def w_messages(spark, sf_dir):
@@ -237,24 +253,188 @@ def w_exhaustive_chunked(spark, sf_dir):
     return workload("w_sum_cond_disjoint", "exhaustive+slide", chunked=True)(spark, sf_dir)
 
 
-def w_synth(edge: int, side: int, k: int, condition: bool = False, mode: str = "disjoint"):
-    def query(spark, sf_dir):
-        grid, spec = synthetic_grid(spark, (edge, edge), chunk=max(100, edge // 4))
-        q = BoxQuery(k, (side, side), "avg", "attr1", BoxCondition("avg", "attr2", ">", 500) if condition else None, mode)
-        return progressive_topk(grid, spec, q)
+def w_exhaustive_chunked_overlap(spark, sf_dir):
+    """Each chunk's own ten best, merged."""
+    return workload("w_sum_cond_overlap", "exhaustive+slide", chunked=True)(spark, sf_dir)
 
-    return query
+
+
+
+# --- synthetic grids: dense, so that two window passes give every box in SQL ------------------------------------------
+
+
+def dense_boxes_sql(cells: str, shape: tuple[int, int], size: tuple[int, int], measure: str, condition: BoxCondition | None = None, avg: bool = True) -> str:
+    """CTEs cells and boxes(s_d0, s_d1, score, n_cells) of a full 2-D grid."""
+    attrs = [measure, *([condition.attr] if condition else [])]
+    rows = ", ".join(f"sum({a}) over (partition by d_d1 order by d_d0 rows between current row and {size[0] - 1} following) as {a}" for a in attrs)
+    both = ", ".join(f"cast(sum({a}) over (partition by d_d0 order by d_d1 rows between current row and {size[1] - 1} following) as bigint) as {a}" for a in attrs)
+    n = size[0] * size[1]
+    keep = f"s_d0 <= {shape[0] - size[0]} and s_d1 <= {shape[1] - size[1]}" + (f" and cast({condition.attr} as double) / {n} {condition.op} {condition.value}" if condition else "")
+    score = f"cast({measure} as double) / {n}" if avg else measure
+    return f"cells as materialized ({cells}), strips as materialized (select d_d0, d_d1, {rows} from cells), sums as (select d_d0 as s_d0, d_d1 as s_d1, {both} from strips), boxes as materialized (select s_d0, s_d1, {score} as score, cast({n} as bigint) as n_cells from sums where {keep})"
+
+
+def picks_sql(ctes: str, size: tuple[int, int], k: int, first: str) -> str:
+    """The greedy disjoint choice from CTE boxes; `first` is put before the columns."""
+    cols = "s_d0, s_d1, score, n_cells"
+    parts = [ctes, f"b1 as materialized (select {cols} from boxes)"]
+    for i in range(1, k + 1):
+        parts.append(f"p{i} as materialized (select {i} as rank, {cols} from b{i} order by score desc, s_d0, s_d1 limit 1)")
+        if i < k:
+            parts.append(f"b{i + 1} as materialized (select b.* from b{i} b, p{i} p where abs(b.s_d0 - p.s_d0) >= {size[0]} or abs(b.s_d1 - p.s_d1) >= {size[1]})")
+    return f"(with {', '.join(parts)} select {first} cast(rank as int) as rank, {cols} from (" + " union all ".join(f"select * from p{i}" for i in range(1, k + 1)) + ") x)"
+
+
+SIZES, KS, FULL = (20, 40, 60, 80, 100), (10, 30, 50, 70, 90), BoxCondition("avg", "attr2", ">", 650)
+
+
+def w_synth_sizes(spark, sf_dir):
+    """Disjoint top-10 boxes of sides 20 to 100; one halo, exchanged for the largest side, serves all of them."""
+    grid, spec = synthetic_grid(spark, (300, 300), chunk=100)
+    stored, path, out = ChunkedGrid(materialize(grid), spec), new_path(spark), []
+    stored.ensure_halo((max(SIZES),) * 2, "high")
+    save_halo(stored, path)
+    cells = load_halo(spark, path)
+    for side in SIZES:
+        q = BoxQuery(10, (side, side), "avg", "attr1", mode="disjoint")
+        out.append(ProgressiveRun(cells.grid, spec, q, chunked=cells).frame().select(F.lit(side).alias("side"), "*"))
+    if cells.exchanges:
+        raise AssertionError("the stored halo was not reused")
+    return reduce(DataFrame.union, out)
+
+
+def synth_sizes_sql() -> str:
+    shape = (300, 300)
+    return " union all ".join(f"select * from {picks_sql(dense_boxes_sql(synthetic_sql(DuckSql, shape), shape, (n, n), 'attr1'), (n, n), 10, f'{n} as side,')}" for n in SIZES)
+
+
+def w_synth_k(spark, sf_dir):
+    """Disjoint top-k boxes for growing k."""
+    grid, spec = synthetic_grid(spark, (200, 200), chunk=100)
+    cells, out = ChunkedGrid(materialize(grid), spec), []
+    for k in KS:
+        q = BoxQuery(k, (10, 10), "avg", "attr1", mode="disjoint")
+        out.append(ProgressiveRun(cells.grid, spec, q, chunked=cells).frame().select(F.lit(k).alias("k"), "*"))
+    return reduce(DataFrame.union, out)
+
+
+def synth_k_sql() -> str:
+    shape = (200, 200)
+    best = picks_sql(dense_boxes_sql(synthetic_sql(DuckSql, shape), shape, (10, 10), "attr1"), (10, 10), max(KS), "")
+    return f"with picks as materialized (select * from {best} y) select cast(k as int) as k, picks.* from picks, (values {', '.join(f'({k})' for k in KS)}) ks(k) where rank <= k"
+
+
+def w_synth_avg_cond(spark, sf_dir):
+    grid, spec = synthetic_grid(spark, (300, 300), chunk=100)
+    return progressive_topk(grid, spec, BoxQuery(10, (5, 5), "avg", "attr1", FULL, "disjoint"))
+
+
+def synth_avg_cond_sql() -> str:
+    shape = (300, 300)
+    return f"select * from {picks_sql(dense_boxes_sql(synthetic_sql(DuckSql, shape), shape, (5, 5), 'attr1', FULL), (5, 5), 10, '')}"
+
+
+EDGES, PLANTED = (128, 256, 512), 30
 
 
 def w_scale(spark, sf_dir):
-    """Planted hot boxes on grids of doubling edges: tiles looked at and whether the best answers are planted ones."""
+    """The ten best disjoint boxes of grids with 30 planted ones and doubling edges."""
+    out = []
+    for edge in EDGES:
+        grid, spec, _ = planted_grid(spark, (edge, edge), (8, 8), PLANTED, chunk=128)
+        out.append(progressive_topk(grid, spec, BoxQuery(10, (8, 8), "sum", "v", mode="disjoint")).select(F.lit(edge).alias("edge"), "*"))
+    return reduce(DataFrame.union, out)
+
+
+def scale_sql() -> str:
+    texts = []
+    for n in EDGES:
+        cells = planted_sql(DuckSql, (n, n), (8, 8), planted_places((n, n), (8, 8), PLANTED))
+        texts.append(f"select * from {picks_sql(dense_boxes_sql(cells, (n, n), (8, 8), 'v', avg=False), (8, 8), 10, f'{n} as edge,')}")
+    return " union all ".join(texts)
+
+
+def w_scale_work(spark, sf_dir):
+    """Cells, tiles, tiles visited, boxes scored and seconds on the same grids: tiles take one pass, so their time follows
+    the cells; what is visited follows the planted boxes, not the size."""
     rows = []
-    for edge in (64, 128, 256):
-        grid, spec, places = planted_grid(spark, (edge, edge), (8, 8), planted=6, chunk=64)
-        r = ProgressiveRun(grid, spec, BoxQuery(5, (8, 8), "sum", "v", mode="disjoint"), first=8, track=True)
+    for edge in EDGES:
+        grid, spec, places = planted_grid(spark, (edge, edge), (8, 8), PLANTED, chunk=128)
+        start = time.perf_counter()
+        r = ProgressiveRun(materialize(grid), spec, BoxQuery(10, (8, 8), "sum", "v", mode="disjoint"), first=8, track=True)
         got = [a.start for a in r]
-        rows.append((edge, len(got), sum(any(all(abs(x - y) < 8 for x, y in zip(a, p, strict=True)) for p in places) for a in got), r.metrics.tiles_visited, r.metrics.tiles, r.metrics.boxes_scored))
-    return spark.createDataFrame(rows, "edge int, n_answers int, n_planted int, tiles_visited long, tiles long, boxes_scored long")
+        near = sum(any(all(abs(x - y) < 8 for x, y in zip(a, p, strict=True)) for p in places) for a in got)
+        rows.append((edge, edge * edge, len(got), near, r.metrics.tiles, r.metrics.tiles_visited, r.metrics.boxes_scored, r.metrics.build_s, time.perf_counter() - start))
+    return spark.createDataFrame(rows, "edge int, n_cells long, n_answers int, n_planted int, tiles long, tiles_visited long, boxes_scored long, build_s double, total_s double")
+
+
+# --- the sweep against the others, and what each refuses ---------------------------------------------------------------
+
+SWEEPS = (("vec_matrix", "x", "count", (4, 8, 16)), ("cust_day", "price", "sum", (10, 30, 60)))
+
+
+def w_sweep_sizes(spark, sf_dir):
+    """The best box of a dense crop and a sparse grid by box side, by the sweep and by the progressive method."""
+    out = []
+    for name, measure, fn, sides in SWEEPS:
+        grid, spec = table_grid(spark, sf_dir, name, [measure])
+        for side in sides:
+            q = BoxQuery(3, (side, side), fn, measure, mode="disjoint")
+            for method in ("sweep", "progressive+slide"):
+                out.append(run(method, grid, spec, q).select(F.lit(name).alias("grid"), F.lit(side).alias("side"), F.lit(method).alias("method"), "rank", "score", F.col("n_cells").cast("long").alias("n_cells")))
+    return reduce(DataFrame.union, out)
+
+
+def sweep_sizes_sql() -> str:
+    texts = []
+    for name, measure, fn, sides in SWEEPS:
+        for side in sides:
+            best = oracle(Workload(name, (side, side), measure, fn, 3, "disjoint"))
+            texts.append(f"select '{name}' as grid, {side} as side, method, rank, cast(score as bigint) as score, n_cells from ({best}) x, (values ('sweep'), ('progressive+slide')) m(method)")
+    return " union all ".join(texts)
+
+
+def w_failures(spark, sf_dir):
+    """Which methods refuse a grid that a task's memory can't hold, by the cells a task may take."""
+    grid, spec, q = W["w_hot_disjoint"].prepare(spark, sf_dir)
+    slots, n = spec.slots, grid.count()
+    rows = []
+    for name, most, go in (
+        ("tilewise", slots, lambda: tilewise(grid, spec, q, most_slots=slots)), ("tilewise", slots // 2, lambda: tilewise(grid, spec, q, most_slots=slots // 2)),
+        ("sweep", n, lambda: sweep_topk(grid, spec, q, max_objects=n)), ("sweep", n // 2, lambda: sweep_topk(grid, spec, q, max_objects=n // 2)),
+        ("progressive+slide", n // 2, lambda: run("progressive+slide", grid, spec, q)),
+    ):
+        try:
+            rows.append((name, most, "ok", go().count()))
+        except ResourceGuardError:
+            rows.append((name, most, "refused", 0))
+    return spark.createDataFrame(rows, "method string, most long, status string, n_answers long")
+
+
+def failures_sql() -> str:
+    cells = duckdb_cells("sales_hot")
+    return f"""with cells as materialized ({cells}), m as (select (max(d_supp) + 1) * 358 as slots, count(*) as n from cells)
+select * from (select 'tilewise' as method, slots as most, 'ok' as status, cast(10 as bigint) as n_answers from m union all select 'tilewise', slots // 2, 'refused', 0 from m
+union all select 'sweep', n, 'ok', 10 from m union all select 'sweep', n // 2, 'refused', 0 from m union all select 'progressive+slide', n // 2, 'ok', 10 from m) x"""
+
+
+NODES = (1, 2, 4, 8)
+
+
+def w_nodes(spark, sf_dir):
+    """Disjoint top-5 by the message protocol over 1 to 8 worker groups: the same answers from any number."""
+    grid, spec, q = replace(W["w_hot_disjoint"], k=5).prepare(spark, sf_dir)
+    return reduce(DataFrame.union, [MessageRun(grid, spec, q, groups=n).frame().select(F.lit(n).alias("nodes"), "*") for n in NODES])
+
+
+def nodes_sql() -> str:
+    return f"select nodes, x.* from ({oracle(replace(W['w_hot_disjoint'], k=5))}) x, (values {', '.join(f'({n})' for n in NODES)}) n(nodes)"
+
+
+def w_balanced(spark, sf_dir):
+    """Disjoint top-10 over irregular chunks that hold about equally many cells."""
+    grid, spec, q = W["w_hot_disjoint"].prepare(spark, sf_dir)
+    return topk(balanced_scores(grid, spec, q, balanced_cuts(grid, spec, 3)), spec, q)
 
 
 def w_slices(spark, sf_dir):
@@ -382,12 +562,15 @@ def w_variants(spark, sf_dir):
 
 QUERIES = {name: workload(name) for name in W} | {
     "w_tiles": w_tiles, "w_tiles_visited": w_tiles_visited, "w_density_table": w_density_table, "w_overlap_depth": w_overlap_depth, "w_delays": w_delays, "w_comm": w_comm, "w_messages": w_messages,
-    "w_tilewise": w_tilewise, "w_exhaustive_chunked": w_exhaustive_chunked, "w_synth_avg_cond": w_synth(300, 20, 10, condition=True), "w_synth_sizes": w_synth(300, 40, 10), "w_synth_k": w_synth(200, 10, 50), "w_scale": w_scale,
+    "w_tilewise": w_tilewise, "w_exhaustive_chunked": w_exhaustive_chunked, "w_exhaustive_chunked_overlap": w_exhaustive_chunked_overlap, "w_balanced": w_balanced,
+    "w_synth_avg_cond": w_synth_avg_cond, "w_synth_sizes": w_synth_sizes, "w_synth_k": w_synth_k, "w_scale": w_scale, "w_scale_work": w_scale_work, "w_nodes": w_nodes, "w_sweep_sizes": w_sweep_sizes, "w_failures": w_failures,
     "w_slices": w_slices, "w_delta": w_delta, "w_lowest": w_lowest, "w_within": w_within, "w_cell_filter": w_cell_filter, "w_methods": w_methods,
     "w_seam": w_seam, "w_tile_storage": w_tile_storage, "w_groups": w_groups, "w_variants": w_variants,
 }
 
 ORACLES = {name: oracle(w) for name, w in W.items()} | {
     "w_tiles": W_TILES_SQL, "w_tiles_visited": tiles_visited_sql(), "w_density_table": density_sql(), "w_overlap_depth": overlap_depth_sql(), "w_messages": oracle(replace(W["w_hot_disjoint"], k=5)),
-    "w_tilewise": oracle(W["w_hot_disjoint"]), "w_exhaustive_chunked": oracle(W["w_sum_cond_disjoint"]), "w_slices": slices_sql(), "w_delta": delta_sql(), "w_lowest": lowest_sql(), "w_within": within_sql(), "w_cell_filter": cell_filter_sql(), "w_seam": seam_sql(),
+    "w_tilewise": oracle(W["w_hot_disjoint"]), "w_exhaustive_chunked": oracle(W["w_sum_cond_disjoint"]), "w_exhaustive_chunked_overlap": oracle(W["w_sum_cond_overlap"]), "w_balanced": oracle(W["w_hot_disjoint"]),
+    "w_synth_avg_cond": synth_avg_cond_sql(), "w_synth_sizes": synth_sizes_sql(), "w_synth_k": synth_k_sql(), "w_scale": scale_sql(), "w_nodes": nodes_sql(), "w_sweep_sizes": sweep_sizes_sql(), "w_failures": failures_sql(),
+    "w_slices": slices_sql(), "w_delta": delta_sql(), "w_lowest": lowest_sql(), "w_within": within_sql(), "w_cell_filter": cell_filter_sql(), "w_seam": seam_sql(),
 }
