@@ -96,7 +96,7 @@ class MessageRun:
             b = s.best()
             kept = pickle.dumps((s.next, np.packbits(s.scorer.checked).tobytes(), [(h.key, h.start, h.score, h.count) for h in s.pool]))
             lead = (b.score, list(b.start), b.count) if b else (None, None, None)
-            return pd.DataFrame([(chunk, int(own["group_id"]), s.bar, *lead, version, kept, s.counters.tiles_visited, s.counters.boxes_scored)], columns=names)
+            return pd.DataFrame([(chunk, int(own["group_id"]), s.bar, *lead, version, kept, s.next, int(s.scorer.checked.sum()))], columns=names)
 
         some = F.col("chunk_id").isin(list(chunks))
         tiles = self.tiles.where(some).select("chunk_id", "group_id", *keys, "ceiling", F.lit(None).cast("binary").alias("blob"))
@@ -104,11 +104,7 @@ class MessageRun:
         cells = self.cells.where(some) if read else self.cells.limit(0)
         done = materialize(cells.groupBy("chunk_id").cogroup(tiles.union(held).groupBy("chunk_id")).applyInPandas(step, self.schema))
         self.steps.append(done)
-        if read:
-            self.metrics.chunks_read += len(chunks)
-            work = done.agg(F.sum("tiles"), F.sum("boxes")).first()
-            self.metrics.tiles_visited += work[0] or 0
-            self.metrics.boxes_scored += work[1] or 0
+        self.metrics.chunks_read += len(chunks) if read else 0
 
     def _request(self, asked: list[int]) -> None:
         """The groups asked purge what was announced, search on, and answer with their best box.
@@ -143,6 +139,11 @@ class MessageRun:
         self.requests += len(away)
         self.replies += len(away)
 
+    def count_work(self) -> None:
+        """Tiles visited and boxes scored so far, as the chunks' state has them."""
+        work = self._newest(False).agg(F.sum("tiles"), F.sum("boxes")).first()
+        self.metrics.tiles_visited, self.metrics.boxes_scored = work[0] or 0, work[1] or 0
+
     def __iter__(self) -> Iterator[Answer]:
         asked = list(range(self.groups))
         while len(self.taken) < self.q.k:

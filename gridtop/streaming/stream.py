@@ -81,3 +81,43 @@ def leaders(events: DataFrame) -> DataFrame:
         yield pd.DataFrame({"user_id": [key[0]], "best": [best], "n": [n]})
 
     return events.groupBy("user_id").applyInPandasWithState(step, "user_id long, best long, n long", "best long, n long", "update", "NoTimeout")
+
+
+def stream_window_topk(cells: DataFrame, spec: GridSpec, q: BoxQuery, width: str, watermark: str, sink: Callable[[DataFrame, object], None], checkpoint: str):
+    """Starts a query that gives each window of time its own top boxes, once, when the watermark has closed it.
+
+    `cells` are rows (ts, d_*, measure). Late rows beyond the watermark are dropped by Spark; a window's answers never change.
+    The sink gets (answers, start of the window).
+    """
+    from ..plans.planner import run
+
+    closed = cells.withWatermark("ts", watermark).groupBy(F.window("ts", width).alias("w"), *spec.cells).agg(F.sum(q.measure).alias(q.measure))
+
+    def each(batch: DataFrame, epoch: int) -> None:
+        for r in batch.select("from").distinct().orderBy("from").collect():  # windows closed since the last batch
+            sink(run("exhaustive+slide", batch.where(F.col("from") == F.lit(r["from"])).drop("from"), spec, q), r["from"])
+
+    rows = closed.select(F.col("w.start").alias("from"), *spec.cells, q.measure)
+    return rows.writeStream.outputMode("append").foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def idle_leaders(events: DataFrame, idle_s: int, watermark: str) -> DataFrame:
+    """(user_id, best, n, last): each user's largest value and its count, given out by an event-time timer once nothing came
+    for `idle_s` seconds; the state goes with it."""
+
+    def step(key, frames, state):
+        if state.hasTimedOut:
+            best, n, last = state.get
+            state.remove()
+            yield pd.DataFrame({"user_id": [key[0]], "best": [best], "n": [n], "last": [last]})
+            return
+        best, n, last = state.get if state.exists else (None, 0, 0)
+        for pdf in frames:
+            top = int(pdf["val"].max())
+            best, n, last = (top if best is None else max(best, top)), n + len(pdf), max(last, int(pdf["ms"].max()))
+        state.update((best, n, last))
+        state.setTimeoutTimestamp(max(last + idle_s * 1000, state.getCurrentWatermarkMs() + 1))
+
+    keyed = events.withWatermark("ts", watermark).select("user_id", "ts", "val", F.unix_millis("ts").alias("ms"))
+    shape = "best long, n long, last long"
+    return keyed.groupBy("user_id").applyInPandasWithState(step, f"user_id long, {shape}", shape, "append", "EventTimeTimeout")

@@ -544,6 +544,7 @@ def w_groups(spark, sf_dir):
         r = MessageRun(grid, spec, q, groups=n)
         got = [(a.start, a.score) for a in r]
         first = first or got
+        r.count_work()
         rows.append((n, r.messages, 3 * (n - 1) * q.k, r.metrics.tiles_visited, r.metrics.boxes_scored, r.seam_copies, time.perf_counter() - start, got == first))
     return spark.createDataFrame(rows, "groups int, messages int, bound int, tiles_visited long, boxes_scored long, seam_copies long, seconds double, same boolean")
 

@@ -190,7 +190,9 @@ def test_tiles_that_are_not_visited_are_not_scored(spark, monkeypatch):
     r = ProgressiveRun(g, gspec, q, first=1, growth=1.01, track=True)
     assert [x.start for x in r] == [(30, 30)] and r.metrics.boxes_scored == 49
     m = MessageRun(g, gspec, q, groups=3)
-    assert [x.start for x in m] == [(30, 30)] and m.metrics.boxes_scored < 58 * 58 and m.metrics.chunks_read < 9  # chunks of a group that holds the spot stay unread
+    got = [x.start for x in m]
+    m.count_work()
+    assert got == [(30, 30)] and m.metrics.boxes_scored < 58 * 58 and m.metrics.chunks_read < 9  # chunks of a group that holds the spot stay unread
 
 
 def test_auto_choice_counts_boxes_once(spark):

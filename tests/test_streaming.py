@@ -78,6 +78,33 @@ def test_top_boxes_of_a_stream(spark, sf_dir, folder, tmp_path):
     assert [tuple(r) for r in seen[-1]] == [tuple(r) for r in run("exhaustive", grid, spec, q).collect()]
 
 
+def test_top_boxes_of_closed_windows(spark, sf_dir, folder, tmp_path):
+    """Each day's own boxes, given once; days the watermark hasn't passed are not given."""
+    _, spec = table_grid(spark, sf_dir, "activity_hour")
+    q = BoxQuery(2, (2, 3), "sum", "val")
+    hours = lambda e: e.select("ts", F.col("user_id").alias("d_user"), F.floor((F.unix_timestamp("ts") - F.lit(1704067200)) / 3600).cast("long").alias("d_hour"), "val")
+    seen = {}
+    stream.stream_window_topk(hours(stream.stream_events(spark, folder)), spec, q, "1 day", "2 days", lambda df, at: seen.setdefault(at, []).append([tuple(r) for r in df.collect()]), f"{tmp_path}/cp").awaitTermination(300)
+    from gridtop.plans.planner import run
+
+    batch = hours(events_batch(spark, sf_dir)).withColumn("from", F.window("ts", "1 day").start)
+    assert len(seen) > 3 and all(len(v) == 1 for v in seen.values()) and max(seen) < batch.agg(F.max("from")).first()[0]
+    for at in sorted(seen)[:2]:
+        cells = batch.where(F.col("from") == F.lit(at)).groupBy(*spec.cells).agg(F.sum("val").alias("val"))
+        assert seen[at][0] == [tuple(r) for r in run("exhaustive", cells, spec, q).collect()]
+
+
+def test_idle_users_are_given_out_by_a_timer(spark, sf_dir, folder, tmp_path):
+    got = []
+    idle = stream.idle_leaders(stream.stream_events(spark, folder), 3600, "1 hour")
+    idle.writeStream.outputMode("append").foreachBatch(lambda df, _: got.extend(df.collect())).option("checkpointLocation", f"{tmp_path}/cp").trigger(availableNow=True).start().awaitTermination(300)
+    e = events_batch(spark, sf_dir)
+    best = {r["user_id"]: r["m"] for r in e.groupBy("user_id").agg(F.max("val").alias("m")).collect()}
+    last = e.agg(F.max(F.unix_millis("ts"))).first()[0]
+    assert got and all(r["best"] <= best[r["user_id"]] and r["n"] >= 1 for r in got)
+    assert all(r["last"] + 3600 * 1000 <= last for r in got)
+
+
 def test_leaders_and_restart(spark, sf_dir, folder, tmp_path):
     def once():
         got = []
