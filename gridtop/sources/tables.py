@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -25,15 +26,25 @@ def write_answers(df: DataFrame, path: str, fmt: str = "parquet", mode: str = "e
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir, which all executors see; an own temporary one only where none is set."""
+    """The folder in spark.checkpoint.dir, which driver and executors share. Where none is set, a temporary one stands in on
+    a single machine; a cluster has no such folder, and is refused."""
     sc = spark.sparkContext
     where = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
     if not where:
+        if not re.match(r"local(\[|$)", sc.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="gridtop-"))
         where = sc.getCheckpointDir()
     return where.rstrip("/")
 
 
+def until_exit(spark: SparkSession, path: str) -> None:
+    """Has a stored path deleted when the driver ends."""
+    jvm, jsc = spark.sparkContext._jvm, spark.sparkContext._jsc
+    at = jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(jsc.hadoopConfiguration()).deleteOnExit(at)
+
+
 def new_path(spark: SparkSession) -> str:
     return f"{shared_dir(spark)}/gridtop-{uuid.uuid4().hex}"
 
@@ -42,4 +53,5 @@ def materialize(df: DataFrame) -> DataFrame:
     """Writes df to the shared folder and reads it back: cuts lineage, and no executor's loss loses it."""
     path = new_path(df.sparkSession)
     df.write.parquet(path)
+    until_exit(df.sparkSession, path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
