@@ -15,7 +15,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import batch_of, doc_texts, once, slices
+from .common import batch_of, doc_texts, once, slices, utf8
 
 RANKS = "byte_bpe_50k.tiktoken"
 
@@ -110,7 +110,7 @@ def encode(docs: DataFrame, ranks_path: str | None = None) -> DataFrame:
     def run(batches):
         enc = encoder(ranks_path)
         for ids, texts in slices(batches, 64):
-            yield batch_of(schema, [ids, [encode_text((t or b"").decode(), enc) for t in texts]])
+            yield batch_of(schema, [ids, [encode_text(utf8(t), enc) for t in texts]])
 
     return doc_texts(docs).mapInArrow(run, "doc_id long, ids array<int>")
 
@@ -140,7 +140,7 @@ def digests(docs: DataFrame, ranks_path: str | None = None) -> DataFrame:
         for ids, texts in slices(batches, 64):
             counts, coded, back = [], [], []
             for t in texts:
-                toks = encode_text((t or b"").decode(), enc)
+                toks = encode_text(utf8(t), enc)
                 counts.append(len(toks))
                 coded.append(hashlib.sha256(" ".join(map(names.__getitem__, toks)).encode()).hexdigest())
                 back.append(hashlib.sha256(enc.decode_bytes(toks)).hexdigest())

@@ -28,6 +28,11 @@ def doc_texts(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").cast("binary").alias("text"))
 
 
+def utf8(text: bytes | None) -> str:
+    """A text as read from UTF-8; null is empty, and bytes that are no UTF-8 become U+FFFD."""
+    return (text or b"").decode("utf-8", "replace")
+
+
 def held_out(doc_id: Column) -> Column:
     """True where crc32 of the id's decimal digits leaves 1 modulo 3; a null id is never held out."""
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 3 == 1, F.lit(False))

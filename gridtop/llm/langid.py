@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Lookup, batch_of, doc_texts, held_out, materialize, slices
+from .common import Lookup, batch_of, doc_texts, held_out, materialize, slices, utf8
 
 # Bytes that part words: ASCII but for letters. Bytes of other letters stay.
 LETTERS = bytes(c if 0x61 <= c <= 0x7A or c >= 0x80 else 0x20 for c in range(256))
@@ -19,7 +19,7 @@ LETTERS = bytes(c if 0x61 <= c <= 0x7A or c >= 0x80 else 0x20 for c in range(256
 
 def words_of(text: bytes | None) -> list[bytes]:
     """Lower-cased runs of letters, as UTF-8 (other symbols beyond ASCII count as letters here)."""
-    return (text or b"").decode().lower().encode().translate(LETTERS).split()
+    return utf8(text).lower().encode().translate(LETTERS).split()
 
 
 def grams(word: str, most: int) -> list[str]:
@@ -191,7 +191,7 @@ def identify(docs: DataFrame, model: Model) -> DataFrame:
             names, scores = [], []
             for t in texts:
                 w = words_of(t)
-                if not m.langs or not w or not any(c.isalpha() for c in t.decode()):
+                if not m.langs or not w or not any(c.isalpha() for c in utf8(t)):
                     names.append("und")
                     scores.append(0.0)
                     continue

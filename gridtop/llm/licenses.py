@@ -129,7 +129,8 @@ def scan(text: bytes | None) -> tuple:
                 chance = 1 - (1 - chance) * 0.2
     at = low.find(TAG)
     while at >= 0:
-        line = low[at + len(TAG) :].split(b"\n", 1)[0] if low.find(b"\n", at) < 0 else low[at + len(TAG) : low.find(b"\n", at)]
+        end, again = low.find(b"\n", at), low.find(TAG, at + 1)
+        line = low[at + len(TAG) : min(x for x in (end, again, len(low)) if x >= 0)]  # up to the line's end or the next tag
         named, free = evaluate(line.decode("utf-8", "replace"))
         labels |= named
         if named:

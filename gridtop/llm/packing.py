@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .bpe import encode_text, encoder
-from .common import batch_of, doc_texts, materialize, slices
+from .common import batch_of, doc_texts, materialize, slices, utf8
 
 PIECE = pa.schema([("doc_id", pa.int64()), ("piece", pa.int32()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64())])
 
@@ -50,7 +50,7 @@ def pieces(docs: DataFrame, capacity: int = 1024, end_id: int = 2, ranks_path: s
         for ids, texts in slices(batches, 256):
             out: list[list] = [[], [], [], [], []]
             for doc, text in zip(ids, texts, strict=True):
-                toks = np.array([*token_ids((text or b"").decode(), enc), end_id], dtype="<u4")
+                toks = np.array([*token_ids(utf8(text), enc), end_id], dtype="<u4")
                 for k, (start, length) in enumerate(cut(len(toks), capacity)):
                     for col, v in zip(out, (doc, k, start, length, zlib.crc32(toks[start : start + length].tobytes())), strict=True):
                         col.append(v)

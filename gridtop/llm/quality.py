@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Lookup, batch_of, doc_texts, held_out, largest, materialize, sample_by_hash, slices
+from .common import Lookup, batch_of, doc_texts, held_out, largest, materialize, sample_by_hash, slices, utf8
 
 TOKENS = re.compile(r"[^\W_]+|[^\w\s]+|_+")
 BUCKETS = 1 << 14
@@ -33,7 +33,7 @@ def token_number(token: str) -> int:
 
 def buckets(text: bytes | None, numbers: Lookup) -> np.ndarray:
     """Buckets of all unigrams and bigrams of a whole text, repeats included."""
-    toks = TOKENS.findall((text or b"").decode())
+    toks = TOKENS.findall(utf8(text))
     if not toks:
         return np.zeros(0, np.int64)
     h = np.fromiter(map(numbers.__getitem__, toks), np.uint64, len(toks))

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Lookup, batch_of, doc_texts, held_out, sample_by_hash, slices
+from .common import Lookup, batch_of, doc_texts, held_out, sample_by_hash, slices, utf8
 
 # Letters that a digit or sign may stand for.
 LOOKS = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "il", "|": "il", "+": "t", "(": "c", "€": "e", "*": "aeiou", "#": "h", "%": "o", "&": "a"}
@@ -36,7 +36,7 @@ NONLETTER_COST, CHANGE_COST = 12.0, 0.7
 def tokens(text: bytes | None) -> list[str]:
     """Lower-cased tokens of a whole text; a run of three or more single characters between blanks counts as one token, with
     JOINT between them."""
-    flat = (text or b"").decode().lower().encode().translate(PARTS)
+    flat = utf8(text).lower().encode().translate(PARTS)
     words = flat.decode().split()
     if flat.count(b" ") and SINGLE.search(flat):
         joined = " ".join(words)
