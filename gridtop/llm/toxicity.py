@@ -127,7 +127,7 @@ def lattice(token: str, breaks: bool = False) -> list[list[tuple[str, float]]]:
 
 
 def restore(token: str, chars: CharModel, breaks: bool = False, lead: list | None = None) -> str:
-    """The likeliest plain word behind a token (with `breaks`: words, blanks between), by Viterbi over (last two letters).
+    """The likeliest plain word behind a token (with `breaks`: words, blanks between), by exact Viterbi over (last two letters).
 
     `lead` takes, for each run of one letter, how much dearer it is to end a word there than not to."""
     best: dict[str, tuple[float, tuple]] = {"  ": (0.0, ())}  # what was said is chained, so that long tokens take linear time
@@ -143,7 +143,7 @@ def restore(token: str, chars: CharModel, breaks: bool = False, lead: list | Non
                     step[state] = (total, (said, letters))
         if lead is not None:
             lead.append(step["  "][0] - min(cost for two, (cost, _) in step.items() if two != "  "))
-        best = step if len(step) <= 64 else dict(sorted(step.items(), key=lambda e: e[1][0])[:64])
+        best = step  # at most the square of the letters that signs may stand for
     ends = {two: cost + chars.cost(two, " ") for two, (cost, _) in best.items()}
     return min(unchained(best[two][1]) for two, cost in ends.items() if cost == min(ends.values()))
 

@@ -345,6 +345,75 @@ def test_quality_on_labels(spark):
     assert np.mean([r["kept"] for r in rows if r["quality"]]) >= 0.98
 
 
+def test_quality_against_brute_force(spark, sf_dir):
+    """Counts of all buckets, ratio and log weights by plain loops."""
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    texts = {r["doc_id"]: r["text"] or "" for r in docs.collect()}
+    label = {r["doc_id"]: r["quality"] for r in labels.collect() if r["quality"] is not None and zlib.crc32(str(r["doc_id"]).encode()) % 3 != 1}
+
+    def bag(text):
+        toks, room = quality.TOKENS.findall(text), quality.BUCKETS - quality.FIRST
+        h = [xxhash.xxh64_intdigest(t.lower().encode(), 7) >> 1 for t in toks]
+        out = Counter(quality.SHOUT if len(t) > 1 and t.isupper() else x % room + quality.FIRST for t, x in zip(toks, h, strict=True))
+        out.update(quality.AGAIN if x == y else (((x * 0x9E3779B97F4A7C15) & (2**64 - 1)) ^ y) % room + quality.FIRST for x, y in zip(h, h[1:], strict=False))
+        return out
+
+    bags = {d: bag(t) for d, t in texts.items()}
+    raw, target = np.full(quality.BUCKETS, 0.5), np.full(quality.BUCKETS, 0.5)
+    for d, b in bags.items():
+        for k, n in b.items():
+            raw[k] += n
+            target[k] += n if label.get(d) == 1 else 0
+    ratio = np.log(target) - np.log(target.sum()) - np.log(raw) + np.log(raw.sum())
+    model = quality.train(docs, labels)
+    assert model.ratio == pytest.approx(ratio, abs=1e-9)
+    for r in quality.weigh(docs, model).collect():
+        b = bags[r["doc_id"]]
+        assert r["n_grams"] == sum(b.values()) and r["log_weight"] == pytest.approx(sum(n * ratio[k] for k, n in b.items()), abs=1e-6)
+        assert r["kept"] == (not b or r["log_weight"] / r["n_grams"] >= model.cutoff)
+
+
+def test_quality_of_a_very_long_text(spark, sf_dir):
+    model = quality.train(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+    one = "plain words of a text. "
+    df = spark.createDataFrame([(1, one), (2, one * 40_000)], "doc_id long, text string")
+    got = {r["doc_id"]: r for r in quality.weigh(df, model).collect()}
+    assert got[2]["n_grams"] == 40_000 * 12 - 1 and got[1]["n_grams"] == 11
+
+
+def test_viterbi_against_enumeration():
+    """Every reading of a lattice, priced one by one."""
+    chars = toxicity.chars_of(toxicity.trigrams(Counter({"idiot": 9, "stupid": 7, "hello": 20, "as": 5, "tool": 6, "ideal": 4, "lid": 3})))
+
+    def price(word, channel):
+        two, total = "  ", channel
+        for c in word:
+            total += chars.cost(two, c)
+            two = two[1] + c if c != " " else "  "
+        return total + chars.cost(two, " ")
+
+    for token in ("1d10t", "stup1d", "h3ll0", "t00l", "***", "!d!ot", "aaas", "l1d", "he||o", "$tup!d"):
+        readings = [("", 0.0)]
+        for options in toxicity.lattice(token):
+            readings = [(w + x, cost + c) for w, cost in readings for x, c in options]
+        best = min(price(w, c) for w, c in readings)
+        got = toxicity.restore(token, chars)
+        assert min(price(w, c) for w, c in readings if w == got) == pytest.approx(best)
+
+
+def test_scores_against_brute_force(spark, sf_dir):
+    """Each document's score from its words by a plain loop, and a very long text."""
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    model = toxicity.train(docs, labels)
+    long = spark.createDataFrame([(10**9, "plain word " * 100_000)], "doc_id long, text string")
+    every = docs.select("doc_id", "text").union(long)
+    texts = {r["doc_id"]: r["text"] or "" for r in every.collect()}
+    for r in toxicity.score(every, model).collect():
+        odds = sorted((x for w in set(toxicity.tokens(texts[r["doc_id"]].encode())) for x in model.words(w)), reverse=True)[:5]
+        z = model.prior + (odds[0] + 0.2 * sum(odds[1:]) if odds else 0.0)
+        assert r["score"] == pytest.approx(1 / (1 + math.exp(-max(-30, min(30, z))))) and r["predicted"] == (r["score"] >= 0.7)
+
+
 def test_largest_by_counting(spark):
     rng = np.random.default_rng(2)
     v = np.concatenate([rng.normal(size=500), [1.5] * 20, [1e9, -1e9]])
