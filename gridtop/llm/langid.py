@@ -8,6 +8,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -31,8 +32,8 @@ def grams(word: str, most: int) -> list[str]:
 @dataclass
 class Model:
     langs: list[str]
-    words: dict[bytes, np.ndarray]
-    grams: dict[str, int]  # row in logs
+    words: dict[bytes, int]  # rows in logs
+    grams: dict[str, int]
     logs: np.ndarray
     most: int
     floor: float
@@ -41,7 +42,7 @@ class Model:
         """Log frequency by language: the word's own, or the mean over its positions of the longest n-gram known there."""
         known = self.words.get(word)
         if known is not None:
-            return known
+            return self.logs[known]
         w, rows = f" {word.decode()} ", []
         for e in range(2, len(w) + 1):
             for n in range(min(self.most, e), 0, -1):
@@ -134,28 +135,23 @@ def train(docs: DataFrame, trainable: Column, gram: int = 4, most_langs: int = 4
                 yield batch_of(schema, [[name] * len(c), list(c), list(c.values())])
 
     by_gram = materialize(counts.select("lang", "word", "n").mapInArrow(cut, "lang string, g string, n long").groupBy("lang", "g").agg(F.sum("n").alias("n")))
-    at = {name: i for i, name in enumerate(langs)}
-
-    def table(rows, floor_of) -> dict:
-        out = {}
-        for key, by in rows:
-            v = np.zeros(len(langs))
-            for e in by:
-                v[at[e["lang"]]] = e["n"]
-            out[key] = np.log((v + 0.05) / floor_of)
-        return out
-
     size = np.array([total[name][0] for name in langs], float)
-    word_rows = [(bytes(r["word"]), r["by"]) for r in commonest(counts, "word", room).collect()]
-    gram_rows = [(r["g"], r["by"]) for r in commonest(by_gram, "g", room).collect()]
-    per = np.zeros(len(langs))
-    for g, by in gram_rows:
-        if len(g) == 1:
-            for e in by:
-                per[at[e["lang"]]] += e["n"]
-    known = table(gram_rows, np.maximum(per, size) + 1)
-    logs = np.array(list(known.values())).reshape(len(known), len(langs))
-    return Model(langs, table(word_rows, size + 1), {g: i for i, g in enumerate(known)}, logs, gram, -math.log(max(size.max(), 2)))
+    words, of_words = matrix_of(commonest(counts, "word", room), "word", langs)
+    known, gram_counts = matrix_of(commonest(by_gram, "g", room), "g", langs)
+    per = gram_counts[[len(g) == 1 for g in known]].sum(0)
+    logs = np.vstack([np.log((gram_counts + 0.05) / (np.maximum(per, size) + 1)), np.log((of_words + 0.05) / (size + 1))])
+    return Model(langs, {w: len(known) + i for i, w in enumerate(words)}, {g: i for i, g in enumerate(known)}, logs, gram, -math.log(max(size.max(), 2)))
+
+
+def matrix_of(counts: DataFrame, key: str, langs: list[str]) -> tuple[list, np.ndarray]:
+    """Keys, and a row of counts by language for each."""
+    t = counts.toArrow()
+    by = t["by"].combine_chunks()
+    out = np.zeros((t.num_rows, len(langs)))
+    each = by.flatten()
+    rows = np.repeat(np.arange(t.num_rows), np.diff(by.offsets.to_numpy()))
+    out[rows, pc.index_in(each.field("lang"), pa.array(langs)).to_numpy(zero_copy_only=False)] = each.field("n").to_numpy(zero_copy_only=False)
+    return t[key].to_pylist(), out
 
 
 SCHEMA = "doc_id long, held_out boolean, lang_pred string, score double"

@@ -352,10 +352,9 @@ def test_language_learns_from_training_rows_only(spark):
 
 
 def test_language_backoff():
-    rows = {b"haus": np.array([-1.0, -9.0])}
-    m = langid.Model(["de", "en"], rows, {"us ": 0, "a": 1}, np.array([[-2.0, -8.0], [-5.0, -4.0]]), 4, -20.0)
+    m = langid.Model(["de", "en"], {b"haus": 2}, {"us ": 0, "a": 1}, np.array([[-2.0, -8.0], [-5.0, -4.0], [-1.0, -9.0]]), 4, -20.0)
     assert langid.grams("ab", 2) == ["a", "b", " ", " a", "ab", "b "]
-    assert m.word(b"haus") is rows[b"haus"]
+    assert m.word(b"haus").tolist() == [-1.0, -9.0]
     assert m.word(b"maus").argmax() == 0 and m.word(b"zzz").tolist() == [-20.0, -20.0]
 
 
