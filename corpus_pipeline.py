@@ -19,26 +19,32 @@ def keep(docs: DataFrame, verdicts: DataFrame) -> DataFrame:
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that score 0.7 or more go. Null and empty texts have no toxic word and stay, as do rows without an id;
+    rows that share an id stay or go together by any of them. Without labels of both kinds nothing scores that high."""
     model = toxicity.train(docs, table(spark, sf_dir, "labels"))
     return keep(docs, toxicity.score(docs, model).where("predicted = 0"))
 
 
 def drop_poor(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents whose mean log ratio falls below the learned cutoff go. Texts without n-grams (null, empty, blank) and rows
+    without an id stay; without labels of both kinds all stay."""
     model = quality.train(docs, table(spark, sf_dir, "labels"))
     return keep(docs, quality.weigh(docs, model).where("kept"))
 
 
 def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Repeated lines go; n_chars counts the code points that stay."""
+    """Repeated lines go; n_chars counts the code points that stay. Every row stays; null texts become empty."""
     return linededup.dedup_texts(docs.select(*COLUMNS)).withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType)).select(*COLUMNS)
 
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The smallest id of each group of near duplicates (five words, similarity 0.8) stays."""
+    """The smallest id of each group of near duplicates (five words, similarity 0.8) stays. Texts without words are one group;
+    texts of fewer words count as one shingle; rows without an id stay."""
     return keep(docs, simhash.similar_groups(docs).where("doc_id = component_id"))
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of all documents with their place in a sequence of 1024 tokens; a null or empty text is its end token alone."""
     return packing.pack_documents(docs)
 
 
