@@ -54,6 +54,16 @@ def test_simhash_on_table(spark, sf_dir):
     assert len(set(want.values())) < len(want) and all(len(r["fingerprint"]) == 16 for r in rows)
 
 
+def test_very_long_texts(spark):
+    words = [f"w{i * i % 9973}" for i in range(60_000)]
+    rows = [(1, " ".join(words)), (2, " ".join([*words[:-5], "x", "x", "x", "x", "x"])), (3, "other words here now then")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r["doc_id"]: r for r in simhash.near_duplicate_groups(df).collect()}
+    assert {d: int(r["fingerprint"], 16) for d, r in got.items()} == {d: brute_fingerprint(t) for d, t in rows}
+    assert got[1]["component_id"] == got[2]["component_id"] == 1
+    assert {r["doc_id"]: r["component_id"] for r in simhash.similar_groups(df).collect()} == {1: 1, 2: 1, 3: 3}
+
+
 @pytest.mark.parametrize("hot", [3, 2000])
 def test_links_lose_nothing(spark, hot):
     """Clouds of codes near each other, with hot shards split again or not."""
