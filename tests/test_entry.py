@@ -36,7 +36,11 @@ def test_oracle(spark, duck, sf_dir, name):
     assert got == sorted(([norm(x) for x in r] for r in want.fetchall()), key=str)
 
 
-@pytest.mark.parametrize("name", sorted((set(workloads.QUERIES) | set(operators.QUERIES)) - set(workloads.ORACLES) - set(operators.ORACLES)))
+#: Looked at more closely below.
+MEASURED = {"w_comm", "w_delays", "w_groups", "w_variants", "w_tile_storage", "w_scale_work"}
+
+
+@pytest.mark.parametrize("name", sorted((set(workloads.QUERIES) | set(operators.QUERIES)) - set(workloads.ORACLES) - set(operators.ORACLES) - MEASURED))
 def test_runs(spark, sf_dir, name):
     assert entry.queries()[name](spark, sf_dir).count() > 0
 
