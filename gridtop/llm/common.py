@@ -137,6 +137,27 @@ def in_filter(bits: np.ndarray, h: int) -> bool:
     return bool(bits[bucket * 4096 + pos // 8] >> (pos % 8) & 1)
 
 
+def filter_places(hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The byte and the bit of each hash, a signed 64-bit number, in a filter."""
+    at = hashes & (FILTER_BITS - 1)
+    bucket, pos = np.where(at > 0, 1 + (at - 1) // 32768, 0), np.where(at > 0, (at - 1) % 32768, 0)
+    return bucket * 4096 + pos // 8, (pos % 8).astype(np.uint8)
+
+
+def filter_of(hashes: np.ndarray) -> np.ndarray:
+    """`hash_filter` of hashes that the driver holds."""
+    out = np.zeros(FILTER_BITS // 8 + 2 * 4096, np.uint8)
+    byte, bit = filter_places(hashes)
+    np.bitwise_or.at(out, byte, np.uint8(1) << bit)
+    return out
+
+
+def which_in_filter(bits: np.ndarray, hashes: np.ndarray) -> np.ndarray:
+    """`in_filter` for many hashes."""
+    byte, bit = filter_places(hashes)
+    return (bits[byte] >> bit & 1).astype(bool)
+
+
 class Lookup(dict):
     """A dict that fills itself: `make(key)` gives a missing value. It empties itself beyond `most` keys."""
 

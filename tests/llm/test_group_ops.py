@@ -6,6 +6,7 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -263,6 +264,49 @@ def test_bm25_opens_few_blocks():
     assert shard.top(np.array([7, 9]), 10, None, score[-1])[0].tolist() == ids.tolist()
 
 
+@pytest.mark.parametrize("repeat", [1, 40])
+def test_bm25_many_queries_of_common_words(repeat):
+    """Words that rows and queries often share are multiplied as columns, not read posting by posting for each query; blocks
+    of another language stay closed, and results are those of brute force, with rows that repeat an id too."""
+    rng = np.random.default_rng(1)
+    n, asked = 4096, 200
+    common, rare = 150, 20_000  # each language has its own common words
+    lead = np.repeat([0, common], n // 2)
+    bags = [np.unique(np.append(x + rng.choice(common, 90, replace=False), 2 * common + rng.choice(rare, 12))) for x in lead]
+    weights = np.append(rng.uniform(0.3, 1.2, 2 * common), rng.uniform(3, 9, rare))
+    size = np.array([len(x) for x in bags])
+    term, row = np.concatenate(bags), np.repeat(np.arange(n), size)
+    tf, lengths, ids = rng.integers(1, 6, len(term)), rng.integers(100, 300, n), np.arange(n) // repeat
+    queries = [bags[i] for i in rng.choice(n, asked, replace=False)]
+    begin, terms = np.append(0, np.cumsum([len(q) for q in queries])), np.concatenate(queries)
+    shard = bm25.Shard(ids, lengths, lead, term, row, tf, weights, 200.0, 1.2, 0.75, asked=np.bincount(terms, minlength=len(weights)), queries=asked)
+    skip = [int(ids[7]), None] * (asked // 2)
+    found, opened = shard.tops(begin, terms, 10, skip, np.zeros(asked))
+    score = weights[term] * (tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * lengths[row] / 200.0)))
+    for i, q in enumerate(queries):
+        total = np.bincount(row, score * np.isin(term, q), n)
+        mine = (total > 0) & ((ids != skip[i]) if skip[i] is not None else True)
+        want = bm25.leaders(ids[mine], total[mine], 10)
+        assert found[i][0].tolist() == want[0].tolist() and found[i][1] == pytest.approx(want[1], rel=1e-12)
+    again, fewer = shard.tops(begin, terms, 10, skip, np.array([found[i][1][-1] for i in range(asked)]))
+    assert all(again[i][0].tolist() == found[i][0].tolist() for i in range(asked))
+    assert fewer.sum() <= 0.55 * asked * shard.blocks and (fewer <= opened).all()
+    read = sum(int((shard.begin[q + 1] - shard.begin[q]).sum()) for q in queries)
+    assert read < 0.01 * sum(int(np.isin(term, q).sum()) for q in queries)
+
+
+def test_bm25_words_of_many_texts():
+    texts = [b"  A b\tc ", None, b"", b"...", b"\xff\xfe x\x00y 12", b"z", "Grüße, GRÜSSE".encode(), b"z" * 40 + b" z"]
+    batch = pa.record_batch([pa.array(range(9)), pa.array([b"cut off", *texts], pa.binary())], names=["doc_id", "text"]).slice(1)
+    for octets in (1, 12, 1 << 20):
+        got = {}
+        for ids, of, code, words in bm25.pieces([batch], octets=octets):
+            names = words.cast(pa.binary()).to_pylist()
+            assert bm25.octets_of(words) == names
+            got |= {d: [names[c] for c in code[of == i]] for i, d in enumerate(ids.to_pylist())}
+        assert got == {i + 1: bm25.terms(t) for i, t in enumerate(texts)}
+
+
 def test_bm25_long_and_repeated(spark):
     """A very long text is scored whole, and of rows with one id the best counts."""
     long = " ".join(f"w{i % 5000}" for i in range(200_000)) + " harbour"
