@@ -8,7 +8,7 @@ import pytest
 from gridtop.functions import kernel
 from gridtop.functions.boxes import overlaps
 from gridtop.functions.scores import ceiling_value
-from gridtop.plans.sweep import MaxTree, sweep
+from gridtop.plans.sweep import MaxTree, sweep, sweep_slab
 from gridtop.spec import BoxCondition, BoxQuery, Dim, GridSpec, cond_and, cond_not, cond_or
 
 TRACE = np.array([[3, 5, 4, 10, 15, 16], [6, 2, 7, 8, 14, 16], [4, 9, 3, 7, 9, 6], [2, 8, 5, 11, 11, 4], [3, 6, 2, 13, 13, 5], [15, 1, 4, 6, 3, 7]])
@@ -187,6 +187,27 @@ def test_sweep(seed):
     assert [(s, (x, y), n) for x, y, s, n in sweep(at, v.tolist(), spec_of(shape, (1, 1)), q)] == want
 
 
+@pytest.mark.parametrize("kind", ["signed", "double", "big"])
+@pytest.mark.parametrize("seed", range(6))
+def test_contenders_of_slabs_hold_the_answers(seed, kind):
+    """Values of both signs, none and very large ones: what slabs give out holds the greedy choice over all boxes."""
+    rng = np.random.default_rng(seed)
+    shape, size = tuple(int(x) for x in rng.integers(9, 20, 2)), tuple(int(x) for x in rng.integers(1, 4, 2))
+    a, mask = rng.integers(-4, 5, shape), rng.random(shape) < 0.4
+    a = a / 8 if kind == "double" else a * (1 << 57) if kind == "big" else a
+    for q in (BoxQuery(3, size, "sum", "v", mode="disjoint"), BoxQuery(3, size, "count", "v", mode="disjoint")):
+        (at, v), cut, out = cells_of(a, mask), shape[0] // 2, []
+        for lo, hi in (((0, 0), (cut - 1, shape[1] - size[1])), ((cut, 0), (shape[0] - size[0], shape[1] - size[1]))):
+            starts, score, count = sweep_slab(spec_of(shape, (1, 1)), q, at, v, lo, hi)
+            out += [(s, tuple(x), n) for x, s, n in zip(starts.tolist(), score.tolist(), count.tolist(), strict=True)]
+        chosen = []
+        for r in sorted(out, key=lambda r: (-r[0], r[1])):
+            if len(chosen) < q.k and not any(all(abs(x - y) < w for x, y, w in zip(r[1], c[1], size, strict=True)) for c in chosen):
+                chosen.append(r)
+        want = brute(a, mask, q)
+        assert [r[1:] for r in chosen] == [tuple(r[1:]) for r in want] and np.allclose([float(r[0]) for r in chosen], [float(r[0]) for r in want])
+
+
 def test_max_tree():
     rng = np.random.default_rng(0)
     t, a = MaxTree(13), np.zeros(13)

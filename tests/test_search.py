@@ -216,6 +216,33 @@ def test_tilewise_counts_and_guard(spark):
         sweep_topk(g, spec, q, max_objects=3)
 
 
+def test_sweep_takes_any_number_of_cells(spark):
+    """More cells than the two million that were refused before."""
+    n, m = 1500, 1400
+    g = spark.range(n * m).selectExpr(f"id div {m} as d_x0", f"id % {m} as d_x1", "hash(id) % 1000 + 1000 as v")
+    spec = GridSpec((Dim("x0", 0, n - 1, 500, 10), Dim("x1", 0, m - 1, 500, 10)), ("v",))
+    a = np.array([r[0] for r in g.orderBy("d_x0", "d_x1").select(F.col("v").cast("long")).toPandas().to_numpy()]).reshape(n, m)
+    c = np.pad(a.cumsum(0).cumsum(1), ((1, 0), (1, 0)))
+    sums = c[4:, 5:] - c[:-4, 5:] - c[4:, :-5] + c[:-4, :-5]
+    want = []
+    while len(want) < 5:
+        x, y = np.unravel_index(sums.argmax(), sums.shape)
+        want.append((int(sums[x, y]), (int(x), int(y)), 20))
+        sums[max(0, x - 3) : x + 4, max(0, y - 4) : y + 5] = -1
+    assert rows_of(sweep_topk(g, spec, BoxQuery(5, (4, 5), "sum", "v", mode="disjoint"))) == want
+
+
+def test_sweep_in_small_slabs(spark, monkeypatch):
+    from gridtop.plans import sweep
+
+    monkeypatch.setattr(sweep, "SLAB", 24)
+    monkeypatch.setattr(sweep, "LINE", 6)
+    a, mask = np.random.default_rng(4).integers(1, 9, (31, 23)), np.random.default_rng(5).random((31, 23)) < 0.5
+    g, spec = frame(spark, a, mask)
+    for q in (BoxQuery(6, (2, 3), "sum", "v", mode="disjoint"), BoxQuery(4, (7, 5), "count", "v", mode="disjoint"), BoxQuery(3, (2, 2), "sum", "v", mode="disjoint", within={"x0": (5, 20)})):
+        assert rows_of(sweep_topk(g, spec, q)) == rows_of(exhaustive_topk(g, spec, q))
+
+
 def test_tiles(spark, tmp_path):
     a, mask = random_grid(9, 2)
     g, spec = frame(spark, a, mask, tile=(2, 3), chunk=(4, 6))
