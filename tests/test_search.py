@@ -232,6 +232,15 @@ def test_sweep_takes_any_number_of_cells(spark):
     assert rows_of(sweep_topk(g, spec, BoxQuery(5, (4, 5), "sum", "v", mode="disjoint"))) == want
 
 
+def test_sweep_sums_any_values(spark):
+    """Values of 0 and below are summed like others; a box of zeros is a box."""
+    a = np.array([[0, 0, 5, 0], [0, -3, 0, 0], [0, 0, 0, -7], [2, 0, 0, 0]])
+    mask = np.array([[1, 1, 1, 0], [1, 1, 0, 0], [0, 0, 0, 1], [1, 0, 1, 1]], bool)
+    g, spec = frame(spark, a, mask)
+    q = BoxQuery(5, (2, 2), "sum", "v", mode="disjoint")
+    assert rows_of(sweep_topk(g, spec, q)) == brute(a, mask, q)
+
+
 def test_sweep_in_small_slabs(spark, monkeypatch):
     from gridtop.plans import sweep
 
