@@ -8,7 +8,7 @@ from gridtop.functions import kernel
 from gridtop.functions.boxes import clear_of, prefix_greedy
 from gridtop.functions.scores import SCORES, ScoreFn, quantile
 from gridtop.plans.density import estimate_density, tile_windows, window_size
-from gridtop.plans.exhaustive import exhaustive_topk, local_disjoint_merge, score_boxes
+from gridtop.plans.exhaustive import exhaustive_topk, local_disjoint_merge, score_blocks, score_boxes
 from gridtop.plans.messages import MessageRun
 from gridtop.plans.planner import run, visited_share
 from gridtop.plans.progressive import ProgressiveRun, progressive_topk, tilewise
@@ -204,6 +204,23 @@ def test_auto_choice_counts_boxes_once(spark):
     assert visited_share(g, spec, BoxQuery(5, (2, 2), "sum", "v", mode="disjoint")) > 0.9
 
 
+@pytest.mark.parametrize("score", ["avg", "sum", "median"])
+def test_blocks_score_each_box_once_and_store_none(spark, monkeypatch, score):
+    """Several blocks, more tasks than lists; the shuffle carries cells, not cells times volume."""
+    from gridtop.plans import exhaustive
+
+    monkeypatch.setattr(exhaustive, "ROWS", 40)
+    monkeypatch.setattr(exhaustive, "LISTS", 3)
+    monkeypatch.setattr(exhaustive, "materialize", None)
+    a, mask = np.random.default_rng(2).integers(1, 40, (40, 21)), np.random.default_rng(3).random((40, 21)) < 0.3
+    g, spec = frame(spark, a, mask)
+    q = BoxQuery(5, (2, 2), score, "v", BoxCondition("avg", "v", ">", 5), mode="disjoint", within={"x1": (3, 17)})
+    boxes = score_blocks(g, spec, q)
+    assert boxes._jdf.queryExecution().executedPlan().toString().count("Exchange") == 1
+    assert sorted(map(tuple, boxes.collect())) == sorted(map(tuple, score_boxes(g, spec, q).collect()))
+    assert rows_of(exhaustive_topk(g, spec, q)) == rows_of(progressive_topk(g, spec, q))
+
+
 def test_tilewise_counts_and_guard(spark):
     g, spec = frame(spark, TRACE, tile=(2, 3), chunk=(6, 6))
     q = BoxQuery(2, (2, 2), "sum", "v", mode="disjoint")
