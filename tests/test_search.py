@@ -269,6 +269,22 @@ def test_sweep_in_small_slabs(spark, monkeypatch):
         assert rows_of(sweep_topk(g, spec, q)) == rows_of(exhaustive_topk(g, spec, q))
 
 
+def test_tilewise_cells_travel_as_one_number(spark):
+    g, _ = frame(spark, TRACE)
+    g = g.withColumn("d_x0", F.col("d_x0") - 3).withColumn("d_x1", F.col("d_x1") + 5)
+    spec = GridSpec((Dim("x0", -3, 2, 4, 2), Dim("x1", 5, 10, 4, 3)), ("v", "tens"))
+    q = BoxQuery(3, (2, 2), "sum", "v", mode="disjoint")
+    assert rows_of(tilewise(g, spec, q).drop("tiles_visited", "boxes_scored")) == rows_of(exhaustive_topk(g, spec, q))
+    assert "place" in tilewise(g, spec, q)._jdf.queryExecution().toString()
+
+
+def test_waves_store_only_boxes_that_can_be_answers(spark):
+    g, spec = frame(spark, np.random.default_rng(1).integers(1, 40, (40, 40)), tile=(4, 4), chunk=(40, 40))
+    q = BoxQuery(2, (3, 3), "sum", "v", mode="disjoint")
+    r = ProgressiveRun(g, spec, q)
+    assert len(list(r)) == 2 and r.pool.count() < 200
+
+
 def test_tiles(spark, tmp_path):
     a, mask = random_grid(9, 2)
     g, spec = frame(spark, a, mask, tile=(2, 3), chunk=(4, 6))
