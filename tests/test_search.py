@@ -258,6 +258,31 @@ def test_sweep_sums_any_values(spark):
     assert rows_of(sweep_topk(g, spec, q)) == brute(a, mask, q)
 
 
+@pytest.mark.parametrize("first", [(1 << 62) + 12345, (1 << 63) - 31])
+def test_sweep_of_keys_beyond_doubles(spark, monkeypatch, first):
+    """Cells go to their slabs by whole numbers: keys may be as large as 64 bits hold."""
+    from gridtop.plans import sweep
+
+    monkeypatch.setattr(sweep, "SLAB", 24)
+    monkeypatch.setattr(sweep, "LINE", 6)
+    a, mask = np.random.default_rng(6).integers(1, 9, (31, 9)), np.random.default_rng(7).random((31, 9)) < 0.5
+    g, spec = frame(spark, a, mask)
+    far = GridSpec((Dim("x0", 0, first + 30, 4, 2), spec.dims[1]), spec.attrs)
+    q = BoxQuery(5, (4, 3), "sum", "v", mode="disjoint")
+    assert rows_of(sweep_topk(g.withColumn("d_x0", F.col("d_x0") + first), far, q)) == [(s, (x + first, y), n) for s, (x, y), n in brute(a, mask, q)]
+
+
+@pytest.mark.parametrize("user", ["cast(null as bigint)", "user_id"])
+def test_sweep_of_no_cells(spark, sf_dir, tmp_path, user):
+    """No row, or rows of which none has a key: no box, as SQL says."""
+    from gridtop import workloads
+
+    events = spark.read.parquet(f"{sf_dir}/events.parquet")
+    events.withColumn("user_id", F.expr(user)).where("user_id is null").write.parquet(f"{tmp_path}/events.parquet")
+    got = workloads.workload("w_sweep_sparse")(spark, str(tmp_path))
+    assert got.columns == ["rank", "s_user", "s_hour", "score", "n_cells"] and got.collect() == []
+
+
 def test_sweep_in_small_slabs(spark, monkeypatch):
     from gridtop.plans import sweep
 
